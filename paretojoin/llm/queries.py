@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import quality
+from . import quality, secrets_scan
 
 QUERIES = {
     "op1_quality": quality.op1_quality,
+    "op3_secrets": secrets_scan.op3_secrets,
 }
 
 ORACLES: dict[str, str] = {}
