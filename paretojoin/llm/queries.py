@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from . import quality, secrets_scan
+from . import quality, secrets_scan, surrogates
 
 QUERIES = {
     "op1_quality": quality.op1_quality,
     "op3_secrets": secrets_scan.op3_secrets,
+    "op10_surrogates": surrogates.op10_surrogates,
 }
 
 ORACLES: dict[str, str] = {}
