@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import quality, secrets_scan, surrogates
+from . import quality, secrets_scan, surrogates, url_rules
 
 QUERIES = {
     "op1_quality": quality.op1_quality,
+    "op2_url_rules": url_rules.op2_url_rules,
     "op3_secrets": secrets_scan.op3_secrets,
     "op10_surrogates": surrogates.op10_surrogates,
 }
