@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
-from . import quality, secrets_scan, surrogates, url_rules
+from . import quality, secrets_scan, surrogates, url_rules, warc
 
 QUERIES = {
     "op1_quality": quality.op1_quality,
     "op2_url_rules": url_rules.op2_url_rules,
     "op3_secrets": secrets_scan.op3_secrets,
+    "op5_warc": warc.op5_warc,
     "op10_surrogates": surrogates.op10_surrogates,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op5_warc": warc.ORACLE,
+}
