@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import quality, secrets_scan, surrogates, url_rules, warc
+from . import langid, quality, secrets_scan, surrogates, url_rules, warc
 
 QUERIES = {
     "op1_quality": quality.op1_quality,
     "op2_url_rules": url_rules.op2_url_rules,
     "op3_secrets": secrets_scan.op3_secrets,
+    "op4_language": langid.op4_language,
     "op5_warc": warc.op5_warc,
     "op10_surrogates": surrogates.op10_surrogates,
 }
