@@ -38,7 +38,7 @@ def _again(placed: str) -> Column:
     """Positions, in order, of the windows of a hash-sorted column whose hash has an equal neighbour."""
     near = lambda k: F.get(F.col(placed), k)["h"]
     found = F.filter(F.col(placed), lambda x, k: F.coalesce(near(k + 1) == x["h"], F.lit(False)) | F.coalesce(near(k - 1) == x["h"], F.lit(False)))
-    return F.array_sort(F.transform(found, lambda x: x["i"]))
+    return F.sort_array(F.transform(found, lambda x: x["i"]))
 
 
 def base_features(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep: tuple[str, ...] = ()) -> DataFrame:
@@ -47,9 +47,14 @@ def base_features(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     df = docs.select(id_col, *keep, common.text_of(text_col).alias("_t"))
     df = df.withColumn("_w", common.words_of(F.col("_t")))
     df = df.withColumn("n_words", F.size("_w").cast("long"))
-    df = df.withColumn("_h", F.when(F.col("n_words") > width, F.transform(F.sequence(F.lit(1), F.greatest(F.size("_w") - width + 1, F.lit(1))), lambda i: F.xxhash64(F.slice(F.col("_w"), i, width)))))
+    # windows of 2, 4 and 8 words: each hashes two neighbours of half its width
+    df = df.withColumn("_h1", F.when(F.col("n_words") > width, F.transform("_w", lambda w: F.xxhash64(w))))
+    for half in (1, 2, 4):
+        n = F.size(f"_h{half}") - half
+        df = df.withColumn(f"_h{2 * half}", F.zip_with(F.slice(f"_h{half}", 1, n), F.slice(f"_h{half}", half + 1, n), lambda a, b: F.xxhash64(a, b)))
+    df = df.withColumn("_h", F.col("_h8"))
     repeats = F.size(F.array_distinct("_h")) < F.size("_h")
-    df = df.withColumn("_s", F.when(F.coalesce(repeats, F.lit(False)), F.array_sort(F.transform("_h", lambda h, i: F.struct(h.alias("h"), i.alias("i"))))))
+    df = df.withColumn("_s", F.when(F.coalesce(repeats, F.lit(False)), F.sort_array(F.transform("_h", lambda h, i: F.struct(h.alias("h"), i.alias("i"))))))
     df = df.withColumn("_p", _again("_s"))
     covered = F.aggregate(F.transform(F.col("_p"), lambda p, k: F.least(F.lit(width), F.coalesce(F.get(F.col("_p"), k + 1), p + width) - p)), F.lit(0), lambda a, x: a + x)
     lines = F.filter(F.split("_t", "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
@@ -76,13 +81,17 @@ def histograms(df: DataFrame) -> DataFrame:
         "_punct": F.regexp_count("_t", F.lit(PUNCTUATION)).cast("long"),
         "_f": F.filter("_w", lambda w: w.isin(*BINS)),
     })
+    # a sign for each common word, so that counting one is taking its sign out
+    sign = {w: chr(48 + i) for i, w in enumerate(BINS)}
+    coded = F.create_map(*[F.lit(x) for pair in sign.items() for x in pair])
+    df = df.withColumn("_c", F.array_join(F.transform("_f", lambda w: F.element_at(coded, w)), ""))
     n, spaces = F.col("_n"), F.col("_n") - F.col("word_chars")
     rest = n - spaces - F.col("n_symbols") - F.col("_digits") - F.col("_upper") - F.col("_punct")
-    counts = [(F.size("_f") - F.size(F.array_remove("_f", w))).cast("long") for w in BINS]
+    counts = [(F.length("_c") - F.length(F.replace("_c", F.lit(sign[w]), F.lit("")))).cast("long") for w in BINS]
     return df.withColumns({
         "classes": F.array(spaces, F.col("n_symbols"), F.col("_digits"), F.col("_upper"), F.col("_punct"), rest),
         "commons": F.array(*counts, (F.size("_w") - F.size("_f")).cast("long")),
-    }).drop("_n", "_digits", "_upper", "_punct", "_f", "_t", "_w")
+    }).drop("_n", "_digits", "_upper", "_punct", "_f", "_c", "_t", "_w")
 
 
 def references(features: DataFrame, lang_col: str, languages: tuple[str, ...], min_words: int) -> dict[str, tuple[list[int], list[int]]]:
@@ -94,17 +103,16 @@ def references(features: DataFrame, lang_col: str, languages: tuple[str, ...], m
     return {r[0]: (list(r[1 : 1 + len(CLASSES)]), list(r[1 + len(CLASSES) :])) for r in rows}
 
 
-def js_distance(counts: Column, reference: list[int]) -> Column:
+def js_distance(shares: Column, reference: list[int]) -> Column:
+    """Distance of shares that add up to 1, or null, from a reference."""
     total = float(sum(reference)) or 1.0
     q = F.lit([x / total for x in reference])
-    n = F.aggregate(counts, F.lit(0.0), lambda a, x: a + x)
 
-    def term(c: Column, b: Column) -> Column:
-        a = c / n
+    def term(a: Column, b: Column) -> Column:
         m = (a + b) / 2
         return F.when(a > 0, a * F.log2(a / m)).otherwise(0.0) + F.when(b > 0, b * F.log2(b / m)).otherwise(0.0)
 
-    return F.when(n > 0, F.sqrt(F.greatest(F.lit(0.0), F.aggregate(F.zip_with(counts, q, term), F.lit(0.0), lambda a, x: a + x) / 2)))
+    return F.sqrt(F.greatest(F.lit(0.0), F.aggregate(F.zip_with(shares, q, term), F.lit(0.0), lambda a, x: a + x) / 2))
 
 
 def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", params: dict | None = None) -> DataFrame:
@@ -119,11 +127,13 @@ def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
         each = [js_distance(F.col(col), r[k]) for r in refs.values()]
         return reduce(lambda a, b: F.least(a, b), each) if each else F.lit(None).cast("double")
 
-    chars = F.aggregate("classes", F.lit(0).cast("long"), lambda a, x: a + x)
+    sums = {c: F.aggregate(c, F.lit(0).cast("long"), lambda a, x: a + x) for c in ("classes", "commons")}
+    df = df.withColumns({"_chars": sums["classes"], "_words": sums["commons"]})
     df = df.withColumns({
-        "class_distance": F.when(chars >= p["min_chars"], nearest("classes", 0)),
-        "word_distance": F.when(F.col("n_words") >= p["min_words"], nearest("commons", 1)),
+        "_cs": F.when(F.col("_chars") >= p["min_chars"], F.transform("classes", lambda c: c / F.col("_chars"))),
+        "_ws": F.when(F.col("n_words") >= p["min_words"], F.transform("commons", lambda c: c / F.col("_words"))),
     })
+    df = df.withColumns({"class_distance": nearest("_cs", 0), "word_distance": nearest("_ws", 1)}).drop("_chars", "_words", "_cs", "_ws")
     good = (F.coalesce(F.col("class_distance"), F.lit(0.0)) <= p["max_class_distance"]) & (F.coalesce(F.col("word_distance"), F.lit(0.0)) <= p["max_word_distance"])
     return df.withColumn("kept", ~F.col("base_failed") & good)
 
