@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe, langid, minhash, quality, secrets_scan, surrogates, url_rules, warc
+from . import bpe, decontaminate, langid, minhash, quality, secrets_scan, surrogates, url_rules, warc
 
 QUERIES = {
     "op1_quality": quality.op1_quality,
@@ -10,6 +10,7 @@ QUERIES = {
     "op3_secrets": secrets_scan.op3_secrets,
     "op4_language": langid.op4_language,
     "op5_warc": warc.op5_warc,
+    "op6_decontaminate": decontaminate.op6_decontaminate,
     "op8_bpe": bpe.op8_bpe,
     "op9_near_duplicates": minhash.op9_near_duplicates,
     "op10_surrogates": surrogates.op10_surrogates,
