@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe, decontaminate, langid, minhash, quality, secrets_scan, surrogates, url_rules, warc
+from . import bpe, decontaminate, langid, line_templates, minhash, quality, secrets_scan, surrogates, url_rules, warc
 
 QUERIES = {
     "op1_quality": quality.op1_quality,
@@ -11,6 +11,7 @@ QUERIES = {
     "op4_language": langid.op4_language,
     "op5_warc": warc.op5_warc,
     "op6_decontaminate": decontaminate.op6_decontaminate,
+    "op7_line_templates": line_templates.op7_line_templates,
     "op8_bpe": bpe.op8_bpe,
     "op9_near_duplicates": minhash.op9_near_duplicates,
     "op10_surrogates": surrogates.op10_surrogates,
