@@ -25,7 +25,7 @@ from . import common
 
 #: Fixed value: the pre-tokenizer's pattern.
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
-PARAMS = {"max_words": 400_000, "max_pairs": 2_000_000}
+PARAMS = {"max_words": 1_000_000, "max_pairs": 2_000_000}
 
 
 def byte_signs() -> dict[str, int]:
@@ -52,25 +52,29 @@ class Tokenizer:
         keys = np.array([a * n + b for a, b in self.merge], np.int64)
         order = np.argsort(keys)
         self.keys, self.ranks, self.n = keys[order], np.array([r for r, _ in self.merge.values()], np.int64)[order], n
-        self.longest = max(map(len, self.id_of))
+        # the longest token by its first bytes: nothing longer is tried there
+        self.longest: dict[bytes, int] = {}
+        for b in self.id_of:
+            for k in (1, 2, 3):
+                self.longest[b[:k]] = max(self.longest.get(b[:k], 0), len(b))
         self.specials = {t["content"]: t["id"] for t in j.get("added_tokens", [])}
         self.bytes_of |= {i: t.encode() for t, i in self.specials.items()}
         self.special_split = regex.compile("(" + "|".join(regex.escape(t) for t in sorted(self.specials, key=len, reverse=True)) + ")") if self.specials else None
         self.words = regex.compile(PATTERN)
         self.max_words, self.max_pairs = max_words, max_pairs
-        self.known: dict[str, tuple[str, int, tuple[int, ...]]] = {}
+        self.known: dict[str, tuple[str, bytes]] = {}
         self.fits: dict[int, bool] = {}
 
     def guess(self, word: bytes) -> list[int]:
         """Greedy longest match; every byte is a token, so it always ends."""
-        out, at, end, id_of = [], 0, len(word), self.id_of
+        out, at, end, get, longest = [], 0, len(word), self.id_of.get, self.longest.get
         while at < end:
-            for stop in range(min(end, at + self.longest), at, -1):
-                i = id_of.get(word[at:stop])
-                if i is not None:
-                    out.append(i)
-                    at = stop
-                    break
+            head = word[at : at + 3]
+            stop = min(end, at + (longest(head) or longest(head[:2]) or 1))
+            while (i := get(word[at:stop])) is None:
+                stop -= 1
+            out.append(i)
+            at = stop
         return out
 
     def rank_of(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -106,8 +110,24 @@ class Tokenizer:
         return good
 
     def exact(self, word: bytes) -> list[int]:
-        """The merges themselves, lowest rank and then leftmost first, on a linked list with a heap."""
-        tok = [self.id_of[word[i : i + 1]] for i in range(len(word))]
+        """The merges themselves, lowest rank and then leftmost first; long words on a linked list with a heap."""
+        id_of = self.id_of
+        tok = [id_of[word[i : i + 1]] for i in range(len(word))]
+        if len(tok) <= 40:
+            merge, none = self.merge.get, (1 << 40, -1)
+            due = [merge(p, none) for p in zip(tok, tok[1:])]
+            while due:
+                best = min(due)
+                if best is none:
+                    break
+                i = due.index(best)
+                tok[i : i + 2] = [best[1]]
+                del due[i]
+                if i:
+                    due[i - 1] = merge((tok[i - 1], tok[i]), none)
+                if i < len(due):
+                    due[i] = merge((tok[i], tok[i + 1]), none)
+            return tok
         prev, nxt = list(range(-1, len(tok) - 1)), [*range(1, len(tok)), -1]
         heap = [(m[0], i, tok[i], tok[i + 1]) for i in range(len(tok) - 1) if (m := self.merge.get((tok[i], tok[i + 1])))]
         heapq.heapify(heap)
@@ -142,7 +162,7 @@ class Tokenizer:
         for w, r, g, ps in zip(ordered, raw, guesses, pairs):
             if not all([fits[p] for p in ps]):
                 g = self.exact(r)
-            self.known[w] = (",".join(map(str, g)), len(g), b"".join([self.bytes_of[i] for i in g]))
+            self.known[w] = (",".join(map(str, g)), b"".join([self.bytes_of[i] for i in g]))
 
     def split(self, text: str) -> list[str]:
         """Words and, apart from them, special tokens."""
@@ -162,18 +182,22 @@ class Tokenizer:
             new = set().union(*lists)
         self.learn(new - self.specials.keys())
         for t, i in self.specials.items():
-            self.known[t] = (str(i), 1, t.encode())
-        known = self.known
+            self.known[t] = (str(i), t.encode())
+        known = self.known.__getitem__
         for ws in lists:
-            got = [known[w] for w in ws]
-            decoded = b"".join([g[2] for g in got]).decode("utf-8", "replace")
-            yield sum([g[1] for g in got]), hashlib.sha256(",".join([g[0] for g in got]).encode()).hexdigest(), hashlib.sha256(decoded.encode()).hexdigest()
+            ids, parts = zip(*map(known, ws)) if ws else ((), ())
+            listed, decoded = ",".join(ids).encode(), b"".join(parts)
+            try:
+                decoded.decode()
+            except UnicodeDecodeError:
+                decoded = decoded.decode("utf-8", "replace").encode()
+            yield (listed.count(b",") + 1 if ids else 0), hashlib.sha256(listed).hexdigest(), hashlib.sha256(decoded).hexdigest()
 
     def encode(self, text: str) -> list[int]:
         ws = self.split(text)
         self.learn(set(ws) - self.known.keys() - self.specials.keys())
         for t, i in self.specials.items():
-            self.known[t] = (str(i), 1, t.encode())
+            self.known[t] = (str(i), t.encode())
         return [int(i) for w in ws for i in self.known[w][0].split(",")]
 
     def decode(self, ids: list[int]) -> str:
