@@ -247,11 +247,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
 
             index = sent.value
             for b in batches:
-                texts = [t or "" for t in b.column(1).to_pylist()]
-                at, found = 0, []
-                for part in wordhash.pieces(texts, p["chars_per_step"]):
-                    found += [(at + d, *rest) for d, *rest in index.scan(part)]
-                    at += len(part)
+                found = [(at + d, *rest) for at, part in wordhash.text_pieces(b.column(1), p["chars_per_step"]) for d, *rest in index.scan(part)]
                 if found:
                     d, item, *rest = zip(*found)
                     yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(d)), pa.array([index.items[i] for i in item]), pa.array(rest[0], pa.int64()), *[pa.array(x, pa.float64()) for x in rest[1:]]], names=[id_col, item_col, "passage_word", "score", "question_overlap", "answer_overlap"])
@@ -274,11 +270,9 @@ def clean(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", item_co
             import pyarrow as pa
 
             for b in batches:
-                texts = [t or "" for t in b.column(k).to_pylist()]
-                at, keep = 0, np.ones(len(texts), bool)
-                for part in wordhash.pieces(texts, p["chars_per_step"]):
+                keep = np.ones(b.num_rows, bool)
+                for at, part in wordhash.text_pieces(b.column(k), p["chars_per_step"]):
                     keep[[at + d for d, *_ in sent.value.scan(part)]] = False
-                    at += len(part)
                 yield b.filter(pa.array(keep))
 
         docs = docs.mapInArrow(rows, docs.schema)

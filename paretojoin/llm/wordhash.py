@@ -104,3 +104,33 @@ def pieces(texts: list[str], most: int = 1_000_000) -> Iterator[list[str]]:
         n += len(t)
     if part:
         yield part
+
+
+def text_pieces(column, most: int = 1_000_000, rows: int = 256) -> Iterator[tuple[int, list[str]]]:
+    """(first row, texts) of an Arrow column (or list), about `most` code points at a time: the batch is never held as Python strings at once."""
+    at, part, n = 0, [], 0
+    for a in range(0, len(column), rows):
+        for t in column[a : a + rows] if isinstance(column, list) else column.slice(a, rows).to_pylist():
+            t = t or ""
+            if part and n + len(t) > most:
+                yield at, part
+                at, part, n = at + len(part), [], 0
+            part.append(t)
+            n += len(t)
+    if part:
+        yield at, part
+
+
+def release() -> None:
+    """Gives freed memory back to the system, as idle workers share a machine with the JVM."""
+    import ctypes
+    import gc
+
+    import pyarrow as pa
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
