@@ -112,7 +112,7 @@ def js_distance(shares: Column, reference: list[int]) -> Column:
         m = (a + b) / 2
         return F.when(a > 0, a * F.log2(a / m)).otherwise(0.0) + F.when(b > 0, b * F.log2(b / m)).otherwise(0.0)
 
-    return F.sqrt(F.greatest(F.lit(0.0), F.aggregate(F.zip_with(shares, q, term), F.lit(0.0), lambda a, x: a + x) / 2))
+    return F.when(shares.isNotNull(), F.sqrt(F.greatest(F.lit(0.0), F.aggregate(F.zip_with(shares, q, term), F.lit(0.0), lambda a, x: a + x) / 2)))
 
 
 def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", params: dict | None = None) -> DataFrame:
