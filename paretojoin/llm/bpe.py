@@ -15,17 +15,18 @@ from __future__ import annotations
 import hashlib
 import heapq
 import json
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
 import regex
 from pyspark.sql import DataFrame
 
-from . import common
+from . import common, wordhash
 
 #: Fixed value: the pre-tokenizer's pattern.
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
-PARAMS = {"max_words": 1_000_000, "max_pairs": 2_000_000}
+PARAMS = {"max_words": 500_000, "max_pairs": 1_000_000}
 
 
 def byte_signs() -> dict[str, int]:
@@ -36,7 +37,9 @@ def byte_signs() -> dict[str, int]:
 
 
 class Tokenizer:
-    def __init__(self, spec: str, max_words: int, max_pairs: int):
+    """form: what is kept of a word. listed: its ids as text, and its decoded bytes; packed: its ids as 32-bit numbers."""
+
+    def __init__(self, spec: str, max_words: int, max_pairs: int, form: str = "listed"):
         j = json.loads(spec)
         signs = byte_signs()
         self.bytes_of: dict[int, bytes] = {i: bytes(signs[c] for c in t) for t, i in j["model"]["vocab"].items()}
@@ -62,7 +65,8 @@ class Tokenizer:
         self.special_split = regex.compile("(" + "|".join(regex.escape(t) for t in sorted(self.specials, key=len, reverse=True)) + ")") if self.specials else None
         self.words = regex.compile(PATTERN)
         self.max_words, self.max_pairs = max_words, max_pairs
-        self.known: dict[str, tuple[str, bytes]] = {}
+        self.form = form
+        self.known: dict[str, tuple[str, bytes] | bytes] = {}
         self.fits: dict[int, bool] = {}
 
     def guess(self, word: bytes) -> list[int]:
@@ -145,24 +149,32 @@ class Tokenizer:
                     heapq.heappush(heap, (m[0], at, tok[at], tok[nxt[at]]))
         return [t for t in tok if t >= 0]
 
-    def learn(self, words: set[str]) -> None:
-        """Tokens of new words: guessed, tested pair by pair, merged only where a test fails."""
-        if len(self.known) + len(words) > self.max_words:
-            self.known.clear()
+    def kept(self, ids: list[int]) -> tuple[str, bytes] | bytes:
+        return array("i", ids).tobytes() if self.form == "packed" else (",".join(map(str, ids)), b"".join([self.bytes_of[i] for i in ids]))
+
+    def learn(self, lists: list[list[str]]) -> None:
+        """Tokens of the new words of all lists: guessed, tested pair by pair, merged only where a test fails."""
+        known = self.known
+        every = set().union(*lists)
+        words = [w for w in every if w not in known]
+        if len(known) + len(words) > self.max_words:
+            known.clear()
+            words = list(every)
+        words = [w for w in words if w not in self.specials]
+        known.update((t, self.kept([i])) for t, i in self.specials.items())
         if len(self.fits) > self.max_pairs:
             self.fits.clear()
         n, fits = self.n, self.fits
-        ordered = list(words)
-        raw = [w.encode("utf-8", "surrogatepass") for w in ordered]
+        raw = [w.encode("utf-8", "surrogatepass") for w in words]
         guesses = [self.guess(w) for w in raw]
         pairs = [[a * n + b for a, b in zip(g, g[1:])] for g in guesses]
-        fresh = np.array(list({p for ps in pairs for p in ps} - fits.keys()), np.int64)
+        fresh = np.array(list({p for ps in pairs for p in ps if p not in fits}), np.int64)
         if len(fresh):
             fits.update(zip(fresh.tolist(), self.verify(fresh // n, fresh % n).tolist()))
-        for w, r, g, ps in zip(ordered, raw, guesses, pairs):
+        for w, r, g, ps in zip(words, raw, guesses, pairs):
             if not all([fits[p] for p in ps]):
                 g = self.exact(r)
-            self.known[w] = (",".join(map(str, g)), b"".join([self.bytes_of[i] for i in g]))
+            known[w] = self.kept(g)
 
     def split(self, text: str) -> list[str]:
         """Words and, apart from them, special tokens."""
@@ -176,13 +188,7 @@ class Tokenizer:
     def digests(self, texts: list[str]) -> Iterator[tuple[int, str, str]]:
         """(tokens, SHA-256 of the ids, SHA-256 of the decoded text) of each text."""
         lists = [self.split(t) for t in texts]
-        new = set().union(*lists) - self.known.keys()
-        if len(self.known) + len(new) > self.max_words:
-            self.known.clear()
-            new = set().union(*lists)
-        self.learn(new - self.specials.keys())
-        for t, i in self.specials.items():
-            self.known[t] = (str(i), t.encode())
+        self.learn(lists)
         known = self.known.__getitem__
         for ws in lists:
             ids, parts = zip(*map(known, ws)) if ws else ((), ())
@@ -193,12 +199,18 @@ class Tokenizer:
                 decoded = decoded.decode("utf-8", "replace").encode()
             yield (listed.count(b",") + 1 if ids else 0), hashlib.sha256(listed).hexdigest(), hashlib.sha256(decoded).hexdigest()
 
+    def packs(self, texts: list[str]) -> list[bytes]:
+        """The ids of each text as 32-bit numbers."""
+        lists = [self.split(t) for t in texts]
+        self.learn(lists)
+        return [b"".join(map(self.known.__getitem__, ws)) for ws in lists]
+
     def encode(self, text: str) -> list[int]:
-        ws = self.split(text)
-        self.learn(set(ws) - self.known.keys() - self.specials.keys())
-        for t, i in self.specials.items():
-            self.known[t] = (str(i), t.encode())
-        return [int(i) for w in ws for i in self.known[w][0].split(",")]
+        if self.form == "packed":
+            return array("i", self.packs([text])[0]).tolist()
+        words = self.split(text)
+        self.learn([words])
+        return [int(i) for w in words for i in self.known[w][0].split(",")]
 
     def decode(self, ids: list[int]) -> str:
         return b"".join([self.bytes_of[i] for i in ids]).decode("utf-8", "replace")
@@ -215,19 +227,6 @@ def tokenizer(spec: str, params: dict) -> Tokenizer:
     return _made[key]
 
 
-def slices(texts: list[str], most: int = 1_000_000) -> Iterator[list[str]]:
-    part: list[str] = []
-    n = 0
-    for t in texts:
-        if part and n + len(t) > most:
-            yield part
-            part, n = [], 0
-        part.append(t)
-        n += len(t)
-    if part:
-        yield part
-
-
 def _sent(spark, vocabulary: str, params: dict | None):
     common.ship_package(spark)
     with open(vocabulary, encoding="utf-8") as f:  # the driver's own file; the executors get its content
@@ -243,10 +242,10 @@ def round_trip(docs: DataFrame, vocabulary: str, text_col: str = "text", id_col:
 
         own = tokenizer(sent.value, p)
         for b in batches:
-            texts = [t or "" for t in b.column(1).to_pylist()]
-            got = [d for part in slices(texts) for d in own.digests(part)]
+            got = [d for _, part in wordhash.text_pieces(b.column(1)) for d in own.digests(part)]
             cols = list(zip(*got)) if got else [[], [], []]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.string()), pa.array(cols[2], pa.string())], names=[id_col, "n_tokens", "ids_sha256", "decoded_sha256"])
+        wordhash.release()
 
     df = docs.select(id_col, text_col)
     kind = df.schema[id_col].dataType.simpleString()
@@ -258,15 +257,19 @@ def encode(docs: DataFrame, vocabulary: str, text_col: str = "text", params: dic
     sent, p = _sent(common.session_of(docs), vocabulary, params)
     from pyspark.sql.types import ArrayType, IntegerType, StructField, StructType
 
-    names = [*docs.columns, "tokens"]
+    names, k = [*docs.columns, "tokens"], docs.columns.index(text_col)
 
     def rows(batches):
         import pyarrow as pa
 
-        own = tokenizer(sent.value, p)
+        own = tokenizer(sent.value, p | {"form": "packed"})
         for b in batches:
-            ids = [own.encode(t or "") for t in b.column(text_col).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(ids, pa.list_(pa.int32()))], names=names)
+            for at, part in wordhash.text_pieces(b.column(k)):
+                packs = own.packs(part)
+                ends = np.concatenate(([0], np.cumsum([len(x) // 4 for x in packs]))).astype(np.int32)
+                ids = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.frombuffer(b"".join(packs), np.int32)))
+                yield pa.RecordBatch.from_arrays([*b.slice(at, len(part)).columns, ids], names=names)
+        wordhash.release()
 
     return docs.mapInArrow(rows, StructType([*docs.schema.fields, StructField("tokens", ArrayType(IntegerType()))]))
 

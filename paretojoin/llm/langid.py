@@ -15,17 +15,15 @@ and never trains; with no labelled document at all everything is `und`; ties go
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import common
+from . import common, wordhash
 
 BITS = 16
 SCALE = 64
-PARAMS = {"max_train": 20_000, "penalty_nats": 12.0, "min_share": 0.5, "chars_per_step": 2_000_000}
+PARAMS = {"max_train": 20_000, "penalty_nats": 12.0, "min_share": 0.5, "chars_per_step": 500_000}
 
 #: First and last code points of scripts.
 SCRIPTS = {
@@ -84,18 +82,6 @@ def trigrams(cp: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return (h >> np.uint64(64 - BITS)).astype(np.int64), at, low
 
 
-def pieces(texts: list[str], most: int) -> Iterator[tuple[int, int]]:
-    """Ranges of texts of about `most` code points; a longer text stands alone."""
-    a, n = 0, 0
-    for i, t in enumerate(texts):
-        if i > a and n + len(t) > most:
-            yield a, i
-            a, n = i, 0
-        n += len(t)
-    if a < len(texts):
-        yield a, len(texts)
-
-
 class Model:
     """langs, table (bucket x language, whole numbers), allowed (script x language)."""
 
@@ -174,15 +160,15 @@ class Model:
             if t:
                 state[:m] = back[t - 1][np.arange(m), state[:m]]
 
-    def predict(self, texts: list[str | None], penalty: int, most: int) -> tuple[list[str], np.ndarray]:
+    def predict(self, texts, penalty: int, most: int) -> tuple[list[str], np.ndarray]:
+        """(language, share of letters) of each text of an Arrow column."""
         lang, share = ["und"] * len(texts), np.zeros(len(texts))
         if not self.langs:
             return lang, share
-        plain = [t or "" for t in texts]
         k = len(self.langs)
-        for a, b in pieces(plain, most):
-            doc, letters, label = self.label(plain[a:b], penalty)
-            weight = np.bincount(doc * k + label, weights=letters, minlength=(b - a) * k).reshape(b - a, k)
+        for a, part in wordhash.text_pieces(texts, most):
+            doc, letters, label = self.label(part, penalty)
+            weight = np.bincount(doc * k + label, weights=letters, minlength=len(part) * k).reshape(len(part), k)
             total = weight.sum(axis=1)
             for i in np.flatnonzero(total):
                 j = int(weight[i].argmax())
@@ -219,19 +205,21 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_co
         train = train.where(F.pmod(F.xxhash64(id_col), F.lit(1_000_000)) < int(1e6 * max_train / n))
 
     def count(batches):
-        import pandas as pd
+        import pyarrow as pa
 
         for b in batches:
-            for lang, texts in b.groupby("lang")["text"]:
-                texts = list(texts)
-                for i, j in pieces(texts, 2_000_000):
-                    bucket, at, low = trigrams(code_points(texts[i:j])[0])
+            for at, part in wordhash.text_pieces(b.column(1), 500_000):
+                langs = np.array(b.column(0).slice(at, len(part)).to_pylist())
+                for lang in sorted(set(langs.tolist())):
+                    bucket, places, low = trigrams(code_points([t for t, own in zip(part, langs == lang) if own])[0])
                     got = np.bincount(bucket, minlength=1 << BITS)
-                    by_script = np.bincount(tables()[1][low[at]], minlength=len(NAMES))
+                    by_script = np.bincount(tables()[1][low[places]], minlength=len(NAMES))
                     used, scripts = np.flatnonzero(got), np.flatnonzero(by_script)
-                    yield pd.DataFrame({"lang": lang, "bucket": np.concatenate((used, -1 - scripts)), "n": np.concatenate((got[used], by_script[scripts]))})
+                    n = np.concatenate((got[used], by_script[scripts]))
+                    yield pa.RecordBatch.from_arrays([pa.array([lang] * len(n), pa.string()), pa.array(np.concatenate((used, -1 - scripts))), pa.array(n)], names=["lang", "bucket", "n"])
+        wordhash.release()
 
-    parts = train.select(F.col(lang_col).alias("lang"), F.col(text_col).alias("text")).where(F.col("text").isNotNull()).mapInPandas(count, "lang string, bucket long, n long")
+    parts = train.select(F.col(lang_col).alias("lang"), F.col(text_col).alias("text")).where(F.col("text").isNotNull()).mapInArrow(count, "lang string, bucket long, n long")
     rows = parts.groupBy("lang", "bucket").agg(F.sum("n").alias("n")).toPandas()  # at most 2^16 rows a language
     langs = sorted(set(rows["lang"]))
     counts, scripts = np.zeros((1 << BITS, len(langs))), np.zeros((len(NAMES), len(langs)))
@@ -243,25 +231,43 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_co
     return Model(langs, counts, scripts >= np.maximum(1, 0.01 * scripts.sum(axis=0, keepdims=True)))
 
 
-def predict(docs: DataFrame, model: Model, text_col: str = "text", params: dict | None = None) -> DataFrame:
-    """docs with lang_pred and score (share of the letters labelled so)."""
-    p = PARAMS | (params or {})
+def _mapped(docs: DataFrame, model: Model, text_col: str, p: dict, schema, finish) -> DataFrame:
     spark = common.session_of(docs)
     common.ship_package(spark)
     sent = spark.sparkContext.broadcast(model)
-    penalty, most = int(p["penalty_nats"] * SCALE), p["chars_per_step"]
-    names = [*docs.columns, "lang_pred", "score"]
+    penalty, most, k = int(p["penalty_nats"] * SCALE), p["chars_per_step"], docs.columns.index(text_col)
 
     def rows(batches):
-        import pyarrow as pa
-
         for b in batches:
-            lang, share = sent.value.predict(b.column(text_col).to_pylist(), penalty, most)
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(lang, pa.string()), pa.array(share, pa.float64())], names=names)
+            yield finish(b, *sent.value.predict(b.column(k), penalty, most))
+        wordhash.release()
+
+    return docs.mapInArrow(rows, schema)
 
+
+def predict(docs: DataFrame, model: Model, text_col: str = "text", params: dict | None = None, names: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """docs with two more columns: language, and the share of the letters labelled so."""
     from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 
-    return docs.mapInArrow(rows, StructType([*docs.schema.fields, StructField("lang_pred", StringType()), StructField("score", DoubleType())]))
+    def finish(b, lang, share):
+        import pyarrow as pa
+
+        return pa.RecordBatch.from_arrays([*b.columns, pa.array(lang, pa.string()), pa.array(share, pa.float64())], names=[*b.schema.names, *names])
+
+    schema = StructType([*docs.schema.fields, StructField(names[0], StringType()), StructField(names[1], DoubleType())])
+    return _mapped(docs, model, text_col, PARAMS | (params or {}), schema, finish)
+
+
+def identified(docs: DataFrame, model: Model, text_col: str = "text", params: dict | None = None) -> DataFrame:
+    """Rows of docs with a letter and with one language for at least `min_share` of the letters."""
+    p = PARAMS | (params or {})
+
+    def finish(b, lang, share):
+        import pyarrow as pa
+
+        return b.filter(pa.array(np.array([x != "und" for x in lang], bool) & (share >= p["min_share"])))
+
+    return _mapped(docs, model, text_col, p, docs.schema, finish)
 
 
 def op4_language(spark, sf_dir: str) -> DataFrame:

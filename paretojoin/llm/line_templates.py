@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import common
+from . import common, wordhash
 
 WILD = "<*>"
 VARIABLE = re.compile(r"[0-9]|@|://")
@@ -88,8 +88,10 @@ def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame
         import pyarrow as pa
 
         for b in batches:
-            found = [x for t in b.column(1).to_pylist() for x in {leaf for leaf, *_ in lines_of(t, p)}]
-            yield pa.RecordBatch.from_arrays([pa.array(found, pa.int64())], names=["leaf"])
+            for _, part in wordhash.text_pieces(b.column(1)):
+                found = [x for t in part for x in {leaf for leaf, *_ in lines_of(t, p)}]
+                yield pa.RecordBatch.from_arrays([pa.array(found, pa.int64())], names=["leaf"])
+        wordhash.release()
 
     busy = own.mapInArrow(leaves, "leaf long").groupBy("leaf").agg(F.count("*").alias("n")).where(F.col("n") >= p["min_docs"]).select("leaf")
     busy = common.cut(busy, "lines-leaves")
@@ -99,9 +101,10 @@ def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame
     def candidates(batches):
         import pyarrow as pa
 
-        for b in batches:
+        pieces = ((b.column(0).slice(at, len(part)).to_pylist(), part) for b in batches for at, part in wordhash.text_pieces(b.column(1)))
+        for ids, part in pieces:
             out: dict[str, list] = {k: [] for k in ("id", "leaf", "h", "line")}
-            for i, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+            for i, t in zip(ids, part, strict=True):
                 seen = set()
                 for leaf, h, line, _ in lines_of(t, p):
                     if h not in seen and (sent.value is None or leaf in sent.value):
@@ -109,6 +112,7 @@ def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame
                         for k, v in zip(out, (i, leaf, h, line), strict=True):
                             out[k].append(v)
             yield pa.RecordBatch.from_arrays([*[pa.array(out[k], pa.int64()) for k in ("id", "leaf", "h")], pa.array(out["line"], pa.string())], names=list(out))
+        wordhash.release()
 
     found = own.mapInArrow(candidates, "id long, leaf long, h long, line string")
     if few is None:
@@ -152,7 +156,7 @@ def drop_templates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         def rows(batches):
             import pyarrow as pa
 
-            for b in batches:
+            for b in (whole.slice(at, 500) for whole in batches for at in range(0, whole.num_rows, 500)):
                 texts, dropped = [], []
                 for i, text in zip(b.column(k).to_pylist(), b.column(t).to_pylist(), strict=True):
                     gone = {n for _, h, _, n in lines_of(text, p) if h in sent.value and (i is None or sent.value[h] != i)}
@@ -160,6 +164,7 @@ def drop_templates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
                     dropped.append(len(gone))
                 cols = [pa.array(texts, pa.string()) if j == t else c for j, c in enumerate(b.columns)]
                 yield pa.RecordBatch.from_arrays([*cols, pa.array(dropped, pa.int64())], names=[*b.schema.names, "n_dropped"])
+            wordhash.release()
 
         return docs.mapInArrow(rows, schema)
 

@@ -17,9 +17,7 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     model = langid.fit(docs)
     if not model.langs:  # nothing to learn from: no document can be judged
         return docs
-    own = docs.select(F.struct(*docs.columns).alias("d"), F.col("text"))
-    out = langid.predict(own, model)
-    return out.where((F.col("lang_pred") != "und") & (F.col("score") >= langid.PARAMS["min_share"])).select("d.*")
+    return langid.identified(docs, model)
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
