@@ -91,12 +91,15 @@ def test_late_rows_are_dropped(spark, sf, tmp_path):
 
     day = lambda n, h=0: dt.datetime(2024, 1, n, h)
     src = tmp_path / "in"
-    for batch in ([(1, day(1), "x")], [(2, day(9), "x")], [(3, day(1, 5), "x")], [(4, day(20), "x")]):
-        spark.createDataFrame(batch, "event_id long, ts timestamp, event_type string").coalesce(1).write.mode("append").parquet(str(src))
-        import time
-
-        time.sleep(1.1)
-    stream = spark.readStream.schema("event_id long, ts timestamp, event_type string").option("maxFilesPerTrigger", 1).parquet(str(src))
-    q = tumbling(stream).writeStream.format("memory").queryName("late_rows").outputMode("append").trigger(availableNow=True).start()
-    q.awaitTermination()
-    assert {r.n for r in spark.table("late_rows").collect()} == {1}
+    schema = "event_id long, ts timestamp, event_type string"
+    src.mkdir()
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(str(src))
+    q = None
+    for batch in ([(1, day(1), "x")], [(2, day(9), "x")], [(3, day(1, 5), "x")], [(4, day(20), "x")], [(5, day(21), "x")]):
+        spark.createDataFrame(batch, schema).coalesce(1).write.mode("append").parquet(str(src))
+        q = q or tumbling(stream).writeStream.format("memory").queryName("late_rows").outputMode("append").start()
+        q.processAllAvailable()
+    q.stop()
+    got = {(r.start_s, r.n) for r in spark.table("late_rows").collect()}
+    seconds = lambda d: int(d.replace(tzinfo=dt.timezone.utc).timestamp())
+    assert {(seconds(day(1)), 1), (seconds(day(9)), 1)} <= got  # the third row came after its window had closed
