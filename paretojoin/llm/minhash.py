@@ -3,7 +3,8 @@
 Texts are sets of distinct word shingles. Equal sets form a class by a 128-bit sum of their hashes, and one
 document stands for each. Documents that agree on a band meet in its bucket. A bucket does not emit all its
 pairs: its most connected member is compared with each other member, and what links is joined into components.
-What then remains are pairs of different components in one bucket. A document whose shingles are too rare
+Then members outside the main component of a bucket meet a few of its best connected members, `rounds`
+times. What remains are pairs of different components in one bucket. A document whose shingles are too rare
 among the documents of other components cannot link with them (the overlap is bounded from above), which
 settles the many loose members of a large group; the pairs left are compared.
 
@@ -25,7 +26,7 @@ from pyspark.sql import functions as F
 
 from . import common, wordhash
 
-PARAMS = {"width": 5, "percent": 85, "rows": 6, "bands": 28, "batch": 24, "miss": 1e-6, "max_broadcast": 1_000_000}
+PARAMS = {"width": 5, "percent": 85, "rows": 6, "bands": 28, "batch": 24, "miss": 1e-6, "rounds": 1, "max_broadcast": 1_000_000}
 
 
 def multipliers(n: int) -> np.ndarray:
@@ -79,9 +80,8 @@ def sketches(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame:
 
         weights = wordhash.powers(np.uint64(0xC2B2AE3D27D4EB4F), r)
         for batch in batches:
-            ids, texts = batch.column(0), [t or "" for t in batch.column(1).to_pylist()]
-            at = 0
-            for part in wordhash.pieces(texts):
+            ids = batch.column(0)
+            for at, part in wordhash.text_pieces(batch.column(1), 500_000):
                 sets = wordhash.shingle_sets(part, width, "gaps")
                 sig = signatures(sets, r * b)
                 n = np.array([len(s) for s in sets], np.int64)
@@ -90,7 +90,7 @@ def sketches(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame:
                 short = (sig >> np.uint64(48)).astype("<u2")
                 flat = pa.ListArray.from_arrays(pa.array(np.arange(0, (len(sets) + 1) * b, b), pa.int32()), pa.array(bands.ravel()))
                 yield pa.RecordBatch.from_arrays([ids.slice(at, len(part)), pa.array(n), pa.array(fp[0]), pa.array(fp[1]), pa.array([x.tobytes() for x in short], pa.binary()), flat], names=["id", "n", "fp1", "fp2", "sig", "bands"])
-                at += len(part)
+        wordhash.release()
 
     return docs.select(F.col(id_col).cast("long").alias("id"), text_col).mapInArrow(rows, "id long, n long, fp1 long, fp2 long, sig binary, bands array<long>")
 
@@ -134,8 +134,8 @@ def verify(pairs: DataFrame, texts: DataFrame, p: dict) -> DataFrame:
 
         for x in batches:
             keep, memo = np.zeros(x.num_rows, bool), {}
-            cols = [c.to_pylist() for c in x.columns]
-            for i, (a, b, ta, tb) in enumerate(zip(*cols, strict=True)):
+            each = (row for k in range(0, x.num_rows, 64) for row in zip(*(c.slice(k, 64).to_pylist() for c in x.columns), strict=True))
+            for i, (a, b, ta, tb) in enumerate(each):
                 for key, t in ((a, ta), (b, tb)):
                     if key not in memo:
                         if len(memo) > 64:
@@ -146,6 +146,7 @@ def verify(pairs: DataFrame, texts: DataFrame, p: dict) -> DataFrame:
                 both_n = len(np.intersect1d(sa, sb, assume_unique=True))
                 keep[i] = 100 * both_n >= percent * (len(sa) + len(sb) - both_n) > 0
             yield pa.RecordBatch.from_arrays([x.column(0), x.column(1)], names=["a", "b"]).filter(pa.array(keep))
+        wordhash.release()
 
     return both.mapInArrow(rows, "a long, b long")
 
@@ -164,11 +165,6 @@ def components(links: DataFrame) -> DataFrame:
             return label
 
 
-def labelled(reps: DataFrame, links: DataFrame) -> DataFrame:
-    found = components(links)
-    return reps.join(found, "id", "left").withColumn("label", F.coalesce("label", "id"))
-
-
 def star_pairs(buckets: DataFrame) -> DataFrame:
     """(key, id) to (a, b): each member with the bucket's best connected one."""
     sizes = buckets.groupBy("key").agg(F.count("*").alias("size"))
@@ -178,39 +174,72 @@ def star_pairs(buckets: DataFrame) -> DataFrame:
     return buckets.join(best, "key").where("id <> centre").select(F.least("id", "centre").alias("a"), F.greatest("id", "centre").alias("b")).distinct()
 
 
-def residual_pairs(buckets: DataFrame, reps: DataFrame, label: DataFrame, docs: DataFrame, done: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame:
-    """Pairs of different components in one bucket that could still link."""
-    width, percent = p["width"], p["percent"]
-    rows_ = buckets.join(label, "id", "left").withColumn("label", F.coalesce("label", "id"))
+def relabelled(buckets: DataFrame, label: DataFrame) -> DataFrame:
+    return buckets.join(label, "id", "left").withColumn("label", F.coalesce("label", "id"))
+
+
+def mixed(rows: DataFrame) -> DataFrame:
+    """Rows of the buckets in which different components meet."""
+    keys = rows.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("key")
+    return rows.join(keys, "key")
+
+
+def with_main(rows: DataFrame) -> DataFrame:
+    """Rows with the component that has most members in their bucket."""
+    main = rows.groupBy("key", "label").agg(F.count("*").alias("k")).groupBy("key").agg(F.max(F.struct("k", "label")).alias("top")).select("key", F.col("top.label").alias("main"))
+    return rows.join(main, "key")
+
+
+def delegates(buckets: DataFrame, label: DataFrame, each: int) -> DataFrame:
+    """(main, delegate): `each` of the best connected members of every component, one for each part of its ids."""
+    sizes = buckets.groupBy("key").agg(F.count("*").alias("size"))
+    score = buckets.join(sizes, "key").groupBy("id").agg(F.sum("size").alias("score"))
+    best = relabelled(score, label).groupBy("label", F.pmod(F.xxhash64("id"), F.lit(each)).alias("part")).agg(F.max(F.struct("score", (-F.col("id")).alias("neg"))).alias("top"))
+    return best.select(F.col("label").alias("main"), (-F.col("top.neg")).alias("delegate"))
 
-    def mixed(b: DataFrame) -> DataFrame:
-        keys = b.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("key")
-        return b.join(keys, "key")
 
-    first = common.cut(mixed(rows_), "minhash-mixed")
+def delegate_pairs(buckets: DataFrame, label: DataFrame, done: DataFrame, each: int = 3) -> DataFrame:
+    """Members outside their bucket's main component, with delegates of that component."""
+    outside = with_main(mixed(relabelled(buckets, label))).where("label <> main").select("id", "main").distinct()
+    pairs = outside.join(delegates(buckets, label, each), "main").select(F.least("id", "delegate").alias("a"), F.greatest("id", "delegate").alias("b")).distinct()
+    return pairs.join(done, ["a", "b"], "left_anti")
+
+
+def residual_pairs(buckets: DataFrame, reps: DataFrame, label: DataFrame, docs: DataFrame, done: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame:
+    """Pairs of different components in one bucket that could still link.
+
+    Shingles found in one component alone are in no such pair. Of the others, a pair shares at most as many
+    inside a pivot (a delegate of the bucket's main component) as the one with fewer of the pivot's has, and
+    outside it as the one with fewer there has. That bound leaves out most of a large group of loose copies,
+    as what is too far from the pivot is too far from what is like the pivot.
+    """
+    width, percent = p["width"], p["percent"]
+    first = common.cut(with_main(mixed(relabelled(buckets, label))), "minhash-mixed")
     members = first.select("id", "label").distinct()
-    texts = texts_of(docs, members.select("id"), id_col, text_col, p)
+    pivots = common.cut(delegates(buckets, label, 1).join(first.select("main").distinct(), "main"), "minhash-pivots")
+    texts = texts_of(docs, members.select("id").unionByName(pivots.select(F.col("delegate").alias("id"))), id_col, text_col, p)
 
     def shingles(batches):
         import pyarrow as pa
 
         for x in batches:
-            at = 0
-            for part in wordhash.pieces(x.column(2).to_pylist()):
+            for at, part in wordhash.text_pieces(x.column(1), 500_000):
                 sets = wordhash.shingle_sets(part, width, "gaps")
-                n = np.array([len(s) for s in sets])
-                cols = [pa.array(np.repeat(x.column(k).to_numpy()[at : at + len(part)], n)) for k in (0, 1)]
-                yield pa.RecordBatch.from_arrays([*cols, pa.array(np.concatenate(sets).view(np.int64))], names=["id", "label", "s"])
-                at += len(part)
-
-    flat = common.cut(texts.join(members, "id").select("id", "label", "text").mapInArrow(shingles, "id long, label long, s long"), "minhash-shingles")
-    shared = flat.groupBy("s").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("s")
-    could = flat.join(shared, "s").groupBy("id").agg(F.count("*").alias("m")).join(reps.select("id", "n"), "id").where(100 * F.col("m") >= percent * F.col("n"))
+                ids = pa.array(np.repeat(x.column(0).to_numpy()[at : at + len(part)], [len(s) for s in sets]))
+                yield pa.RecordBatch.from_arrays([ids, pa.array(np.concatenate(sets).view(np.int64))], names=["id", "s"])
+        wordhash.release()
+
+    flat = common.cut(texts.select("id", "text").mapInArrow(shingles, "id long, s long"), "minhash-shingles")
+    own = flat.join(members, "id")
+    shared = own.groupBy("s").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("s")
+    own = common.cut(own.join(shared, "s").select("id", "s"), "minhash-shared")
+    could = own.groupBy("id").agg(F.count("*").alias("m")).join(reps.select("id", "n"), "id").where(100 * F.col("m") >= percent * F.col("n"))
     left = common.cut(mixed(first.join(could, "id")), "minhash-left")
-    centre = left.groupBy("key", "label").agg(F.count("*").alias("k")).groupBy("key").agg(F.max(F.struct("k", "label")).alias("top")).select("key", F.col("top.label").alias("main"))
-    left = left.join(centre, "key")
+    inside = flat.withColumnRenamed("id", "delegate").join(pivots, "delegate").select("main", "s", F.lit(1).alias("one"))
+    parts = own.join(left.select("id", "main").distinct(), "id").join(inside, ["main", "s"], "left").groupBy("id", "main").agg(F.count("one").alias("in_pivot"), F.sum(F.when(F.col("one").isNull(), 1).otherwise(0)).alias("outside"))
+    left = common.cut(left.join(parts, ["id", "main"]), "minhash-bounded")
     x, y = left.where("label <> main").alias("x"), left.alias("y")
-    most = F.least("x.m", "y.m")
+    most = F.least("x.in_pivot", "y.in_pivot") + F.least("x.outside", "y.outside")
     fits = (F.col("x.key") == F.col("y.key")) & (F.col("x.label") != F.col("y.label")) & ((F.col("y.label") == F.col("y.main")) | (F.col("x.id") < F.col("y.id"))) & (100 * most >= percent * (F.col("x.n") + F.col("y.n") - most))
     pairs = x.join(y, fits).select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct()
     return pairs.join(done, ["a", "b"], "left_anti")
@@ -218,19 +247,23 @@ def residual_pairs(buckets: DataFrame, reps: DataFrame, label: DataFrame, docs:
 
 def linked(docs: DataFrame, reps: DataFrame, buckets: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame:
     """Component labels (id, label) of the class representatives that link with another."""
-    star = common.cut(star_pairs(buckets), "minhash-star")
-    links = None
-    for pairs in (star, None):
-        if pairs is None:
-            label = components(links)
-            pairs = common.cut(residual_pairs(buckets, reps, label, docs, star, id_col, text_col, p), "minhash-residual")
+
+    def confirmed(pairs: DataFrame) -> DataFrame:
         kept = common.cut(bayes(pairs, reps, p), "minhash-kept")
         texts = texts_of(docs, kept.select(F.col("a").alias("id")).unionByName(kept.select(F.col("b").alias("id"))), id_col, text_col, p)
-        new = common.cut(verify(kept, texts, p), "minhash-links")
-        if links is not None and new.isEmpty():
-            return label
-        links = new if links is None else links.unionByName(new)
-    return components(links)
+        return common.cut(verify(kept, texts, p), "minhash-links")
+
+    done = common.cut(star_pairs(buckets), "minhash-star")
+    links = confirmed(done)
+    label = components(links)
+    for step in range(p["rounds"] + 1):
+        more = delegate_pairs(buckets, label, done) if step < p["rounds"] else residual_pairs(buckets, reps, label, docs, done, id_col, text_col, p)
+        more = common.cut(more, "minhash-more")
+        new, done = confirmed(more), done.unionByName(more)
+        if not new.isEmpty():
+            links = links.unionByName(new)
+            label = components(links)
+    return label
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", params: dict | None = None) -> DataFrame:
@@ -238,8 +271,10 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     p = PARAMS | (params or {})
     base = common.cut(sketches(docs, id_col, text_col, p), "minhash-base")
     classes = common.cut(base.where("n > 0 and id is not null").groupBy("fp1", "fp2", "n").agg(F.min("id").alias("rep")), "minhash-classes")
-    reps = base.join(classes.select(F.col("rep").alias("id"), "fp1", "fp2", "n"), ["id", "fp1", "fp2", "n"], "left_semi").dropDuplicates(["id"])
+    reps = base.join(classes.select(F.col("rep").alias("id"), "fp1", "fp2", "n"), ["id", "fp1", "fp2", "n"], "left_semi")
     reps = common.cut(reps.select("id", "n", "sig", "bands"), "minhash-reps")
+    if reps.count() > classes.count():  # rows that repeat an id
+        reps = common.cut(reps.dropDuplicates(["id"]), "minhash-reps")
     rows_ = reps.select("id", F.explode("bands").alias("key"))
     shared = rows_.groupBy("key").agg(F.count("*").alias("size")).where("size > 1").select("key")
     buckets = common.cut(rows_.join(shared, "key", "left_semi"), "minhash-buckets")
