@@ -26,7 +26,8 @@ from . import common, wordhash
 
 #: Fixed value: the pre-tokenizer's pattern.
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
-PARAMS = {"max_words": 500_000, "max_pairs": 1_000_000}
+#: Words of a generation (two are kept) and neighbour pairs; both only cost time where they are too small.
+PARAMS = {"max_words": 450_000, "max_pairs": 1_000_000}
 
 
 def byte_signs() -> dict[str, int]:
@@ -66,7 +67,11 @@ class Tokenizer:
         self.words = regex.compile(PATTERN)
         self.max_words, self.max_pairs = max_words, max_pairs
         self.form = form
+        self.text_of = [str(i) for i in range(max(self.bytes_of) + 1)]
+        self.raw_of = [self.bytes_of.get(i, b"") for i in range(max(self.bytes_of) + 1)]
+        #: Words of this generation and of the one before; what is used again moves on, the rest goes.
         self.known: dict[str, tuple[str, bytes] | bytes] = {}
+        self.before: dict[str, tuple[str, bytes] | bytes] = {}
         self.fits: dict[int, bool] = {}
 
     def guess(self, word: bytes) -> list[int]:
@@ -120,12 +125,9 @@ class Tokenizer:
         if len(tok) <= 40:
             merge, none = self.merge.get, (1 << 40, -1)
             due = [merge(p, none) for p in zip(tok, tok[1:])]
-            while due:
-                best = min(due)
-                if best is none:
-                    break
+            while due and (best := min(due)) is not none:
                 i = due.index(best)
-                tok[i : i + 2] = [best[1]]
+                tok[i : i + 2] = (best[1],)
                 del due[i]
                 if i:
                     due[i - 1] = merge((tok[i - 1], tok[i]), none)
@@ -150,16 +152,18 @@ class Tokenizer:
         return [t for t in tok if t >= 0]
 
     def kept(self, ids: list[int]) -> tuple[str, bytes] | bytes:
-        return array("i", ids).tobytes() if self.form == "packed" else (",".join(map(str, ids)), b"".join([self.bytes_of[i] for i in ids]))
+        return array("i", ids).tobytes() if self.form == "packed" else (",".join([self.text_of[i] for i in ids]), b"".join([self.raw_of[i] for i in ids]))
 
     def learn(self, lists: list[list[str]]) -> None:
         """Tokens of the new words of all lists: guessed, tested pair by pair, merged only where a test fails."""
-        known = self.known
         every = set().union(*lists)
+        if len(self.known) > self.max_words:
+            self.before, self.known = self.known, {}
+        known, before = self.known, self.before
         words = [w for w in every if w not in known]
-        if len(known) + len(words) > self.max_words:
-            known.clear()
-            words = list(every)
+        if before:
+            known.update((w, before[w]) for w in words if w in before)
+            words = [w for w in words if w not in known]
         words = [w for w in words if w not in self.specials]
         known.update((t, self.kept([i])) for t, i in self.specials.items())
         if len(self.fits) > self.max_pairs:
@@ -217,6 +221,7 @@ class Tokenizer:
 
 
 _made: dict[str, Tokenizer] = {}
+wordhash.STORES.append(_made)  # other operators' tasks empty it
 
 
 def tokenizer(spec: str, params: dict) -> Tokenizer:
@@ -245,7 +250,7 @@ def round_trip(docs: DataFrame, vocabulary: str, text_col: str = "text", id_col:
             got = [d for _, part in wordhash.text_pieces(b.column(1)) for d in own.digests(part)]
             cols = list(zip(*got)) if got else [[], [], []]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.string()), pa.array(cols[2], pa.string())], names=[id_col, "n_tokens", "ids_sha256", "decoded_sha256"])
-        wordhash.release()
+        wordhash.release(stores=False)
 
     df = docs.select(id_col, text_col)
     kind = df.schema[id_col].dataType.simpleString()
@@ -269,7 +274,7 @@ def encode(docs: DataFrame, vocabulary: str, text_col: str = "text", params: dic
                 ends = np.concatenate(([0], np.cumsum([len(x) // 4 for x in packs]))).astype(np.int32)
                 ids = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.frombuffer(b"".join(packs), np.int32)))
                 yield pa.RecordBatch.from_arrays([*b.slice(at, len(part)).columns, ids], names=names)
-        wordhash.release()
+        wordhash.release(stores=False)
 
     return docs.mapInArrow(rows, StructType([*docs.schema.fields, StructField("tokens", ArrayType(IntegerType()))]))
 

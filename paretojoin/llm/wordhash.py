@@ -121,13 +121,19 @@ def text_pieces(column, most: int = 1_000_000, rows: int = 256) -> Iterator[tupl
         yield at, part
 
 
-def release() -> None:
-    """Gives freed memory back to the system, as idle workers share a machine with the JVM."""
+#: What operators keep for the life of a worker, and can make again.
+STORES: list[dict] = []
+
+
+def release(stores: bool = True) -> None:
+    """Gives freed memory back to the system, as idle workers share a machine with the JVM; stores of other operators go first."""
     import ctypes
     import gc
 
     import pyarrow as pa
 
+    for s in STORES if stores else []:
+        s.clear()
     gc.collect()
     pa.default_memory_pool().release_unused()
     try:
