@@ -140,3 +140,42 @@ def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
 
 def op1_quality(spark, sf_dir: str) -> DataFrame:
     return judge(common.table(spark, sf_dir, "documents")).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
+
+
+def _oracle() -> str:
+    """The same in DuckDB."""
+    p = PARAMS
+    bins = "[" + ", ".join(f"'{w}'" for w in BINS) + "]"
+    counts = lambda pattern: f"len(regexp_extract_all(t, '{pattern}'))"
+
+    def nearest(shares: str, kind: str) -> str:
+        term = f"CASE WHEN {shares}[i] > 0 THEN {shares}[i] * log2(2 * {shares}[i] / ({shares}[i] + q[i])) ELSE 0 END + CASE WHEN q[i] > 0 THEN q[i] * log2(2 * q[i] / ({shares}[i] + q[i])) ELSE 0 END"
+        return f"(SELECT min(sqrt(greatest(0, (SELECT sum({term}) FROM (SELECT unnest(range(1, len(q) + 1)) AS i)) / 2))) FROM refs WHERE kind = '{kind}')"
+
+    return rf"""
+WITH d AS (SELECT doc_id, lang, coalesce(text, '') AS t FROM documents),
+w AS (SELECT *, list_filter(string_split_regex(t, '[\x20\x09-\x0D]+'), lambda x: x <> '') AS ws,
+  list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')) AS ls FROM d),
+g AS (SELECT doc_id, unnest(range(1, len(ws) - 6)) AS i, ws FROM w WHERE len(ws) >= 8),
+h AS (SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, array_to_string(ws[i:i + 7], ' ')) AS k FROM g),
+r AS (SELECT doc_id, count(DISTINCT i + j) AS n FROM h, (SELECT unnest(range(8)) AS j) WHERE k > 1 GROUP BY doc_id),
+b AS (SELECT w.doc_id, lang, len(ws) AS n_words, length(array_to_string(ws, '')) AS word_chars, {counts(SYMBOLS)} AS n_symbols,
+  len(ls) - len(list_distinct(ls)) AS n_dup_lines, coalesce(r.n, 0) AS n_repeat_words, length(t) AS chars,
+  {counts("[0-9]")} AS digits, {counts(r"\p{Lu}")} AS upper_n, {counts(PUNCTUATION.replace("'", "''"))} AS punct,
+  list_transform({bins}, lambda x: len(list_filter(ws, lambda y: y = x))) AS commons
+  FROM w LEFT JOIN r USING (doc_id)),
+f AS (SELECT *, n_words < 20 OR 100 * n_repeat_words > 30 * n_words AS base_failed,
+  [chars - word_chars, n_symbols, digits, upper_n, punct, chars - (chars - word_chars) - n_symbols - digits - upper_n - punct] AS cs,
+  list_append(commons, n_words - list_sum(commons)) AS cw FROM b),
+u AS (SELECT lang, 'c' AS kind, unnest(range(1, 7)) AS i, unnest(cs) AS v FROM f WHERE lang IN ({", ".join(f"'{x}'" for x in COMMON_WORDS)}) AND n_words >= {p["min_words"]} AND NOT base_failed
+  UNION ALL SELECT lang, 'w', unnest(range(1, {len(BINS) + 2})), unnest(cw) FROM f WHERE lang IN ({", ".join(f"'{x}'" for x in COMMON_WORDS)}) AND n_words >= {p["min_words"]} AND NOT base_failed),
+v AS (SELECT lang, kind, i, sum(v) AS v FROM u GROUP BY ALL),
+refs AS (SELECT lang, kind, list(v / total ORDER BY i) AS q FROM (SELECT *, sum(v) OVER (PARTITION BY lang, kind) AS total FROM v) GROUP BY lang, kind),
+x AS (SELECT *, CASE WHEN chars >= {p["min_chars"]} THEN list_transform(cs, lambda c: c / chars) END AS pc, CASE WHEN n_words >= {p["min_words"]} THEN list_transform(cw, lambda c: c / n_words) END AS pw FROM f),
+z AS (SELECT *, CASE WHEN pc IS NOT NULL THEN {nearest("pc", "c")} END AS dc, CASE WHEN pw IS NOT NULL THEN {nearest("pw", "w")} END AS dw FROM x)
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
+  NOT base_failed AND coalesce(dc, 0) <= {p["max_class_distance"]} AND coalesce(dw, 0) <= {p["max_word_distance"]} AS kept FROM z
+"""
+
+
+ORACLE = _oracle()

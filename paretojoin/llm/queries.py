@@ -18,5 +18,7 @@ QUERIES = {
 }
 
 ORACLES: dict[str, str] = {
+    "op1_quality": quality.ORACLE,
     "op5_warc": warc.ORACLE,
+    "op9_near_duplicates": minhash.ORACLE,
 }
