@@ -12,7 +12,8 @@ sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 QUERIES = [
-    *[f"pj_part_supply_{v}" for v in ("osl", "tsl", "oneshot", "sfb_rr", "sfb_ap", "iterative", "prefpruned", "naive")],
+    *[f"pj_part_supply_{v}" for v in ("osl", "tsl", "oneshot", "iterative", "prefpruned", "naive")],
+    *[f"pj_customer_orders_{v}" for v in ("osl", "tsl", "oneshot", "sfb_rr", "sfb_ap")],
     *[f"pj_{w}" for w in ("part_supply", "part_line", "customer_split", "customer_orders", "embed_d2", "embed_d3", "embed_d4", "nation_accounts", "mixed_min_max", "correlated", "sparse_rate", "doc_labels")],
     "single_skyline_4d",
     "group_skyline",
@@ -20,7 +21,11 @@ QUERIES = [
     "asof_join_views",
 ]
 #: Rows of a side, method: independent attributes, d = 2, rate 10.
-SYNTHETIC = [(10_000, "onesided"), (10_000, "twosided"), (100_000, "onesided"), (100_000, "twosided"), (100_000, "oneshot"), (1_000_000, "onesided"), (1_000_000, "twosided"), (1_000_000, "oneshot")]
+SYNTHETIC = [
+    *[(10_000, m) for m in ("onesided", "twosided", "sort_first_round_robin")],
+    *[(100_000, m) for m in ("onesided", "twosided", "oneshot")],
+    *[(1_000_000, m) for m in ("onesided", "twosided", "oneshot", "join_then_skyline")],
+]
 
 
 def main() -> None:

@@ -102,9 +102,12 @@ def swapped(spec: Spec) -> Spec:
     return Spec(spec.right, spec.left, [(b, a) for a, b in spec.on], spec.right_prefs, spec.left_prefs, spec.nulls, spec.scaling, spec.lossless)
 
 
-def iter_onesided(spec: Spec, depth: int = 5, layering: str = "batched", corner: str = "tight", merge: str = "global", bookkeeping: str = "flat", first: int | None = None, growth: int = 4, max_marks: int = 500, bits: int | None = None, regions: bool = True, minimal: bool = True, metrics: Metrics | None = None) -> Iterator[DataFrame]:
+def iter_onesided(spec: Spec, depth: int = 5, layering: str = "batched", corner: str = "tight", merge: str = "global", bookkeeping: str = "flat", first: int | None = None, growth: int = 4, max_marks: int = 500, bits: int | None = None, regions: bool = True, refresh: str = "always", metrics: Metrics | None = None) -> Iterator[DataFrame]:
     """Results layer by layer of the left table; what a layer gives is final.
 
+    refresh: always looks live regions up for each layer; on_change keeps the last list until a bound has
+    changed, which is safe, as live regions only get fewer, and joins more.
+
     merge: global marks after the layer's rows met all results; local marks by the layer's own skyline first.
     bookkeeping: flat (bounds for all occupied regions at once) or trie.
     """
@@ -120,8 +123,10 @@ def iter_onesided(spec: Spec, depth: int = 5, layering: str = "batched", corner:
     trie = B.BoundTrie(inner.d, inner.bits, inner.depth) if bookkeeping == "trie" else None
     m.prepare_s = time.time() - t
     began = time.time()
+    live, changed = stats.prefix.tolist(), False
     for layer in layers:
-        live = B.live_regions(stats, bound, layer.top) if regions else stats.prefix.tolist()
+        if regions and (changed or refresh == "always"):
+            live, changed = B.live_regions(stats, bound, layer.top), False
         m.rounds.append({"layer": layer.number, "top": layer.top, "rows": layer.rows, "live": len(live), "dead_rows": int(stats.rows[~np.isin(stats.prefix, live)].sum())})
         m.rows_scanned += layer.rows
         if not live:
@@ -133,6 +138,7 @@ def iter_onesided(spec: Spec, depth: int = 5, layering: str = "batched", corner:
         new, n, joined = run.reduce(cand)
         m.join_rows += joined if merge == "global" else 0
         run.add(new, n)
+        changed = changed or n > 0
         if n and trie is not None:
             _, scaled, u = run.marks.side("r")
             for point, b in zip(np.clip(np.floor(scaled * (1 << inner.bits)), 0, (1 << inner.bits) - 1).astype(int).tolist(), u.tolist(), strict=True):

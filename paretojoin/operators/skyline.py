@@ -43,6 +43,9 @@ def sky_mask(rows: np.ndarray) -> tuple[np.ndarray, int]:
     n = len(rows)
     if n < 2:
         return np.ones(n, bool), 0
+    if n <= 64:
+        ge, gt = (rows[None] >= rows[:, None]).all(axis=2), (rows[None] > rows[:, None]).any(axis=2)
+        return ~(ge & gt).any(axis=1), n * n
     finite = np.where(np.isfinite(rows), rows, 0)
     span = finite.max(axis=0) - finite.min(axis=0)
     with np.errstate(invalid="ignore"):
@@ -221,25 +224,55 @@ def two_attributes(df: DataFrame, codes: list[str], parts: int = 64) -> DataFram
 
 
 def by_group(df: DataFrame, codes: list[str], keys: list[str], salt: int = 8, counter=None) -> DataFrame:
-    """The skyline inside every key. Salted first, so that a key with most rows is thinned by several tasks."""
+    """The skyline inside every key. Salted first, so that a key with most rows is thinned by several tasks.
+
+    Rows come to a task ordered by key and flow through it; of an open key only its skyline so far is held.
+    """
+    thin = local_by_group(df, codes, keys, counter)
+    if salt > 1:
+        salted = thin.withColumn("_salt", F.pmod(F.xxhash64(*codes), F.lit(salt)))
+        thin = _flow(salted, codes, [*keys, "_salt"], counter).drop("_salt")
+    return _flow(thin, codes, keys, counter)
+
+
+def _flow(df: DataFrame, codes: list[str], keys: list[str], counter=None) -> DataFrame:
+    """Skylines of keys, after a shuffle by key and a sort inside the partitions."""
     ship_package(df.sparkSession)
 
-    def one(table):
+    def rows(batches):
+        import pandas as pd
         import pyarrow as pa
 
-        keep, checks = sky_mask(np.stack([table.column(c).to_numpy().astype(float) for c in codes], axis=1))
-        if counter is not None:
-            counter.add(checks)
-        return table.filter(pa.array(keep))
+        held = None
+        for b in batches:
+            if not b.num_rows:
+                continue
+            both = b if held is None else pa.concat_batches([held, b])
+            new = np.zeros(both.num_rows, bool)
+            for k in keys:
+                code = pd.factorize(both.column(k).to_pandas(), use_na_sentinel=False)[0]
+                new[1:] |= code[1:] != code[:-1]
+            starts = np.concatenate(([0], np.flatnonzero(new), [both.num_rows]))
+            m, keep = _matrix(both, codes), np.zeros(both.num_rows, bool)
+            for a, z in zip(starts[:-1], starts[1:]):
+                good, checks = sky_mask(m[a:z])
+                keep[a:z] = good
+                if counter is not None:
+                    counter.add(checks)
+            last = int(starts[-2])
+            yield both.slice(0, last).filter(pa.array(keep[:last]))
+            held = both.slice(last).filter(pa.array(keep[last:]))
+        if held is not None:
+            yield held
 
-    thin = local_by_group(df, codes, keys, counter)
-    salted = thin.withColumn("_salt", F.pmod(F.xxhash64(*codes), F.lit(salt)))
-    first = salted.groupBy(*keys, "_salt").applyInArrow(one, salted.schema).drop("_salt") if salt > 1 else thin
-    return first.groupBy(*keys).applyInArrow(one, first.schema)
+    return df.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(rows, df.schema)
 
 
 def local_by_group(df: DataFrame, codes: list[str], keys: list[str], counter=None) -> DataFrame:
-    """Rows not dominated by a row of the same key in the same Arrow batch: the partial step before any shuffle."""
+    """Rows not dominated by a row of the same key in the same Arrow batch: the partial step before any shuffle.
+
+    A batch with few rows for each key passes as it is: there is little to thin.
+    """
     ship_package(df.sparkSession)
 
     def rows(batches):
@@ -250,6 +283,9 @@ def local_by_group(df: DataFrame, codes: list[str], keys: list[str], counter=Non
             if not b.num_rows:
                 continue
             groups = pd.DataFrame({k: b.column(k).to_pandas() for k in keys}).groupby(keys, dropna=False, sort=False).indices
+            if len(groups) * 8 > b.num_rows:
+                yield b
+                continue
             m, keep = _matrix(b, codes), np.zeros(b.num_rows, bool)
             for at in groups.values():
                 good, checks = sky_mask(m[at])

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import time
 from collections.abc import Callable
 from functools import reduce
@@ -16,7 +17,7 @@ from .shared import Metrics
 from .spec import Pref, Spec, parse_query
 
 #: Joined rows up to which joining everything is cheaper than any bookkeeping.
-TINY = 300_000
+TINY = 5_000_000
 
 METHODS: dict[str, Callable[..., DataFrame]] = {
     "onesided": P.onesided_join,
@@ -105,6 +106,22 @@ def explain(spec: Spec, method: str = "auto") -> str:
     return f"method {method}\nkeys {spec.on}\npreferences {spec.left_prefs} / {spec.right_prefs}\n{plan}"
 
 
+def explain_cost(df: DataFrame) -> dict[str, int]:
+    """What moves data in a plan: its shuffles, broadcasts, sorts, Python steps and nested-loop joins, by count."""
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    return {k: len(re.findall(rf"\b{p}", plan)) for k, p in {"shuffles": "Exchange ", "broadcasts": "BroadcastExchange ", "sorts": "Sort ", "python": "MapIn|FlatMapGroups|ArrowEval", "nested_loops": "BroadcastNestedLoopJoin|CartesianProduct"}.items()}
+
+
+def report(runs: list[Metrics], base: str = "join_then_skyline") -> list[dict]:
+    """Each run against the base method: share of joined rows saved, speed-up, comparisons saved."""
+    by = next((m for m in runs if m.method == base), runs[0])
+    ratio = lambda a, b: a / b if b else None
+    return [
+        {"method": m.method, "pruned": None if not by.join_rows else 1 - m.join_rows / by.join_rows, "speed_up": ratio(by.run_s, m.run_s), "fewer_checks": ratio(by.point_checks, m.point_checks), "result_rows": m.result_rows}
+        for m in runs
+    ]
+
+
 def compare_exact(a: DataFrame, b: DataFrame) -> tuple[int, int]:
     """(rows missing from a, rows missing from b), as bags: precision and recall are 1 if both are 0."""
     b = b.select(*a.columns)

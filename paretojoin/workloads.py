@@ -145,6 +145,7 @@ ABLATIONS = {
     "osl_grid_corner": ("onesided", {"corner": "grid"}),
     "osl_trie": ("onesided", {"bookkeeping": "trie", "depth": 6}),
     "osl_local_merge": ("onesided", {"merge": "local"}),
+    "osl_lazy_refresh": ("onesided", {"refresh": "on_change"}),
     "osl_right_outer": ("onesided", {"outer": "right"}),
     "tsl_no_stop": ("twosided", {"early_stop": False}),
     "tsl_independent_stop": ("twosided", {"stop": "independent"}),

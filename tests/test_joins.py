@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from paretojoin.operators import paretojoins as P
-from paretojoin.plans.api import METHODS, choose_method, compare_exact, explain, measure, pareto_join, pareto_join_many, pareto_sql, run_spec
+from paretojoin.plans.api import METHODS, choose_method, compare_exact, explain, explain_cost, measure, pareto_join, pareto_join_many, pareto_sql, report, run_spec
 from paretojoin.plans.shared import Metrics
 from paretojoin.plans.spec import Pref, Spec
 from paretojoin.sources.datagen import antidiagonal, synthetic
@@ -32,6 +32,7 @@ OPTIONS = {
     **{m: (m, {}) for m in ("oneshot", "join_then_skyline", "naive_sql", "iterative", "preference_pruned")},
     "onesided": ("onesided", {"first": 5}),
     "onesided_exact_trie": ("onesided", {"layering": "exact", "bookkeeping": "trie", "merge": "local"}),
+    "onesided_lazy": ("onesided", {"first": 7, "refresh": "on_change"}),
     "onesided_right": ("onesided", {"first": 7, "outer": "right", "corner": "grid"}),
     "twosided": ("twosided", {"first": 5}),
     "twosided_independent": ("twosided", {"first": 5, "stop": "independent", "cross_mark": True, "corner": "grid"}),
@@ -117,6 +118,9 @@ def test_cost_falls_with_depth_and_iter_is_final(spark):
     assert deep.join_rows < shallow.join_rows and deep.rows_scanned == shallow.rows_scanned == n
     both = measure(spec(), "twosided", depth=8, first=100)
     assert both.rows_scanned < n and both.result_rows == deep.result_rows
+    plain = measure(spec(), "join_then_skyline")
+    rows = {r["method"]: r for r in report([plain, deep, both])}
+    assert rows["onesided"]["pruned"] > 0.5 and rows["twosided"]["pruned"] > 0.5 and rows["join_then_skyline"]["pruned"] == 0
     full = run_spec(spec(), "join_then_skyline")
     seen = 0
     for part in P.iter_twosided(spec(), first=200):
@@ -129,6 +133,7 @@ def test_choice_and_plan(spark):
     a, b, left, right = sides(spark, *SHAPES[0])
     spec = Spec(left, right, [("lk", "rk")], ["l0"], ["r0"])
     assert choose_method(spec) == "join_then_skyline" and choose_method(spec, 10**9) == "oneshot"
+    assert explain_cost(spec.joined())["nested_loops"] == 0
     text = explain(spec)
     assert "join_then_skyline" in text and "CartesianProduct" not in text
     with pytest.raises(ValueError):
