@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 GAP = r"[\x20\x09-\x0D]+"
 
 _shipped: set[str] = set()
+_tables: list[str] = []
 
 
 def session_of(df: DataFrame) -> SparkSession:
@@ -42,15 +43,18 @@ def cut(df: DataFrame, kind: str = "cut") -> DataFrame:
     spark = session_of(df)
     path = scratch(spark, kind)
     df.write.parquet(path)
+    _tables.append(path)
     return spark.read.parquet(path)
 
 
-def drop_scratch(spark: SparkSession, *paths: str) -> None:
-    """Deletes tables of the shared folder through Hadoop's own file system classes."""
-    jvm, conf = spark._jvm, spark._jsparkSession.sessionState().newHadoopConf()
-    for p in paths:
-        where = jvm.org.apache.hadoop.fs.Path(p)
+def clear(spark: SparkSession) -> int:
+    """Deletes the tables that `cut` has made in this process, through Hadoop's own file system; call it when results are written."""
+    conf = spark._jsparkSession.sessionState().newHadoopConf()
+    n = len(_tables)
+    while _tables:
+        where = spark._jvm.org.apache.hadoop.fs.Path(_tables.pop())
         where.getFileSystem(conf).delete(where, True)
+    return n
 
 
 def ship_package(spark: SparkSession) -> None:
