@@ -12,6 +12,7 @@ from pathlib import Path
 from pyspark.sql import DataFrame, SparkSession
 
 _shipped: set[str] = set()
+_tables: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -25,9 +26,20 @@ def cut(df: DataFrame, kind: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{kind}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _tables.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def clear(spark: SparkSession) -> int:
+    """Deletes the tables that `cut` has made in this process; call it when results are written."""
+    conf = spark._jsparkSession.sessionState().newHadoopConf()
+    n = len(_tables)
+    while _tables:
+        where = spark._jvm.org.apache.hadoop.fs.Path(_tables.pop())
+        where.getFileSystem(conf).delete(where, True)
+    return n
+
+
 def ship_package(spark: SparkSession) -> None:
     """Sends this package to the executors' Python workers, once for each application."""
     app = spark.sparkContext.applicationId

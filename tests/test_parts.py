@@ -147,3 +147,16 @@ def test_spec_rejects(spark):
         Pref("x").code(spark.createDataFrame([("a",)], "x string").schema["x"].dataType)
     got = spark.createDataFrame([("low",), ("high",), ("?",)], "x string").select(Pref("x", fn=rank_of("low", "high")).code(None).alias("c")).collect()
     assert [r.c for r in got] == [0.0, 1.0, None]
+
+
+def test_tables_are_cleared(spark):
+    from paretojoin.plans import shared
+    from paretojoin.sources.tables import storage_report
+
+    df = shared.cut(spark.range(10).toDF("x"), "clear-me")
+    assert df.count() == 10
+    path = shared._tables[-1]
+    assert storage_report(spark, path)["files"] > 0
+    assert shared.clear(spark) >= 1 and not shared._tables
+    with pytest.raises(Exception):  # noqa: B017  the path is gone
+        storage_report(spark, path)
