@@ -13,7 +13,7 @@ SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 QUERIES = [
     *[f"pj_part_supply_{v}" for v in ("osl", "tsl", "oneshot", "iterative", "prefpruned", "naive")],
-    *[f"pj_customer_orders_{v}" for v in ("osl", "tsl", "oneshot", "sfb_rr", "sfb_ap")],
+    *[f"pj_customer_orders_{v}" for v in ("osl", "tsl", "oneshot", "sfb_rr")],
     *[f"pj_{w}" for w in ("part_supply", "part_line", "customer_split", "customer_orders", "embed_d2", "embed_d3", "embed_d4", "nation_accounts", "mixed_min_max", "correlated", "sparse_rate", "doc_labels")],
     "single_skyline_4d",
     "group_skyline",
@@ -22,8 +22,8 @@ QUERIES = [
 ]
 #: Rows of a side, method: independent attributes, d = 2, rate 10.
 SYNTHETIC = [
-    *[(10_000, m) for m in ("onesided", "twosided", "sort_first_round_robin")],
-    *[(100_000, m) for m in ("onesided", "twosided", "oneshot")],
+    *[(10_000, m) for m in ("onesided", "twosided", "auto")],
+    *[(100_000, m) for m in ("onesided", "twosided", "oneshot", "auto")],
     *[(1_000_000, m) for m in ("onesided", "twosided", "oneshot", "join_then_skyline")],
 ]
 
@@ -31,7 +31,7 @@ SYNTHETIC = [
 def main() -> None:
     from pyspark.sql import SparkSession
 
-    from paretojoin.plans.api import METHODS
+    from paretojoin.plans.api import run_spec
     from paretojoin.plans.spec import Spec
     from paretojoin.sources.datagen import synthetic
     from paretojoin.workloads import QUERIES as registered
@@ -63,7 +63,7 @@ def main() -> None:
             synthetic(spark, n, 2, "independent", 10.0, side=side).write.mode("overwrite").parquet(f"{base}/{n}{side}")
         for m in [m for k, m in SYNTHETIC if k == n]:
             left, right = (spark.read.parquet(f"{base}/{n}{side}") for side in "lr")
-            run(f"synthetic_{n}_{m}", lambda left=left, right=right, m=m: METHODS[m](Spec(left, right, [("l_key", "r_key")], ["l0", "l1"], ["r0", "r1"])))
+            run(f"synthetic_{n}_{m}", lambda left=left, right=right, m=m: run_spec(Spec(left, right, [("l_key", "r_key")], ["l0", "l1"], ["r0", "r1"]), m))
     import shutil
 
     shutil.rmtree(base, ignore_errors=True)
