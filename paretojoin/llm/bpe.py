@@ -269,7 +269,7 @@ def encode(docs: DataFrame, vocabulary: str, text_col: str = "text", params: dic
 
         own = tokenizer(sent.value, p | {"form": "packed"})
         for b in batches:
-            for at, part in wordhash.text_pieces(b.column(k)):
+            for at, part in wordhash.text_pieces(b.column(k), 250_000):
                 packs = own.packs(part)
                 ends = np.concatenate(([0], np.cumsum([len(x) // 4 for x in packs]))).astype(np.int32)
                 ids = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.frombuffer(b"".join(packs), np.int32)))

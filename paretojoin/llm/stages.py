@@ -41,4 +41,4 @@ def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """doc_id, lang, source, n_tokens and the ids of each whole text."""
     own = docs.select("doc_id", "lang", "source", "text")
-    return bpe.encode(own, bpe.default_vocabulary(), params={"max_words": 150_000, "max_pairs": 300_000}).select("doc_id", "lang", "source", F.size("tokens").cast("long").alias("n_tokens"), "tokens")
+    return bpe.encode(own, bpe.default_vocabulary(), params={"max_words": 80_000, "max_pairs": 200_000}).select("doc_id", "lang", "source", F.size("tokens").cast("long").alias("n_tokens"), "tokens")
