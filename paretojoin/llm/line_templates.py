@@ -6,8 +6,10 @@ template; the others start their own. A template found in `min_docs` documents o
 its lines are dropped from all documents but the one with the smallest id, so its content stays once.
 
 Leaves met in fewer documents cannot hold such a template and never leave the first pass, where they are
-hashes. The rest are grouped as distinct masked lines with counts; a leaf with more than `max_leaf` of them
-is dealt to several tasks by the next token and by hash, each of which finds its templates.
+hashes. The rest are grouped as distinct masked lines with counts. A line belongs to the first leader it agrees
+with, and leads if there is none; more frequent lines come first. A leaf with more than `max_leaf` lines takes
+rounds: its first `max_leaf` open lines give leaders, all other open lines are held against them in shards, and
+what agrees with none stays open. So `max_leaf` sets what one task holds and never the result.
 
 Defined results: null texts stay null; lines under `min_tokens` tokens are never dropped; a line repeated in
 one document counts once; rows with a null id keep no template as first; equal rows count as documents of
@@ -20,7 +22,7 @@ import re
 
 import numpy as np
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import common, wordhash
@@ -73,6 +75,58 @@ def templates(lines: list[str], similarity: float) -> list[int]:
     return lead.tolist()
 
 
+def first_near(lines: list[str], leaders: list[str], similarity: float) -> list[int]:
+    """For each line the number of the first leader it agrees with, or -1."""
+    heads = [x.split(" ") for x in leaders]
+    ids: dict[str, int] = {WILD: 0}
+    m = {}
+    for w in {len(s) for s in heads}:
+        own = [k for k, s in enumerate(heads) if len(s) == w]
+        m[w] = own, np.array([[ids.setdefault(t, len(ids)) for t in heads[k]] for k in own])
+    out = []
+    for line in lines:
+        s = line.split(" ")
+        own, table = m.get(len(s), ((), None))
+        if not len(own):
+            out.append(-1)
+            continue
+        x = np.array([ids.get(t, -1) for t in s])
+        near = np.flatnonzero(((table == x) | (table == 0) | (x == 0)).mean(axis=1) >= similarity)
+        out.append(own[near[0]] if len(near) else -1)
+    return out
+
+
+def in_rounds(lines: DataFrame, lead, p: dict) -> DataFrame:
+    """(leaf, h, template) of leaves (leaf, h, n, line, lines) too large for one task, as `lead` would give on a whole leaf."""
+    most, similarity = p["max_leaf"], p["similarity"]
+
+    def assign(left, right):
+        import pandas as pd
+
+        right = right.sort_values(["n", "line"], ascending=[False, True], kind="stable").reset_index(drop=True)
+        got = first_near(left["line"].tolist(), right["line"].tolist(), similarity)
+        template = [None if k < 0 else int(right["h"].iat[k]) for k in got]
+        return left[["leaf", "h", "n", "line", "lines"]].assign(template=pd.array(template, "Int64"))
+
+    done, rest = None, common.cut(lines.select("leaf", "h", "n", "line", "lines"), "lines-open")
+    while True:
+        order = Window.partitionBy("leaf").orderBy(F.desc("n"), "line", "h")
+        block = common.cut(rest.withColumn("place", F.row_number().over(order)).where(F.col("place") <= most).drop("place"), "lines-block")
+        led = common.cut(block.groupBy("leaf").applyInPandas(lead, "leaf long, h long, template long"), "lines-led")
+        done = led if done is None else done.unionByName(led)
+        shards = F.ceil(F.col("lines") / most)
+        others = rest.join(block.select("leaf", "h"), ["leaf", "h"], "left_anti").withColumn("shard", F.pmod(F.xxhash64("h"), shards))
+        leaders = block.join(led.where("h = template").select("leaf", "h"), ["leaf", "h"], "left_semi").withColumn("shard", F.explode(F.sequence(F.lit(0).cast("long"), shards - 1)))
+        held = others.groupBy("leaf", "shard").cogroup(leaders.groupBy("leaf", "shard")).applyInPandas(assign, "leaf long, h long, n long, line string, lines long, template long")
+        held = common.cut(held, "lines-held")
+        done = done.unionByName(held.where("template is not null").select("leaf", "h", "template"))
+        rest = held.where("template is null").drop("template")
+        sizes = rest.groupBy("leaf").agg(F.count("*").alias("lines"))
+        rest = rest.drop("lines").join(sizes, "leaf")
+        if rest.isEmpty():
+            return done
+
+
 def small_set(df: DataFrame, most: int) -> list | None:
     """All rows of a narrow table if they are few enough to send everywhere."""
     return df.collect() if df.count() <= most else None
@@ -119,11 +173,8 @@ def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame
         found = found.join(busy, "leaf", "left_semi")
     found = common.cut(found, "lines-found")
     distinct = common.cut(found.groupBy("leaf", "h").agg(F.count("*").alias("n"), F.min("line").alias("line")), "lines-distinct")
-    sizes = distinct.groupBy("leaf").agg(F.count("*").alias("lines")).where(F.col("lines") > p["max_leaf"])
-    dealt = distinct.join(sizes, "leaf", "left").withColumn("shards", F.ceil(F.coalesce("lines", F.lit(1)) / p["max_leaf"]))
-    # a large leaf: deeper by one token, and by hash where that token does not part it
-    deeper = F.when(F.col("shards") > 1, F.xxhash64(F.get(F.split("line", " "), F.lit(p["depth"])), F.pmod("h", "shards"))).otherwise(F.lit(0))
-    dealt = dealt.withColumn("shard", deeper).select("leaf", "shard", "h", "n", "line")
+    sizes = common.cut(distinct.groupBy("leaf").agg(F.count("*").alias("lines")), "lines-sizes")
+    large = F.col("lines") > p["max_leaf"]
 
     def lead(pdf):
         import pandas as pd
@@ -132,7 +183,9 @@ def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame
         led = templates(pdf["line"].tolist(), p["similarity"])
         return pd.DataFrame({"leaf": pdf["leaf"], "h": pdf["h"], "template": pdf["h"].to_numpy()[led]})
 
-    of = common.cut(dealt.groupBy("leaf", "shard").applyInPandas(lead, "leaf long, h long, template long"), "lines-templates")
+    of = common.cut(distinct.join(sizes.where(~large), "leaf").groupBy("leaf").applyInPandas(lead, "leaf long, h long, template long"), "lines-templates")
+    if not sizes.where(large).isEmpty():
+        of = of.unionByName(in_rounds(distinct.join(sizes.where(large), "leaf"), lead, p))
     # many lines of a leaf have one document in common: count documents, not lines
     per_doc = found.select("id", "leaf", "h").join(of, ["leaf", "h"]).select("leaf", "template", "id").groupBy("leaf", "template", "id").agg(F.max(F.lit(1)).alias("one"), F.count("*").alias("rows"))
     # rows without an id are documents of their own

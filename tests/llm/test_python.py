@@ -172,6 +172,18 @@ def test_line_templates(spark, sf):
                 assert (x in left) <= (r.doc_id == min(ids))
 
 
+def test_templates_do_not_depend_on_max_leaf(spark):
+    rnd = random.Random(4)
+    rows = [(i, f"Posted in forum name{'abcdefghij'[i % 10]}{'abcdefghij'[i // 10]}x") for i in range(60)]
+    rows += [(100 + i, "one of the " + " ".join(rnd.choice("pqr") for _ in range(6))) for i in range(150)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    whole = {r.doc_id: r.text for r in line_templates.drop_templates(df).collect()}
+    assert whole[0] == rows[0][1] and all(whole[i] == "" for i in range(1, 60))
+    assert 1 < sum(whole[100 + i] != "" for i in range(150)) < 150
+    for most in (40,):
+        assert {r.doc_id: r.text for r in line_templates.drop_templates(df, params={"max_leaf": most}).collect()} == whole
+
+
 def test_bpe_is_the_library(spark):
     from tokenizers import Tokenizer
 
