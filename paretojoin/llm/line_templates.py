@@ -4,6 +4,9 @@ A line goes down a tree of fixed depth: number of tokens, then its leading token
 (tokens with digits, addresses) as wildcards. In a leaf, lines that agree in enough positions share a
 template; the others start their own. A template found in `min_docs` documents or more is boilerplate:
 its lines are dropped from all documents but the one with the smallest id, so its content stays once.
+A long line (`long_chars` characters or more) recurs from `long_docs` documents on, if its masked text is the
+same and few of its tokens are variable; agreement with a template alone does not count there.
+A line under `min_tokens` tokens (also one of a script without spaces) is compared as it stands, unmasked.
 
 Leaves met in fewer documents cannot hold such a template and never leave the first pass, where they are
 hashes. The rest are grouped as distinct masked lines with counts. A line belongs to the first leader it agrees
@@ -11,7 +14,8 @@ with, and leads if there is none; more frequent lines come first. A leaf with mo
 rounds: its first `max_leaf` open lines give leaders, all other open lines are held against them in shards, and
 what agrees with none stays open. So `max_leaf` sets what one task holds and never the result.
 
-Defined results: null texts stay null; lines under `min_tokens` tokens are never dropped; a line repeated in
+Defined results: null texts stay null; lines under `min_tokens` tokens are dropped only if they have `min_chars`
+characters and a letter; a line repeated in
 one document counts once; rows with a null id keep no template as first; equal rows count as documents of
 their own and get equal texts. All columns of the input are kept.
 """
@@ -29,7 +33,7 @@ from . import common, wordhash
 
 WILD = "<*>"
 VARIABLE = re.compile(r"[0-9]|@|://")
-PARAMS = {"depth": 3, "min_tokens": 3, "min_docs": 5, "similarity": 0.7, "max_leaf": 1_000, "max_broadcast": 1_000_000}
+PARAMS = {"depth": 3, "min_tokens": 3, "min_chars": 8, "min_docs": 5, "long_chars": 100, "long_docs": 2, "similarity": 0.7, "max_leaf": 1_000, "max_broadcast": 1_000_000}
 
 
 def masked(line: str) -> list[str]:
@@ -48,12 +52,24 @@ def leaf_of(tokens: list[str], depth: int) -> int:
 
 
 def lines_of(text: str | None, p: dict):
-    """(leaf, line hash, masked line, line number) of each line that counts."""
+    """(leaf, line hash, compared line, line number, least documents) of each line that counts.
+
+    A long or unmasked line is also a leaf of its own, in which nothing but itself can lead.
+    """
     for i, line in enumerate((text or "").split("\n")):
-        tokens = masked(line)
+        tokens = line.split()
+        whole = " ".join(tokens)
+        long = len(whole) >= p["long_chars"]
         if len(tokens) >= p["min_tokens"]:
+            tokens = masked(line)
             whole = " ".join(tokens)
-            yield leaf_of(tokens, p["depth"]), number(whole), whole, i
+            yield leaf_of(tokens, p["depth"]), number(whole), whole, i, p["min_docs"]
+            sole = long and tokens.count(WILD) <= (1 - p["similarity"]) * len(tokens)
+        else:
+            sole = len(whole) >= p["min_chars"] and any(map(str.isalpha, whole))
+        if sole:
+            own = number("line", whole)
+            yield own, own, whole, i, p["long_docs"] if long else p["min_docs"]
 
 
 def templates(lines: list[str], similarity: float) -> list[int]:
@@ -143,13 +159,13 @@ def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame
 
         for b in batches:
             for _, part in wordhash.text_pieces(b.column(1)):
-                found = [x for t in part for x in {leaf for leaf, *_ in lines_of(t, p)}]
-                yield pa.RecordBatch.from_arrays([pa.array(found, pa.int64())], names=["leaf"])
+                found = [x for t in part for x in {(leaf, least) for leaf, *_, least in lines_of(t, p)}]
+                yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in found], pa.int64()), pa.array([x[1] for x in found], pa.int64())], names=["leaf", "least"])
         wordhash.release()
 
-    busy = own.mapInArrow(leaves, "leaf long").groupBy("leaf").agg(F.count("*").alias("n")).where(F.col("n") >= p["min_docs"]).select("leaf")
+    busy = own.mapInArrow(leaves, "leaf long, least long").groupBy("leaf").agg(F.count("*").alias("n"), F.min("least").alias("least")).where("n >= least").select("leaf", "least")
     busy = common.cut(busy, "lines-leaves")
-    few = small_set(busy, p["max_broadcast"])
+    few = small_set(busy.select("leaf"), p["max_broadcast"])
     sent = spark.sparkContext.broadcast(None if few is None else {r[0] for r in few})
 
     def candidates(batches):
@@ -160,7 +176,7 @@ def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame
             out: dict[str, list] = {k: [] for k in ("id", "leaf", "h", "line")}
             for i, t in zip(ids, part, strict=True):
                 seen = set()
-                for leaf, h, line, _ in lines_of(t, p):
+                for leaf, h, line, *_ in lines_of(t, p):
                     if h not in seen and (sent.value is None or leaf in sent.value):
                         seen.add(h)
                         for k, v in zip(out, (i, leaf, h, line), strict=True):
@@ -170,7 +186,7 @@ def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame
 
     found = own.mapInArrow(candidates, "id long, leaf long, h long, line string")
     if few is None:
-        found = found.join(busy, "leaf", "left_semi")
+        found = found.join(busy.select("leaf"), "leaf", "left_semi")
     found = common.cut(found, "lines-found")
     distinct = common.cut(found.groupBy("leaf", "h").agg(F.count("*").alias("n"), F.min("line").alias("line")), "lines-distinct")
     sizes = common.cut(distinct.groupBy("leaf").agg(F.count("*").alias("lines")), "lines-sizes")
@@ -189,7 +205,7 @@ def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame
     # many lines of a leaf have one document in common: count documents, not lines
     per_doc = found.select("id", "leaf", "h").join(of, ["leaf", "h"]).select("leaf", "template", "id").groupBy("leaf", "template", "id").agg(F.max(F.lit(1)).alias("one"), F.count("*").alias("rows"))
     # rows without an id are documents of their own
-    counts = per_doc.groupBy("leaf", "template").agg(F.sum(F.when(F.col("id").isNull(), F.col("rows")).otherwise(F.lit(1))).alias("docs"), F.min("id").alias("first")).where(F.col("docs") >= p["min_docs"])
+    counts = per_doc.groupBy("leaf", "template").agg(F.sum(F.when(F.col("id").isNull(), F.col("rows")).otherwise(F.lit(1))).alias("docs"), F.min("id").alias("first")).join(busy, "leaf").where("docs >= least")
     return common.cut(of.join(counts, ["leaf", "template"]).groupBy("h").agg(F.min("first").alias("first")), "lines-recurring")
 
 
@@ -212,7 +228,7 @@ def drop_templates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
             for b in (whole.slice(at, 500) for whole in batches for at in range(0, whole.num_rows, 500)):
                 texts, dropped = [], []
                 for i, text in zip(b.column(k).to_pylist(), b.column(t).to_pylist(), strict=True):
-                    gone = {n for _, h, _, n in lines_of(text, p) if h in sent.value and (i is None or sent.value[h] != i)}
+                    gone = {n for _, h, _, n, _ in lines_of(text, p) if h in sent.value and (i is None or sent.value[h] != i)}
                     texts.append("\n".join([x for n, x in enumerate(text.split("\n")) if n not in gone]) if gone else text)
                     dropped.append(len(gone))
                 cols = [pa.array(texts, pa.string()) if j == t else c for j, c in enumerate(b.columns)]
@@ -225,7 +241,7 @@ def drop_templates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         import pyarrow as pa
 
         for b in batches:
-            out = [(i, key, h, n) for i, key, text in zip(*(c.to_pylist() for c in b.columns), strict=True) for _, h, _, n in lines_of(text, p)]
+            out = [(i, key, h, n) for i, key, text in zip(*(c.to_pylist() for c in b.columns), strict=True) for _, h, _, n, _ in lines_of(text, p)]
             cols = list(zip(*out)) if out else [[]] * 4
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["id", "key", "h", "line_no"])
 

@@ -184,6 +184,21 @@ def test_templates_do_not_depend_on_max_leaf(spark):
         assert {r.doc_id: r.text for r in line_templates.drop_templates(df, params={"max_leaf": most}).collect()} == whole
 
 
+def test_long_and_unspaced_lines(spark):
+    long = "A passage that was copied once on " + " ".join(f"word{chr(97 + k)}" for k in range(20)) + " page {}."
+    table = " ".join(["{}"] * 30)
+    thai = "สวัสดีครับยินดีต้อนรับ"
+    rows = [(1, long.format(1)), (2, long.format(2)), (3, "short line of text"), (4, "short line of text")]
+    rows += [(10 + i, f"And ornd.\n{thai}\nok\n--------\n価格は{i}円です、本日限り\n" + table.format(*range(1000 * i, 1000 * i + 30))) for i in range(4)]
+    rows += [(20 + i, f"And ornd.\n{thai}\nok\n--------") for i in range(3)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    for params in ({}, {"max_broadcast": 0}):
+        got = {r.doc_id: r.text for r in line_templates.drop_templates(df, params=params).collect()}
+        assert got[1] == rows[0][1] and got[2] == "" and got[3] == got[4] == "short line of text"
+        assert got[10] == rows[4][1] and all(got[10 + i] == "\n".join(rows[4 + i][1].split("\n")[2:]) for i in range(1, 4))
+        assert all(got[20 + i] == "ok\n--------" for i in range(3))
+
+
 def test_bpe_is_the_library(spark):
     from tokenizers import Tokenizer
 
