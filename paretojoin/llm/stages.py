@@ -12,6 +12,10 @@ from pyspark.sql import functions as F
 from . import bpe, common, decontaminate, langid, line_templates, minhash
 
 
+#: The stage links at 0.8; with 46 bands of 6 rows a pair at 0.8 shares none with a chance of about 1e-6.
+NEAR = {"percent": 80, "bands": 46}
+
+
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rejects documents without a letter and those in which no language holds half the letters."""
     model = langid.fit(docs)
@@ -28,7 +32,7 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps the document with the smallest id of each component."""
-    gone = common.cut(minhash.near_duplicates(docs).where(~F.col("kept")).select("doc_id").distinct(), "near-gone")
+    gone = common.cut(minhash.near_duplicates(docs, params=NEAR).where(~F.col("kept")).select("doc_id").distinct(), "near-gone")
     few = gone.count() <= minhash.PARAMS["max_broadcast"]
     return docs.join(F.broadcast(gone) if few else gone, "doc_id", "left_anti").select(*docs.columns)
 

@@ -1,10 +1,12 @@
 """The pipeline: its stages' effects, against brute force."""
 
-from brute import near_duplicates
+import random
+
+from brute import near_duplicates, shingles
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from paretojoin.llm import bpe, common, queries
+from paretojoin.llm import bpe, common, queries, stages
 
 
 def test_stages(spark, sf, tmp_path):
@@ -34,6 +36,22 @@ def test_stages(spark, sf, tmp_path):
         assert own.decode(r.tokens) == texts[r.doc_id] and r.n_tokens == len(r.tokens)
 
 
+def test_near_dedup_links_at_80(spark, sf):
+    rnd = random.Random(7)
+    rows, want = [], set()
+    for i in range(40):
+        words = [f"{rnd.choice('abcdefgh')}{rnd.randrange(10**6)}" for _ in range(104)]
+        copy = list(words)
+        for k in range(2 + i % 3):  # each changed word changes five of 100 shingles: 0.82, 0.74, 0.67
+            copy[10 + 12 * k] = f"other{k}"
+        rows += [(2 * i, " ".join(words)), (2 * i + 1, " ".join(copy))]
+        a, b = (shingles(x) for _, x in rows[-2:])
+        want |= {2 * i} | ({2 * i + 1} if 100 * len(a & b) < 80 * len(a | b) else set())
+    assert 40 < len(want) < 80
+    got = stages.near_dedup(spark, spark.createDataFrame(rows, "doc_id long, text string"), sf)
+    assert {r.doc_id for r in got.collect()} == want
+
+
 def test_empty_tables(spark, sf):
     docs = common.table(spark, sf, "documents").limit(0)
     for _, stage in corpus_pipeline.STAGES:
