@@ -190,7 +190,7 @@ def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame
     found = common.cut(found, "lines-found")
     distinct = common.cut(found.groupBy("leaf", "h").agg(F.count("*").alias("n"), F.min("line").alias("line")), "lines-distinct")
     sizes = common.cut(distinct.groupBy("leaf").agg(F.count("*").alias("lines")), "lines-sizes")
-    large = F.col("lines") > p["max_leaf"]
+    large = (F.col("lines") > p["max_leaf"]) & (F.col("lines") > 1)
 
     def lead(pdf):
         import pandas as pd
@@ -199,7 +199,10 @@ def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame
         led = templates(pdf["line"].tolist(), p["similarity"])
         return pd.DataFrame({"leaf": pdf["leaf"], "h": pdf["h"], "template": pdf["h"].to_numpy()[led]})
 
-    of = common.cut(distinct.join(sizes.where(~large), "leaf").groupBy("leaf").applyInPandas(lead, "leaf long, h long, template long"), "lines-templates")
+    some = distinct.join(sizes.where(~large & (F.col("lines") > 1)), "leaf").groupBy("leaf").applyInPandas(lead, "leaf long, h long, template long")
+    # most leaves hold one line, which leads
+    alone = distinct.join(sizes.where("lines = 1").select("leaf"), "leaf", "left_semi").select("leaf", "h", F.col("h").alias("template"))
+    of = common.cut(some.unionByName(alone), "lines-templates")
     if not sizes.where(large).isEmpty():
         of = of.unionByName(in_rounds(distinct.join(sizes.where(large), "leaf"), lead, p))
     # many lines of a leaf have one document in common: count documents, not lines
