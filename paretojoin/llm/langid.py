@@ -23,7 +23,7 @@ from . import common, wordhash
 
 BITS = 16
 SCALE = 64
-PARAMS = {"max_train": 20_000, "penalty_nats": 12.0, "min_share": 0.5, "chars_per_step": 500_000}
+PARAMS = {"max_train": 20_000, "penalty_nats": 12.0, "min_share": 0.5, "min_gain": 2.5, "chars_per_step": 500_000}
 
 #: First and last code points of scripts.
 SCRIPTS = {
@@ -109,11 +109,15 @@ class Model:
 
     def label(self, texts: list[str], penalty: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(document, letters, language number) of every word of the texts."""
+        return self.labelled(texts, penalty)[:3]
+
+    def labelled(self, texts: list[str], penalty: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """As `label`, and the score of every word in all languages; all are 0 if no language uses its script."""
         cp, ends = code_points(texts)
         doc, letters, score = self.word_scores(cp, ends)
         n, k = score.shape
         if not n:
-            return doc, letters, np.zeros(0, np.int64)
+            return doc, letters, np.zeros(0, np.int64), score
         starts = np.flatnonzero(np.concatenate(([True], np.diff(doc) > 0)))
         sizes = np.diff(np.append(starts, n))
         best = np.add.reduceat(score, starts, axis=0).argmax(axis=1)
@@ -134,7 +138,7 @@ class Model:
         hard = np.flatnonzero(gain > penalty)
         if len(hard):
             self._viterbi(score, starts[hard], sizes[hard], penalty, label)
-        return doc, letters, label
+        return doc, letters, label, score
 
     def _viterbi(self, score: np.ndarray, starts: np.ndarray, sizes: np.ndarray, penalty: int, label: np.ndarray) -> None:
         """Best paths of several documents at once, longest first, one word of each at a time."""
@@ -175,6 +179,23 @@ class Model:
                 lang[a + i], share[a + i] = self.langs[j], weight[i, j] / total[i]
         return lang, share
 
+    def fits(self, texts, penalty: int, most: int, min_share: float, min_gain: float) -> np.ndarray:
+        """Which texts of an Arrow column are in one language: it has `min_share` of all letters, those of scripts
+        that no language uses included, and its words score `min_gain` nats a letter more than under equal chances."""
+        out, k = np.zeros(len(texts), bool), len(self.langs)
+        for a, part in wordhash.text_pieces(texts, most):
+            doc, letters, label, score = self.labelled(part, penalty)
+            known = score.any(axis=1)
+            total = np.bincount(doc, weights=letters, minlength=len(part))
+            at = doc[known] * k + label[known]
+            weight = np.bincount(at, weights=letters[known], minlength=len(part) * k).reshape(len(part), k)
+            own = score[known, label[known]] / SCALE + letters[known] * (BITS * np.log(2))
+            gain = np.bincount(at, weights=own, minlength=len(part) * k).reshape(len(part), k)
+            best, row = weight.argmax(axis=1), np.arange(len(part))
+            held = weight[row, best]
+            out[a : a + len(part)] = (held > 0) & (held >= min_share * total) & (gain[row, best] >= min_gain * held)
+        return out
+
 
 def spans(model: Model, text: str, penalty: int) -> list[tuple[int, int, str]]:
     """(first, end, language) of each stretch of words with one label."""
@@ -259,15 +280,21 @@ def predict(docs: DataFrame, model: Model, text_col: str = "text", params: dict
 
 
 def identified(docs: DataFrame, model: Model, text_col: str = "text", params: dict | None = None) -> DataFrame:
-    """Rows of docs with a letter and with one language for at least `min_share` of the letters."""
+    """Rows of docs in one language that the model knows: by share of the letters and by fit of its words."""
     p = PARAMS | (params or {})
+    spark = common.session_of(docs)
+    common.ship_package(spark)
+    sent = spark.sparkContext.broadcast(model)
+    penalty, k = int(p["penalty_nats"] * SCALE), docs.columns.index(text_col)
 
-    def finish(b, lang, share):
+    def rows(batches):
         import pyarrow as pa
 
-        return b.filter(pa.array(np.array([x != "und" for x in lang], bool) & (share >= p["min_share"])))
+        for b in batches:
+            yield b.filter(pa.array(sent.value.fits(b.column(k), penalty, p["chars_per_step"], p["min_share"], p["min_gain"])))
+        wordhash.release()
 
-    return _mapped(docs, model, text_col, p, docs.schema, finish)
+    return docs.mapInArrow(rows, docs.schema)
 
 
 def op4_language(spark, sf_dir: str) -> DataFrame:

@@ -17,7 +17,7 @@ NEAR = {"percent": 80, "bands": 46}
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rejects documents without a letter and those in which no language holds half the letters."""
+    """Rejects documents without a letter, those in which no language holds half the letters, and those in no learned language."""
     model = langid.fit(docs)
     if not model.langs:  # nothing to learn from: no document can be judged
         return docs

@@ -52,6 +52,20 @@ def model(spark, sf):
     return langid.fit(common.table(spark, sf, "documents"))
 
 
+def test_unlearned_languages_are_rejected(spark, sf, model):
+    own = [r.text for r in common.table(spark, sf, "documents").where("length(text) > 200").limit(40).collect()]
+    foreign = [
+        "Вчера вечером мы долго гуляли по берегу реки и говорили о погоде",  # a script that nothing learned uses
+        "Eilen illalla kävelimme pitkään joen rannalla ja puhuimme säästä sekä tulevasta kesästä",
+        "Wczoraj wieczorem długo spacerowaliśmy brzegiem rzeki i rozmawialiśmy o pogodzie",
+        "昨日の夜は川のそばを長く歩きました",
+        own[0][:40] + " Вчера вечером мы долго гуляли по берегу реки и говорили о погоде",
+        "123 ?!",
+    ]
+    df = spark.createDataFrame(list(enumerate(own + foreign)) + [(None, None)], "doc_id long, text string")
+    assert {r.doc_id for r in langid.identified(df, model).collect()} == set(range(len(own)))
+
+
 def viterbi(score, penalty):
     best = score[0].copy()
     for row in score[1:]:
