@@ -19,7 +19,7 @@ from . import common
 #: Fixed values: (host, path, verdict).
 RULES = (("net", "/", "block"), ("example.net", "/en/", "allow"), ("example.com", "/de/", "block"), ("org", "/fr/", "allow"))
 BAD = "\x00bad"
-#: max_sample bounds the labelled URLs, max_tokens the tokens of each, in fitting only; judging uses all tokens of all URLs.
+#: max_sample bounds the labelled URLs, max_tokens the tokens of each in which combinations are looked for; their counts and judging use all tokens.
 PARAMS = {"min_support": 0.002, "min_count": 5, "min_confidence": 0.6, "max_sample": 2_000_000, "max_tokens": 12, "max_broadcast": 200_000}
 
 
@@ -60,7 +60,7 @@ def mine(labelled: DataFrame, params: dict | None = None) -> DataFrame:
     if n > p["max_sample"]:
         labelled = labelled.where(F.pmod(F.xxhash64("tokens", "key"), F.lit(1_000_000)) < int(1e6 * p["max_sample"] / n))
         n = p["max_sample"]
-    items = labelled.select(F.concat(F.slice("tokens", 1, p["max_tokens"]), F.when(F.col("bad"), F.array(F.lit(BAD))).otherwise(F.array().cast("array<string>"))).alias("items")).where(F.size("items") > 0)
+    items = labelled.select(F.concat("tokens", F.when(F.col("bad"), F.array(F.lit(BAD))).otherwise(F.array().cast("array<string>"))).alias("items")).where(F.size("items") > 0)
     items = common.cut(items, "url-items")
     bad = items.where(F.array_contains("items", BAD))
     n_bad = bad.count()
@@ -70,14 +70,14 @@ def mine(labelled: DataFrame, params: dict | None = None) -> DataFrame:
     if support > 1:
         return none
     # a rule for a bad mark must be frequent among bad URLs, so it is mined there and counted over all
-    found = FPGrowth(itemsCol="items", minSupport=support, minConfidence=1.0).fit(bad).freqItemsets
+    found = FPGrowth(itemsCol="items", minSupport=support, minConfidence=1.0).fit(bad.select(F.slice("items", 1, p["max_tokens"]).alias("items"))).freqItemsets
     sets = found.select(F.array_sort(F.array_except("items", F.array(F.lit(BAD)))).alias("tokens"), F.col("freq").alias("n_bad")).where(F.size("tokens") > 0)
     sets = common.cut(sets.groupBy("tokens").agg(F.max("n_bad").alias("n_bad")), "url-sets")
     index = sets.select(F.explode("tokens").alias("token"), F.xxhash64("tokens").alias("set_id"), F.size("tokens").alias("need"))
-    seen = items.groupBy("items").count().select(F.explode("items").alias("token"), F.xxhash64("items").alias("row"), "count")
-    hits = seen.join(index, "token").groupBy("set_id", "row", "need", "count").agg(F.count("*").alias("have")).where("have = need")
-    total = hits.groupBy("set_id").agg(F.sum("count").alias("n_all"))
-    scored = sets.withColumn("set_id", F.xxhash64("tokens")).join(total, "set_id").withColumn("confidence", F.col("n_bad") / F.col("n_all")).where(F.col("confidence") >= p["min_confidence"])
+    seen = items.groupBy("items").count().select(F.explode("items").alias("token"), F.xxhash64("items").alias("row"), "count", F.array_contains("items", BAD).alias("is_bad"))
+    hits = seen.join(index, "token").groupBy("set_id", "row", "need", "count", "is_bad").agg(F.count("*").alias("have")).where("have = need")
+    total = hits.groupBy("set_id").agg(F.sum("count").alias("n_all"), F.sum(F.when(F.col("is_bad"), F.col("count")).otherwise(0)).alias("n_bad"))
+    scored = sets.drop("n_bad").withColumn("set_id", F.xxhash64("tokens")).join(total, "set_id").withColumn("confidence", F.col("n_bad") / F.col("n_all")).where(F.col("confidence") >= p["min_confidence"])
     return scored.select("tokens", (F.col("n_bad") / F.lit(float(n))).alias("support"), "confidence")
 
 

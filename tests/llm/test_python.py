@@ -47,6 +47,14 @@ def test_mined_rules(spark):
     assert url_rules.judge(df.limit(0), lab).count() == 0
 
 
+def test_rules_count_the_ends_of_long_urls(spark):
+    pages = [(i, "http://b.org/late/") for i in range(6)] + [(10 + i, "http://a.net/" + "/".join(f"s{i}x{k}" for k in range(12)) + "/late") for i in range(20)]
+    rows = spark.createDataFrame([(i, u, i < 6) for i, u in pages], "id long, url string, bad boolean")
+    labelled = rows.select(url_rules.tokens(*url_rules.url_parts(F.col("url"))).alias("tokens"), F.col("id").alias("key"), "bad")
+    found = {tuple(r.tokens): r.confidence for r in url_rules.mine(labelled).collect()}
+    assert ("p:late",) not in found and found[("h:b",)] == 1
+
+
 @pytest.fixture(scope="module")
 def model(spark, sf):
     return langid.fit(common.table(spark, sf, "documents"))
