@@ -16,28 +16,51 @@ _tables: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; a local folder only where it is unset."""
+    """spark.checkpoint.dir of the session; a local folder only where it is unset and one machine runs all."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    return (found or os.path.join(tempfile.gettempdir(), "paretojoin-shared")).rstrip("/")
+    if not found:
+        master = spark.sparkContext.master
+        if master != "local" and not master.startswith("local["):
+            raise ValueError(f"spark.checkpoint.dir must name a shared folder on {master}")
+        found = os.path.join(tempfile.gettempdir(), "paretojoin-shared")
+    return found.rstrip("/")
 
 
-def cut(df: DataFrame, kind: str) -> DataFrame:
+def scratch(spark: SparkSession, kind: str) -> str:
+    return f"{shared_dir(spark)}/{kind}-{uuid.uuid4().hex}"
+
+
+def cut(df: DataFrame, kind: str = "cut") -> DataFrame:
     """df as a table in the shared folder: lineage ends there, and a lost executor costs one read."""
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{kind}-{uuid.uuid4().hex}"
+    path = scratch(spark, kind)
     df.write.parquet(path)
     _tables.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
-def clear(spark: SparkSession) -> int:
-    """Deletes the tables that `cut` has made in this process; call it when results are written."""
+def made() -> int:
+    """A mark for drop_since: how many tables there are."""
+    return len(_tables)
+
+
+def drop_since(spark: SparkSession, mark: int, *kept: DataFrame) -> int:
+    """Deletes the tables made after the mark but those that the kept frames read, by Hadoop's own file system."""
+    from urllib.parse import urlparse
+
+    read = [urlparse(f).path for df in kept for f in df.inputFiles()]
     conf = spark._jsparkSession.sessionState().newHadoopConf()
-    n = len(_tables)
-    while _tables:
-        where = spark._jvm.org.apache.hadoop.fs.Path(_tables.pop())
+    gone = [t for t in _tables[mark:] if not any(f.startswith(urlparse(t).path + "/") for f in read)]
+    for t in gone:
+        where = spark._jvm.org.apache.hadoop.fs.Path(t)
         where.getFileSystem(conf).delete(where, True)
-    return n
+        _tables.remove(t)
+    return len(gone)
+
+
+def clear(spark: SparkSession) -> int:
+    """Deletes the tables that `cut` has made in this process; call it when results are written."""
+    return drop_since(spark, 0)
 
 
 def ship_package(spark: SparkSession) -> None:
