@@ -2,21 +2,16 @@
 
 from __future__ import annotations
 
-import os
-import tempfile
-import uuid
-import zipfile
-from pathlib import Path
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..plans.shared import clear, cut, drop_since, made, scratch, shared_dir, ship_package
+
+__all__ = ["GAP", "clear", "cut", "drop_since", "lean", "made", "scratch", "session_of", "shared_dir", "ship_package", "table", "text_of", "unused", "without", "words_of", "row_key"]
+
 #: Fixed value: what separates words.
 GAP = r"[\x20\x09-\x0D]+"
 
-_shipped: set[str] = set()
-_tables: list[str] = []
-
 
 def session_of(df: DataFrame) -> SparkSession:
     return df.sparkSession
@@ -26,49 +21,28 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The shared folder of the cluster (spark.checkpoint.dir); a local one only where that is unset."""
-    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not found:
-        found = os.path.join(tempfile.gettempdir(), "paretojoin-shared")
-    return found.rstrip("/")
-
-
-def scratch(spark: SparkSession, kind: str) -> str:
-    return f"{shared_dir(spark)}/{kind}-{uuid.uuid4().hex}"
-
-
-def cut(df: DataFrame, kind: str = "cut") -> DataFrame:
-    """df as a table in the shared folder: its lineage ends there and lost executors only cost a read."""
-    spark = session_of(df)
-    path = scratch(spark, kind)
-    df.write.parquet(path)
-    _tables.append(path)
-    return spark.read.parquet(path)
-
-
-def clear(spark: SparkSession) -> int:
-    """Deletes the tables that `cut` has made in this process, through Hadoop's own file system; call it when results are written."""
-    conf = spark._jsparkSession.sessionState().newHadoopConf()
-    n = len(_tables)
-    while _tables:
-        where = spark._jvm.org.apache.hadoop.fs.Path(_tables.pop())
-        where.getFileSystem(conf).delete(where, True)
-    return n
-
-
-def ship_package(spark: SparkSession) -> None:
-    """Sends this package to the executors' Python workers, once for each application."""
-    app = spark.sparkContext.applicationId
-    if app in _shipped:
-        return
-    root = Path(__file__).resolve().parents[1]
-    out = os.path.join(tempfile.mkdtemp(prefix="pj-"), f"{root.name}.zip")
-    with zipfile.ZipFile(out, "w") as z:
-        for p in sorted(root.rglob("*.py")):
-            z.write(p, p.relative_to(root.parent))
-    spark.sparkContext.addPyFile(out)
-    _shipped.add(app)
+def unused(df: DataFrame, *wanted: str) -> list[str]:
+    """The wanted names, each lengthened until no column of df (in any case) bears it: for columns that live inside an operator."""
+    taken = {c.lower() for c in df.columns}
+    out = []
+    for name in wanted:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
+def without(df: DataFrame, *made: str) -> DataFrame:
+    """df without columns that bear the name of an output column: the operator's own takes their place."""
+    low = {m.lower() for m in made}
+    return df.select(*[F.col(f"`{c}`") for c in df.columns if c.lower() not in low])
+
+
+def lean(df: DataFrame, most: int, kind: str = "lean") -> DataFrame:
+    """df as a table, marked to be sent to all executors if it has at most `most` rows."""
+    own = cut(df, kind)
+    return F.broadcast(own) if own.count() <= most else own
 
 
 def text_of(col: str = "text") -> Column:

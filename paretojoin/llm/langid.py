@@ -8,15 +8,18 @@ of summing. All work is in numpy over the code points of a batch: linear in the
 A document whose best language is not beaten anywhere by more than the penalty has that one label
 throughout; this is tested on running sums. Only other documents are stepped word by word, side by side.
 
-Fitting uses about `max_train` labelled documents, chosen by hash, whole; prediction covers every row.
+Fitting uses about `max_train` labelled documents, the same number of each language as far as it has them, chosen
+by hash, whole; prediction covers every row. A word whose letters are of several scripts is in those languages
+that use most of its letters.
 Defined results: null texts and texts without a letter are `und` with score 0; a null id is not held out
-and never trains; with no labelled document at all everything is `und`; ties go to the first language by name.
+and never trains; with no labelled document at all everything is `und`; ties go to the first language by name. Columns
+of the input that bear the name of an output column are replaced by it; all others are kept, whatever their names.
 """
 
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import common, wordhash
@@ -98,8 +101,12 @@ class Model:
         doc = np.searchsorted(ends, at[first], side="right")
         letters = np.diff(np.append(first, len(at)))
         score = np.stack([np.add.reduceat(self.table[:, k].take(bucket), first) if len(first) else np.zeros(0, np.int32) for k in range(len(self.langs))], axis=1).astype(np.int64)
-        script = tables()[1][low[at[first]]]
-        out = ~self.allowed[script]
+        scripts = tables()[1][low[at]]
+        out = ~self.allowed[scripts[first]]
+        if len(first):
+            of_several = np.flatnonzero(np.minimum.reduceat(scripts, first) != np.maximum.reduceat(scripts, first))
+            for w in of_several:
+                out[w] = 2 * self.allowed[scripts[first[w] : first[w] + letters[w]]].sum(axis=0) < letters[w]
         lost = out.all(axis=1)  # a script that no language uses says nothing
         score[lost] = 0
         floor = -40 * SCALE
@@ -217,13 +224,34 @@ def held_out(id_col: str):
     return F.coalesce(F.crc32(F.col(id_col).cast("string").cast("binary")) % 5 == 0, F.lit(False))
 
 
-def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", max_train: int = PARAMS["max_train"]) -> Model:
-    """Letter trigram counts of about max_train training documents, chosen by hash and taken whole."""
+def chosen(key: Column, share: Column) -> Column:
+    """About that share of rows, by a hash of 63 bits: shares far below one in a billion still choose."""
+    return F.shiftrightunsigned(F.xxhash64(key, F.lit("train")), 1) < F.least(share * F.lit(2.0**63), F.lit(float(2**63 - 1024))).cast("long")
+
+
+def shares(counts: dict[str, int], max_train: int) -> dict[str, float]:
+    """The share of each language's documents to train on: an equal number of each, what rare ones lack going to the others."""
+    out, left, room = {}, sorted(counts.items(), key=lambda x: (x[1], x[0])), max_train
+    for k, (lang, n) in enumerate(left):
+        own = min(n, room / (len(left) - k))
+        out[lang] = own / n
+        room -= own
+    return out
+
+
+def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", max_train: int = PARAMS["max_train"], counts: dict[str, int] | None = None) -> Model:
+    """Letter trigram counts of about max_train training documents, chosen by hash and taken whole.
+
+    counts: documents of each language, where they are known; else they are counted, one row a language.
+    """
     common.ship_package(common.session_of(docs))
     train = docs.where(F.col(id_col).isNotNull() & ~held_out(id_col) & F.col(lang_col).isNotNull())
-    n = train.count()
-    if n > max_train:
-        train = train.where(F.pmod(F.xxhash64(id_col), F.lit(1_000_000)) < int(1e6 * max_train / n))
+    if counts is None:
+        counts = {r[0]: r[1] for r in train.groupBy(lang_col).count().collect()}
+    taken = shares(counts, max_train)
+    if any(x < 1 for x in taken.values()):
+        share = F.element_at(F.create_map(*[F.lit(x) for pair in taken.items() for x in pair]), F.col(lang_col))
+        train = train.where(chosen(F.col(id_col), F.coalesce(share, F.lit(0.0))) | (share >= 1))
 
     def count(batches):
         import pyarrow as pa
@@ -267,7 +295,8 @@ def _mapped(docs: DataFrame, model: Model, text_col: str, p: dict, schema, finis
 
 
 def predict(docs: DataFrame, model: Model, text_col: str = "text", params: dict | None = None, names: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
-    """docs with two more columns: language, and the share of the letters labelled so."""
+    """docs with two more columns: language, and the share of the letters labelled so. Columns that bear their names are replaced."""
+    docs = common.without(docs, *names)
     from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 
     def finish(b, lang, share):

@@ -17,7 +17,8 @@ what agrees with none stays open. So `max_leaf` sets what one task holds and nev
 Defined results: null texts stay null; lines under `min_tokens` tokens are dropped only if they have `min_chars`
 characters and a letter; a line repeated in
 one document counts once; rows with a null id keep no template as first; equal rows count as documents of
-their own and get equal texts. All columns of the input are kept.
+their own and get equal texts; lines of a leaf that are equally frequent lead in the order of their text. All
+columns of the input are kept, but one named n_dropped, whose place the count takes.
 """
 
 from __future__ import annotations
@@ -143,9 +144,22 @@ def in_rounds(lines: DataFrame, lead, p: dict) -> DataFrame:
             return done
 
 
-def small_set(df: DataFrame, most: int) -> list | None:
-    """All rows of a narrow table if they are few enough to send everywhere."""
-    return df.collect() if df.count() <= most else None
+def small_set(df: DataFrame, most: int) -> tuple[np.ndarray, ...] | None:
+    """The columns of a narrow table of whole numbers, ordered by the first, if its rows are few enough to send everywhere."""
+    if df.count() > most:
+        return None
+    found = df.toArrow()
+    cols = [c.to_numpy() for c in found.columns]
+    order = np.argsort(cols[0], kind="stable")
+    return tuple(c[order] for c in cols)
+
+
+def places_in(known: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(which wanted numbers are among the sorted known ones, where)."""
+    if not len(known):
+        return np.zeros(len(wanted), bool), np.zeros(len(wanted), np.int64)
+    at = np.minimum(np.searchsorted(known, wanted), len(known) - 1)
+    return known[at] == wanted, at
 
 
 def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame:
@@ -166,22 +180,19 @@ def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame
     busy = own.mapInArrow(leaves, "leaf long, least long").groupBy("leaf").agg(F.count("*").alias("n"), F.min("least").alias("least")).where("n >= least").select("leaf", "least")
     busy = common.cut(busy, "lines-leaves")
     few = small_set(busy.select("leaf"), p["max_broadcast"])
-    sent = spark.sparkContext.broadcast(None if few is None else {r[0] for r in few})
+    sent = spark.sparkContext.broadcast(None if few is None else few[0])
 
     def candidates(batches):
         import pyarrow as pa
 
-        pieces = ((b.column(0).slice(at, len(part)).to_pylist(), part) for b in batches for at, part in wordhash.text_pieces(b.column(1)))
+        pieces = ((b.column(0).slice(at, len(part)).to_pylist(), part) for b in batches for at, part in wordhash.text_pieces(b.column(1), 500_000))
         for ids, part in pieces:
-            out: dict[str, list] = {k: [] for k in ("id", "leaf", "h", "line")}
-            for i, t in zip(ids, part, strict=True):
-                seen = set()
-                for leaf, h, line, *_ in lines_of(t, p):
-                    if h not in seen and (sent.value is None or leaf in sent.value):
-                        seen.add(h)
-                        for k, v in zip(out, (i, leaf, h, line), strict=True):
-                            out[k].append(v)
-            yield pa.RecordBatch.from_arrays([*[pa.array(out[k], pa.int64()) for k in ("id", "leaf", "h")], pa.array(out["line"], pa.string())], names=list(out))
+            rows = [(i, leaf, h, line) for i, t in zip(ids, part, strict=True) for h, (leaf, line) in {h: (leaf, line) for leaf, h, line, *_ in lines_of(t, p)}.items()]
+            if not rows:
+                continue
+            own_ids, leaf, h, line = zip(*rows)
+            out = pa.RecordBatch.from_arrays([pa.array(own_ids, pa.int64()), pa.array(leaf, pa.int64()), pa.array(h, pa.int64()), pa.array(line, pa.string())], names=["id", "leaf", "h", "line"])
+            yield out if sent.value is None else out.filter(pa.array(places_in(sent.value, np.array(leaf, np.int64))[0]))
         wordhash.release()
 
     found = own.mapInArrow(candidates, "id long, leaf long, h long, line string")
@@ -209,33 +220,51 @@ def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame
     per_doc = found.select("id", "leaf", "h").join(of, ["leaf", "h"]).select("leaf", "template", "id").groupBy("leaf", "template", "id").agg(F.max(F.lit(1)).alias("one"), F.count("*").alias("rows"))
     # rows without an id are documents of their own
     counts = per_doc.groupBy("leaf", "template").agg(F.sum(F.when(F.col("id").isNull(), F.col("rows")).otherwise(F.lit(1))).alias("docs"), F.min("id").alias("first")).join(busy, "leaf").where("docs >= least")
-    return common.cut(of.join(counts, ["leaf", "template"]).groupBy("h").agg(F.min("first").alias("first")), "lines-recurring")
+    # one template may have a large share of all lines: a few counts go to them, not they to one task
+    return common.cut(of.join(common.lean(counts, p["max_broadcast"], "lines-counts"), ["leaf", "template"]).groupBy("h").agg(F.min("first").alias("first")), "lines-recurring")
 
 
 def drop_templates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", params: dict | None = None) -> DataFrame:
     """Every row of docs, its text without recurring lines, and n_dropped."""
     p = PARAMS | (params or {})
     spark = common.session_of(docs)
+    docs = common.without(docs, "n_dropped")
+    mark = common.made()
     known = recurring(docs, id_col, text_col, p)
-    few = small_set(known, p["max_broadcast"])
+    common.drop_since(spark, mark, known)
+    few = small_set(known.select("h", F.coalesce("first", F.lit(0)).alias("first"), F.col("first").isNull().cast("long").alias("nobody")), p["max_broadcast"])
     from pyspark.sql.types import LongType, StructField, StructType
 
     schema = StructType([*docs.schema.fields, StructField("n_dropped", LongType())])
     if few is not None:
-        sent = spark.sparkContext.broadcast({r[0]: r[1] for r in few})
+        sent = spark.sparkContext.broadcast(few)
         t, k = docs.columns.index(text_col), docs.columns.index(id_col)
 
         def rows(batches):
             import pyarrow as pa
 
-            for b in (whole.slice(at, 500) for whole in batches for at in range(0, whole.num_rows, 500)):
-                texts, dropped = [], []
-                for i, text in zip(b.column(k).to_pylist(), b.column(t).to_pylist(), strict=True):
-                    gone = {n for _, h, _, n, _ in lines_of(text, p) if h in sent.value and (i is None or sent.value[h] != i)}
-                    texts.append("\n".join([x for n, x in enumerate(text.split("\n")) if n not in gone]) if gone else text)
-                    dropped.append(len(gone))
-                cols = [pa.array(texts, pa.string()) if j == t else c for j, c in enumerate(b.columns)]
-                yield pa.RecordBatch.from_arrays([*cols, pa.array(dropped, pa.int64())], names=[*b.schema.names, "n_dropped"])
+            h_of, first, nobody = sent.value
+            for b in batches:
+                for at, part in wordhash.text_pieces(b.column(t), 500_000):
+                    ids = b.column(k).slice(at, len(part)).to_pylist()
+                    found = [(row, n, h) for row, text in enumerate(part) for _, h, _, n, _ in lines_of(text, p)]
+                    gone: dict[int, set[int]] = {}
+                    if found:
+                        known_, place = places_in(h_of, np.array([x[2] for x in found], np.int64))
+                        for j in np.flatnonzero(known_):
+                            row, n, _ = found[j]
+                            if ids[row] is None or nobody[place[j]] or first[place[j]] != ids[row]:
+                                gone.setdefault(row, set()).add(n)
+                    piece = b.slice(at, len(part))
+                    if gone:
+                        texts = piece.column(t).to_pylist()
+                        for row, lines in gone.items():
+                            texts[row] = "\n".join([x for n, x in enumerate(texts[row].split("\n")) if n not in lines])
+                        own = pa.array(texts, pa.string())
+                    else:
+                        own = piece.column(t)
+                    dropped = pa.array([len(gone.get(row, ())) for row in range(len(part))], pa.int64())
+                    yield pa.RecordBatch.from_arrays([*[own if j == t else c for j, c in enumerate(piece.columns)], dropped], names=[*piece.schema.names, "n_dropped"])
             wordhash.release()
 
         return docs.mapInArrow(rows, schema)
@@ -248,12 +277,14 @@ def drop_templates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
             cols = list(zip(*out)) if out else [[]] * 4
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["id", "key", "h", "line_no"])
 
-    keyed = docs.withColumn("_key", common.row_key(id_col, text_col))
-    placed = keyed.select(F.col(id_col).cast("long").alias("id"), "_key", F.col(text_col).alias("text")).mapInArrow(places, "id long, key long, h long, line_no long")
-    gone = placed.join(known, "h").where(F.col("id").isNull() | ~F.col("id").eqNullSafe(F.col("first"))).groupBy("id", "key").agg(F.collect_set("line_no").alias("gone"))
-    joined = keyed.join(gone, keyed[id_col].cast("long").eqNullSafe(gone["id"]) & (keyed["_key"] == gone["key"]), "left")
-    left = F.array_join(F.filter(F.split(text_col, "\n", -1), lambda x, i: ~F.array_contains("gone", i.cast("long"))), "\n")
-    return joined.select(*[F.when(F.col("gone").isNotNull(), left).otherwise(F.col(text_col)).alias(c) if c == text_col else keyed[c] for c in docs.columns], F.coalesce(F.size("gone"), F.lit(0)).cast("long").alias("n_dropped"))
+    key, gone, of = common.unused(docs, "_row", "_gone", "_of")
+    keyed = docs.withColumn(key, common.row_key(id_col, text_col))
+    placed = keyed.select(F.col(id_col).cast("long").alias("id"), F.col(key).alias("key"), F.col(text_col).alias("text")).mapInArrow(places, "id long, key long, h long, line_no long")
+    lost = placed.join(known, "h").where(F.col("id").isNull() | ~F.col("id").eqNullSafe(F.col("first"))).groupBy(F.col("id").alias(of), F.col("key").alias(f"{of}key")).agg(F.collect_set("line_no").alias(gone))
+    joined = keyed.join(lost, F.col(id_col).cast("long").eqNullSafe(F.col(of)) & (F.col(key) == F.col(f"{of}key")), "left")
+    left = F.array_join(F.filter(F.split(text_col, "\n", -1), lambda x, i: ~F.array_contains(gone, i.cast("long"))), "\n")
+    has = F.col(gone).isNotNull()
+    return joined.select(*[F.when(has, left).otherwise(F.col(text_col)).alias(c) if c == text_col else F.col(f"`{c}`") for c in docs.columns], F.when(has, F.size(gone)).otherwise(0).cast("long").alias("n_dropped"))
 
 
 def op7_line_templates(spark, sf_dir: str) -> DataFrame:

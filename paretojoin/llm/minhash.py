@@ -1,7 +1,8 @@
 """Near-duplicate documents: MinHash bands, sequential Bayesian pruning, exact verification, components.
 
-Texts are sets of distinct word shingles. Equal sets form a class by a 128-bit sum of their hashes, and one
-document stands for each. Documents that agree on a band meet in its bucket. A bucket does not emit all its
+Texts are sets of distinct word shingles. Equal sets form a class by a 128-bit sum of their hashes, confirmed
+by comparing every member's words with those of the one text that stands for the class; should two sets ever
+share the sum, all starts anew with other hashes. Texts that agree on a band meet in its bucket. A bucket does not emit all its
 pairs: its most connected member is compared with each other member, and what links is joined into components.
 Then members outside the main component of a bucket meet a few of its best connected members, `rounds`
 times. What remains are pairs of different components in one bucket. A document whose shingles are too rare
@@ -13,7 +14,8 @@ A comparison reads signature batches: after each, the posterior of the similarit
 on the full sets. With the defaults a pair at the threshold has a chance of about 2e-6 to share no band.
 
 Defined results: null and empty texts, and texts of gaps alone, have an empty set and link with nothing;
-equal rows are in one class; rows with a null id take the component of an equal set, if any, and are kept; other columns are ignored.
+equal rows are in one class; rows with a null id take the component of an equal set, if any, and are kept; rows that
+repeat an id are one document, and what links with any of its texts links with it; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -26,7 +28,7 @@ from pyspark.sql import functions as F
 
 from . import common, wordhash
 
-PARAMS = {"width": 5, "percent": 85, "rows": 6, "bands": 28, "batch": 24, "miss": 1e-6, "rounds": 1, "max_broadcast": 1_000_000}
+PARAMS = {"width": 5, "percent": 85, "rows": 6, "bands": 28, "batch": 24, "miss": 1e-6, "rounds": 1, "max_broadcast": 1_000_000, "seed": 0}
 
 
 def multipliers(n: int) -> np.ndarray:
@@ -70,29 +72,34 @@ def survives(a: np.ndarray, b: np.ndarray, plan: list[tuple[int, int]]) -> np.nd
     return out
 
 
+def own(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(id, th, text): a row is told by its id and a hash of its text."""
+    return docs.select(F.col(id_col).cast("long").alias("id"), F.xxhash64(text_col).alias("th"), F.col(text_col).alias("text"))
+
+
 def sketches(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame:
-    """id, n, fp1, fp2, sig (16 bits of each hash), bands, for every row; n is 0 for empty sets."""
+    """id, th (hash of the text), n, fp1, fp2, sig (16 bits of each hash), bands, for every row; n is 0 for empty sets."""
     common.ship_package(common.session_of(docs))
     width, r, b = p["width"], p["rows"], p["bands"]
+    other = [wordhash.mix(np.array([2 * p["seed"] + k], np.uint64) * np.uint64(0x5851F42D4C957F2D))[0] for k in (0, 1)]
 
     def rows(batches):
         import pyarrow as pa
 
         weights = wordhash.powers(np.uint64(0xC2B2AE3D27D4EB4F), r)
         for batch in batches:
-            ids = batch.column(0)
-            for at, part in wordhash.text_pieces(batch.column(1), 500_000):
+            for at, part in wordhash.text_pieces(batch.column(2), 500_000):
                 sets = wordhash.shingle_sets(part, width, "gaps")
                 sig = signatures(sets, r * b)
                 n = np.array([len(s) for s in sets], np.int64)
-                fp = [np.array([int(np.add.reduce(f(s))) if len(s) else 0 for s in sets], np.uint64).view(np.int64) for f in (wordhash.mix, lambda s: wordhash.mix(s ^ np.uint64(0x5851F42D4C957F2D)))]
+                fp = [np.array([int(np.add.reduce(f(s))) if len(s) else 0 for s in sets], np.uint64).view(np.int64) for f in [lambda s, k=k: wordhash.mix(s ^ k) for k in other]]
                 bands = wordhash.mix((sig.reshape(len(sets), b, r) * weights).sum(axis=2, dtype=np.uint64) + np.arange(b, dtype=np.uint64)).view(np.int64)
                 short = (sig >> np.uint64(48)).astype("<u2")
                 flat = pa.ListArray.from_arrays(pa.array(np.arange(0, (len(sets) + 1) * b, b), pa.int32()), pa.array(bands.ravel()))
-                yield pa.RecordBatch.from_arrays([ids.slice(at, len(part)), pa.array(n), pa.array(fp[0]), pa.array(fp[1]), pa.array([x.tobytes() for x in short], pa.binary()), flat], names=["id", "n", "fp1", "fp2", "sig", "bands"])
+                yield pa.RecordBatch.from_arrays([*(batch.column(k).slice(at, len(part)) for k in (0, 1)), pa.array(n), pa.array(fp[0]), pa.array(fp[1]), pa.array([x.tobytes() for x in short], pa.binary()), flat], names=["id", "th", "n", "fp1", "fp2", "sig", "bands"])
         wordhash.release()
 
-    return docs.select(F.col(id_col).cast("long").alias("id"), text_col).mapInArrow(rows, "id long, n long, fp1 long, fp2 long, sig binary, bands array<long>")
+    return own(docs, id_col, text_col).mapInArrow(rows, "id long, th long, n long, fp1 long, fp2 long, sig binary, bands array<long>")
 
 
 def bayes(pairs: DataFrame, reps: DataFrame, p: dict) -> DataFrame:
@@ -114,14 +121,46 @@ def bayes(pairs: DataFrame, reps: DataFrame, p: dict) -> DataFrame:
     return both.mapInArrow(rows, "a long, b long")
 
 
-def texts_of(docs: DataFrame, ids: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame:
-    """(id, text) of the wanted ids, once each: by broadcast while their number is small, else by a shuffle."""
-    ids = common.cut(ids.distinct(), "minhash-ids")
-    few = ids.count() <= p["max_broadcast"]
-    own = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    got = own.join(F.broadcast(ids) if few else ids, "id", "left_semi")
-    # a repeated id has one set here: that of its least text
-    return common.cut(got.groupBy("id").agg(F.min("text").alias("text")), "minhash-texts")
+def texts_of(docs: DataFrame, ids: DataFrame, reps: DataFrame, p: dict) -> DataFrame:
+    """(id, text) of the wanted class ids: by broadcast while their number is small, else by a shuffle. docs as from `own`."""
+    named = reps.select(F.col("id").alias("class"), F.col("doc").alias("id"), "th")
+    wanted = common.lean(named.join(ids.select(F.col("id").alias("class")).distinct(), "class", "left_semi"), p["max_broadcast"], "minhash-ids")
+    got = docs.join(wanted, ["id", "th"])
+    return common.cut(got.groupBy(F.col("class").alias("id")).agg(F.min("text").alias("text")), "minhash-texts")
+
+
+def differing(docs: DataFrame, base: DataFrame, classes: DataFrame, p: dict) -> DataFrame:
+    """Classes in which some member's shingles are not those of the class's text. docs as from `own`.
+
+    Texts with the same words in the same order are told to be equal by Spark; the others are compared as sets of shingles.
+    A class may hold a large share of all rows: its text is copied to as many salts as it has ten thousands of members.
+    """
+    common.ship_package(common.session_of(docs))
+    width = p["width"]
+    many = classes.where("members > 1").select("key", "fp1", "fp2", "n", "rep_id", "rep_th", F.ceil(F.col("members") / 10_000).cast("int").alias("salts"))
+    many = common.lean(many, p["max_broadcast"], "minhash-copied")
+    rows = common.cut(base.select("id", "th", "fp1", "fp2", "n").join(many, ["fp1", "fp2", "n"]).select("id", "th", "key", "salts", (F.col("id").eqNullSafe(F.col("rep_id")) & (F.col("th") == F.col("rep_th"))).alias("is_rep")).distinct(), "minhash-members")
+    word = lambda c: F.trim(F.regexp_replace(F.translate(c, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"), common.GAP, " "))
+    few = rows.count() <= p["max_broadcast"]
+    told = rows.withColumnRenamed("id", "row_id")
+    found = docs.join(F.broadcast(told) if few else told, F.col("id").eqNullSafe(F.col("row_id")) & (docs["th"] == told["th"])).select("key", "salts", "is_rep", "text")
+    found = common.cut(found.withColumn("salt", F.pmod(F.xxhash64("text"), F.col("salts"))), "minhash-copies")
+    heads = found.where("is_rep").groupBy("key", "salts").agg(F.min("text").alias("head")).select("key", F.explode(F.sequence(F.lit(0).cast("long"), F.col("salts").cast("long") - 1)).alias("salt"), "head")
+    both = found.where("not is_rep").join(heads, ["key", "salt"]).where(F.col("text") != F.col("head")).select("key", word(F.col("text")).alias("text"), word(F.col("head")).alias("head")).where(F.col("text") != F.col("head"))
+
+    def other(batches):
+        import pyarrow as pa
+
+        def shingles(text: str) -> set:
+            words = text.split(" ")
+            return {tuple(words[i : i + width]) for i in range(max(1, len(words) - width + 1))}
+
+        for x in batches:
+            bad = [key for i in range(x.num_rows) for key, text, head in [[c[i].as_py() for c in x.columns]] if shingles(text) != shingles(head)]
+            yield pa.RecordBatch.from_arrays([pa.array(bad, pa.int64())], names=["key"])
+        wordhash.release()
+
+    return both.mapInArrow(other, "key long").distinct()
 
 
 def verify(pairs: DataFrame, texts: DataFrame, p: dict) -> DataFrame:
@@ -205,7 +244,7 @@ def delegate_pairs(buckets: DataFrame, label: DataFrame, done: DataFrame, each:
     return pairs.join(done, ["a", "b"], "left_anti")
 
 
-def residual_pairs(buckets: DataFrame, reps: DataFrame, label: DataFrame, docs: DataFrame, done: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame:
+def residual_pairs(buckets: DataFrame, reps: DataFrame, label: DataFrame, docs: DataFrame, done: DataFrame, p: dict) -> DataFrame:
     """Pairs of different components in one bucket that could still link.
 
     Shingles found in one component alone are in no such pair. Of the others, a pair shares at most as many
@@ -217,7 +256,7 @@ def residual_pairs(buckets: DataFrame, reps: DataFrame, label: DataFrame, docs:
     first = common.cut(with_main(mixed(relabelled(buckets, label))), "minhash-mixed")
     members = first.select("id", "label").distinct()
     pivots = common.cut(delegates(buckets, label, 1).join(first.select("main").distinct(), "main"), "minhash-pivots")
-    texts = texts_of(docs, members.select("id").unionByName(pivots.select(F.col("delegate").alias("id"))), id_col, text_col, p)
+    texts = texts_of(docs, members.select("id").unionByName(pivots.select(F.col("delegate").alias("id"))), reps, p)
 
     def shingles(batches):
         import pyarrow as pa
@@ -230,13 +269,13 @@ def residual_pairs(buckets: DataFrame, reps: DataFrame, label: DataFrame, docs:
         wordhash.release()
 
     flat = common.cut(texts.select("id", "text").mapInArrow(shingles, "id long, s long"), "minhash-shingles")
-    own = flat.join(members, "id")
-    shared = own.groupBy("s").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("s")
-    own = common.cut(own.join(shared, "s").select("id", "s"), "minhash-shared")
-    could = own.groupBy("id").agg(F.count("*").alias("m")).join(reps.select("id", "n"), "id").where(100 * F.col("m") >= percent * F.col("n"))
+    theirs = flat.join(members, "id")
+    shared = theirs.groupBy("s").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("s")
+    theirs = common.cut(theirs.join(shared, "s").select("id", "s"), "minhash-shared")
+    could = theirs.groupBy("id").agg(F.count("*").alias("m")).join(reps.select("id", "n"), "id").where(100 * F.col("m") >= percent * F.col("n"))
     left = common.cut(mixed(first.join(could, "id")), "minhash-left")
     inside = flat.withColumnRenamed("id", "delegate").join(pivots, "delegate").select("main", "s", F.lit(1).alias("one"))
-    parts = own.join(left.select("id", "main").distinct(), "id").join(inside, ["main", "s"], "left").groupBy("id", "main").agg(F.count("one").alias("in_pivot"), F.sum(F.when(F.col("one").isNull(), 1).otherwise(0)).alias("outside"))
+    parts = theirs.join(left.select("id", "main").distinct(), "id").join(inside, ["main", "s"], "left").groupBy("id", "main").agg(F.count("one").alias("in_pivot"), F.sum(F.when(F.col("one").isNull(), 1).otherwise(0)).alias("outside"))
     left = common.cut(left.join(parts, ["id", "main"]), "minhash-bounded")
     x, y = left.where("label <> main").alias("x"), left.alias("y")
     most = F.least("x.in_pivot", "y.in_pivot") + F.least("x.outside", "y.outside")
@@ -245,19 +284,19 @@ def residual_pairs(buckets: DataFrame, reps: DataFrame, label: DataFrame, docs:
     return pairs.join(done, ["a", "b"], "left_anti")
 
 
-def linked(docs: DataFrame, reps: DataFrame, buckets: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame:
-    """Component labels (id, label) of the class representatives that link with another."""
+def linked(docs: DataFrame, reps: DataFrame, buckets: DataFrame, given: DataFrame | None, p: dict) -> DataFrame:
+    """Component labels (id, label) of the classes that link with another, or are `given` as linked."""
 
     def confirmed(pairs: DataFrame) -> DataFrame:
         kept = common.cut(bayes(pairs, reps, p), "minhash-kept")
-        texts = texts_of(docs, kept.select(F.col("a").alias("id")).unionByName(kept.select(F.col("b").alias("id"))), id_col, text_col, p)
+        texts = texts_of(docs, kept.select(F.col("a").alias("id")).unionByName(kept.select(F.col("b").alias("id"))), reps, p)
         return common.cut(verify(kept, texts, p), "minhash-links")
 
     done = common.cut(star_pairs(buckets), "minhash-star")
-    links = confirmed(done)
+    links = confirmed(done) if given is None else given.unionByName(confirmed(done))
     label = components(links)
     for step in range(p["rounds"] + 1):
-        more = delegate_pairs(buckets, label, done) if step < p["rounds"] else residual_pairs(buckets, reps, label, docs, done, id_col, text_col, p)
+        more = delegate_pairs(buckets, label, done) if step < p["rounds"] else residual_pairs(buckets, reps, label, docs, done, p)
         more = common.cut(more, "minhash-more")
         new, done = confirmed(more), done.unionByName(more)
         if not new.isEmpty():
@@ -266,23 +305,46 @@ def linked(docs: DataFrame, reps: DataFrame, buckets: DataFrame, id_col: str, te
     return label
 
 
+def repeated(base: DataFrame, classes: DataFrame) -> DataFrame | None:
+    """Links (a, b) between the classes of documents that have several texts; None, the usual case, without such documents."""
+    many = base.where("n > 0 and id is not null").groupBy("id").agg(F.min("fp1").alias("x"), F.max("fp1").alias("y"), F.min("fp2").alias("u"), F.max("fp2").alias("v")).where("x <> y or u <> v").select("id")
+    many = common.cut(many, "minhash-repeated")
+    if many.isEmpty():
+        return None
+    of = common.cut(base.where("n > 0").select("id", "fp1", "fp2", "n").join(many, "id").join(classes.select("fp1", "fp2", "n", "key"), ["fp1", "fp2", "n"]).select("id", "key").distinct(), "minhash-of")
+    return common.cut(of.join(of.groupBy("id").agg(F.min("key").alias("a")), "id").where("a < key").select("a", F.col("key").alias("b")).distinct(), "minhash-given")
+
+
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", params: dict | None = None) -> DataFrame:
     """id, n_shingles, component_id, kept of every row of docs."""
     p = PARAMS | (params or {})
+    spark, mark, texts = common.session_of(docs), common.made(), own(docs, id_col, text_col)
     base = common.cut(sketches(docs, id_col, text_col, p), "minhash-base")
-    classes = common.cut(base.where("n > 0 and id is not null").groupBy("fp1", "fp2", "n").agg(F.min("id").alias("rep")), "minhash-classes")
-    reps = base.join(classes.select(F.col("rep").alias("id"), "fp1", "fp2", "n"), ["id", "fp1", "fp2", "n"], "left_semi")
-    reps = common.cut(reps.select("id", "n", "sig", "bands"), "minhash-reps")
-    if reps.count() > classes.count():  # rows that repeat an id
+    classes = base.where("n > 0").groupBy("fp1", "fp2", "n").agg(F.min("id").alias("rep_id"), F.min_by("th", "id").alias("rep_th"), F.count("*").alias("members")).where("rep_id is not null")
+    # the number of a class is fixed when the table is written
+    classes = common.cut(classes.withColumn("key", F.monotonically_increasing_id()), "minhash-classes")
+    if not differing(texts, base, classes, p).isEmpty():
+        common.drop_since(spark, mark)
+        return near_duplicates(docs, id_col, text_col, p | {"seed": p["seed"] + 1})
+    given = repeated(base, classes)
+    named = classes.select("key", F.col("rep_id").alias("id"), F.col("rep_th").alias("th"), "fp1", "fp2", "n")
+    reps = common.cut(base.join(named, ["id", "th", "fp1", "fp2", "n"]).select(F.col("key").alias("id"), F.col("id").alias("doc"), "th", "n", "sig", "bands"), "minhash-reps")
+    if reps.count() > classes.count():  # rows that are equal
         reps = common.cut(reps.dropDuplicates(["id"]), "minhash-reps")
     rows_ = reps.select("id", F.explode("bands").alias("key"))
     shared = rows_.groupBy("key").agg(F.count("*").alias("size")).where("size > 1").select("key")
     buckets = common.cut(rows_.join(shared, "key", "left_semi"), "minhash-buckets")
-    label = linked(docs, reps, buckets, id_col, text_col, p)
-    classes = classes.join(label.withColumnRenamed("id", "rep"), "rep", "left").select("fp1", "fp2", "n", F.coalesce("label", "rep").alias("component"))
-    out = base.select("id", "n", "fp1", "fp2").join(classes, ["fp1", "fp2", "n"], "left")
+    label = linked(texts, reps, buckets, given, p)
+    least = label.join(classes.select(F.col("key").alias("id"), F.col("rep_id").alias("doc")), "id")
+    tops = least.groupBy("label").agg(F.min("doc").alias("component"))
+    of = least.join(tops, "label").select(F.col("id").alias("key"), "component")
+    known = classes.join(of, "key", "left").select("fp1", "fp2", "n", F.coalesce("component", "rep_id").alias("component"))
+    out = base.select("id", "n", "fp1", "fp2").join(known, ["fp1", "fp2", "n"], "left")
     component = F.coalesce("component", "id")
-    return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), component.alias("component_id"), F.coalesce(component == F.col("id"), F.lit(True)).alias("kept"))
+    out = out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), component.alias("component_id"), F.coalesce(component == F.col("id"), F.lit(True)).alias("kept"))
+    out = common.cut(out, "minhash-out")
+    common.drop_since(spark, mark, out)
+    return out
 
 
 def op9_near_duplicates(spark, sf_dir: str) -> DataFrame:

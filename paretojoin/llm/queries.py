@@ -15,10 +15,15 @@ QUERIES = {
     "op8_bpe": bpe.op8_bpe,
     "op9_near_duplicates": minhash.op9_near_duplicates,
     "op10_surrogates": surrogates.op10_surrogates,
+    # what SQL can say of two of them
+    "url_fixed_rules": url_rules.url_fixed_rules,
+    "secret_base_spans": secrets_scan.secret_base_spans,
 }
 
 ORACLES: dict[str, str] = {
     "op1_quality": quality.ORACLE,
     "op5_warc": warc.ORACLE,
     "op9_near_duplicates": minhash.ORACLE,
+    "url_fixed_rules": url_rules.ORACLE,
+    "secret_base_spans": secrets_scan.ORACLE,
 }

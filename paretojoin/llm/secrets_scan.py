@@ -2,8 +2,10 @@
 
 Sure spans (assignments of passwords and tokens, access identifiers, long hex runs) are reported wherever
 they stand. Weak candidates (login names, mixed-case opaque runs, endpoints) say little alone: an interval
-join within each text reports one only when a complementary part starts within `scope` code points.
-The join is on row and position bin, so it meets no more parts than fit in three bins of text.
+join within each text reports one only when a complementary part, which shares no character with it, stands
+within `scope` code points before or after it (from the end of one to the start of the other).
+The join is on row and position bin: a part offers its end to what follows and its start to what precedes,
+so each side of a candidate meets no more parts than end or start in two bins of text.
 
 Defined results: null and empty texts hold no span; equal rows give equal results, one for each row; rows
 with a null id are kept; other columns are ignored. Positions are code points, end exclusive.
@@ -97,14 +99,18 @@ def parts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
 def linked(found: DataFrame, id_col: str, scope: int) -> DataFrame:
     """Weak spans with a complementary part in scope: an interval join within each row."""
     busy = found.where((F.size("weak") > 0) & (F.size("base") + F.size("weak") > 1)).select(F.col(id_col).alias("_id"), "row_key", "base", "weak").dropDuplicates(["_id", "row_key"])
-    every = busy.select("_id", "row_key", F.explode(F.concat("base", "weak")).alias("c")).select("_id", "row_key", F.col("c.start").alias("c_start"), F.col("c.role").alias("c_role"), F.expr(f"c.start div {scope}").alias("bin"))
-    weak = busy.select("_id", "row_key", F.explode("weak").alias("span")).withColumn("bin", F.explode(F.expr(f"sequence(span.start div {scope} - 1, span.start div {scope} + 1)")))
+    bin_ = lambda at: f"CAST(floor(({at}) / {scope}) AS BIGINT)"
+    # a part before a candidate is met by its end, one after it by its start
+    every = busy.select("_id", "row_key", F.explode(F.concat("base", "weak")).alias("c")).select("_id", "row_key", F.col("c.role").alias("c_role"), F.inline(F.expr("array(struct(true AS before, c.stop AS at), struct(false AS before, c.start AS at))")))
+    every = every.withColumn("bin", F.expr(bin_("at")))
+    weak = busy.select("_id", "row_key", F.explode("weak").alias("span")).select("_id", "row_key", "span", F.inline(F.expr(f"array(struct(true AS before, span.start AS edge, span.start - {scope} AS low), struct(false AS before, span.stop AS edge, span.stop AS low))")))
+    weak = weak.withColumn("bin", F.explode(F.expr(f"sequence({bin_('low')}, {bin_(f'low + {scope}')})")))
     fits = F.lit(False)
     for role, others in COMPLEMENTS.items():
         fits = fits | ((F.col("w.span.role") == role) & F.col("e.c_role").isin(*others))
     met = weak.alias("w").join(
         every.alias("e"),
-        F.col("w._id").eqNullSafe(F.col("e._id")) & (F.col("w.row_key") == F.col("e.row_key")) & (F.col("w.bin") == F.col("e.bin")) & (F.abs(F.col("w.span.start") - F.col("e.c_start")) <= scope) & fits,
+        F.col("w._id").eqNullSafe(F.col("e._id")) & (F.col("w.row_key") == F.col("e.row_key")) & (F.col("w.before") == F.col("e.before")) & (F.col("w.bin") == F.col("e.bin")) & F.col("e.at").between(F.col("w.low"), F.col("w.low") + scope) & fits,
         "left_semi",
     )
     return met.groupBy("_id", F.col("row_key").alias("_key")).agg(F.array_sort(F.collect_set("span")).alias("linked"))
@@ -123,3 +129,29 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", scope:
 def op3_secrets(spark, sf_dir: str) -> DataFrame:
     df = scan(common.table(spark, sf_dir, "documents"))
     return df.select("doc_id", "n_assign", "n_access", "n_hex", F.sha2(joined(F.col("base")), 256).alias("base_sha256"), joined(F.col("spans")).alias("spans"))
+
+
+def secret_base_spans(spark, sf_dir: str) -> DataFrame:
+    """Counts and digest of the sure spans: the part of op3_secrets that SQL can say."""
+    return op3_secrets(spark, sf_dir).drop("spans")
+
+
+def _oracle() -> str:
+    either = "".join(f"[{c.upper()}{c}]" if c.isalpha() else c for c in "password|passwd|secret|token|api_?key")
+    patterns = {"assign": (f"(?:{either})" + r"""["'']?\x20*[:=]\x20*["'']?([A-Za-z0-9+/_.=-]+)""", 1, 6), "access": ("AKIA[A-Z0-9]+", 0, 20), "hex": ("[0-9a-f]+", 0, 24)}
+    each = [
+        f"SELECT doc_id, {k} AS rank, '{kind}' AS kind, {least} AS least, string_split_regex(t, '{p}') AS gaps, regexp_extract_all(t, '{p}') AS hits, regexp_extract_all(t, '{p}', {group}) AS vals FROM d"
+        for k, (kind, (p, group, least)) in enumerate(patterns.items())
+    ]
+    counts = ", ".join(f"coalesce(count(*) FILTER (kind = '{k}'), 0) AS n_{k}" for k in patterns)
+    return f"""
+WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents),
+m AS ({" UNION ALL ".join(each)}),
+u AS (SELECT doc_id, rank, kind, least, gaps, hits, vals, unnest(range(1, len(hits) + 1)) AS i FROM m WHERE len(hits) > 0),
+s AS (SELECT doc_id, rank, kind, list_sum(list_transform(gaps[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(hits[1:i - 1], lambda x: length(x))), 0) AS a, length(hits[i]) AS n FROM u WHERE length(vals[i]) >= least),
+j AS (SELECT doc_id, {counts}, sha256(coalesce(string_agg(kind || ':' || CAST(a AS BIGINT) || ':' || CAST(a + n AS BIGINT), ',' ORDER BY a, rank), '')) AS base_sha256 FROM s GROUP BY doc_id)
+SELECT d.doc_id, coalesce(n_assign, 0) AS n_assign, coalesce(n_access, 0) AS n_access, coalesce(n_hex, 0) AS n_hex, coalesce(base_sha256, sha256('')) AS base_sha256 FROM d LEFT JOIN j USING (doc_id)
+"""
+
+
+ORACLE = _oracle()

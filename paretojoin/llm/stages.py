@@ -24,17 +24,23 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return langid.identified(docs, model)
 
 
+#: A document that lost lines goes if fewer characters are left than this and less than this share of its own.
+LEFT = {"chars": 100, "share": 0.1}
+
+
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops recurring lines; a document that loses all its words with them goes too."""
-    out = line_templates.drop_templates(docs)
-    return out.where((F.col("n_dropped") == 0) | F.col("text").rlike(r"[^\x20\x09-\x0D]")).select(*[F.length("text").cast("long").alias(c) if c == "n_chars" else c for c in docs.columns])
+    """Drops recurring lines; a document of which no word, or only a scrap, is left goes with them."""
+    (had,) = common.unused(docs, "_had")
+    out = line_templates.drop_templates(docs.withColumn(had, F.length("text")))
+    left = F.length("text")
+    stays = F.col("text").rlike(r"[^\x20\x09-\x0D]") & ((left >= LEFT["chars"]) | (left >= LEFT["share"] * F.col(had)))
+    return out.where((F.col("n_dropped") == 0) | stays).select(*[left.cast("long").alias(c) if c == "n_chars" else c for c in docs.columns])
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps the document with the smallest id of each component."""
-    gone = common.cut(minhash.near_duplicates(docs, params=NEAR).where(~F.col("kept")).select("doc_id").distinct(), "near-gone")
-    few = gone.count() <= minhash.PARAMS["max_broadcast"]
-    return docs.join(F.broadcast(gone) if few else gone, "doc_id", "left_anti").select(*docs.columns)
+    gone = minhash.near_duplicates(docs, params=NEAR).where(~F.col("kept")).select("doc_id").distinct()
+    return docs.join(common.lean(gone, minhash.PARAMS["max_broadcast"], "near-gone"), "doc_id", "left_anti").select(*docs.columns)
 
 
 def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -1,20 +1,29 @@
 """WARC archives: writing with revisit records, reading back, and an externally merged capture index.
 
 Writing is Spark's text sink: a value is a record's head and block, the line separator the record's end,
-so every part file is a WARC file (gzip as one member), committed by Spark and safe against lost executors.
-Reading turns each file into a run of captures sorted by URL key and time; a loser tree merges the slices
-of all runs within each range of keys, and the ranges follow each other: one global order. A URL with a
-third of all captures is split by time and page.
+so every part file is a WARC file, committed by Spark and safe against lost executors. With compression
+"gzip" a file is one member and offsets count from its inflated start; with "none" they can be sought.
+Pages of `large_bytes` or more go to files of their own with fewer records, so a file's size is bounded by
+its largest records and not by the number of pages. Files are inflated and parsed as streams, one record
+in memory at a time.
+
+Reading turns each file into a run of captures sorted by URL key and time, and runs are tables in the shared
+folder. Merging deals every run's slices to ranges of keys; within a range a loser tree takes the next capture
+from the heads of its slices, which stay packed as Arrow batches and are never sorted anew (a slice that comes
+in several blocks is as many runs). The ranges follow each other: one global order. A URL with a third of all
+captures is split by time and page.
 
 Defined results: null html is an empty payload; a null URL has no target header and an empty key; a null
 page id is written as none and read as null, and can be no response to others unless all are null; rows
-with equal id and payload are all responses if theirs is the largest id. Other columns are ignored.
+with equal id and payload are all responses if theirs is the largest id. Ids may be any 64-bit numbers.
+Other columns are ignored.
 """
 
 from __future__ import annotations
 
 import gzip
 import hashlib
+import io
 import math
 import re
 from collections.abc import Iterable, Iterator
@@ -26,9 +35,13 @@ from . import common
 
 END = "\r\n\r\n"
 REVISIT = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
-PARAMS = {"min_revisit_bytes": 1000, "records_per_file": 1000, "rows_per_range": 200_000, "max_broadcast": 500_000, "epoch": 1_700_000_000}
+#: Captures get times from their ids, `epoch` and up to `span` seconds later, as the pages have none.
+PARAMS = {"min_revisit_bytes": 1000, "records_per_file": 5000, "large_bytes": 65_536, "large_per_file": 200, "compression": "gzip", "rows_per_range": 50_000, "max_broadcast": 500_000, "epoch": 1_700_000_000, "span": 1_000_000_000}
 
 RUNS = "run string, url_key string, stamp string, page_id long, path string, offset long, length long, record_type string, refers_to long, payload_bytes long, payload_digest string"
+NAMES = [x.split()[0] for x in RUNS.split(", ")]
+#: What captures are ordered by; a null page comes last.
+ORDER = ("url_key", "stamp", "page_id", "path", "offset")
 
 
 class LoserTree:
@@ -91,7 +104,7 @@ def records(pages: DataFrame, params: dict) -> DataFrame:
     page = lambda c: F.concat(F.lit("<urn:x-page:"), F.coalesce(F.col(c).cast("string"), F.lit("none")), F.lit(">"))
     http = F.concat(F.lit("HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: "), F.col("bytes").cast("string"), F.lit(END))
     block = F.concat(http, F.when(revisit, F.lit("")).otherwise(F.col("html")))
-    when = F.date_format(F.timestamp_seconds(F.lit(params["epoch"]) + F.coalesce("page_id", F.lit(0))), "yyyy-MM-dd'T'HH:mm:ss'Z'")
+    when = F.date_format(F.timestamp_seconds(F.lit(params["epoch"]) + F.pmod(F.coalesce(F.col("page_id"), F.lit(0)).cast("long"), F.lit(params["span"]).cast("long"))), "yyyy-MM-dd'T'HH:mm:ss'Z'")
     url = F.regexp_replace("url", r"[\x00-\x20\x7F]", "%20")
 
     def head(name: str, value: Column) -> Column:
@@ -111,29 +124,44 @@ def records(pages: DataFrame, params: dict) -> DataFrame:
         F.lit("Content-Type: application/http; msgtype=response"),
         head("Content-Length", F.octet_length(block).cast("string")),
     )
-    return df.select(F.concat(lines, F.lit(END), block).alias("value"))
+    return df.select(F.concat(lines, F.lit(END), block).alias("value"), (F.col("bytes") >= params["large_bytes"]).alias("large"))
 
 
 def write(pages: DataFrame, path: str, params: dict | None = None) -> None:
+    """Archives under path/small and path/large."""
     p = PARAMS | (params or {})
-    records(pages, p).write.option("lineSep", END).option("compression", "gzip").option("maxRecordsPerFile", p["records_per_file"]).text(path)
+    df = records(pages, p)
+    for name, own, most in (("small", ~F.col("large"), p["records_per_file"]), ("large", F.col("large"), p["large_per_file"])):
+        df.where(own).select("value").write.option("lineSep", END).option("compression", p["compression"]).option("maxRecordsPerFile", most).text(f"{path}/{name}")
 
 
-def parse(raw: bytes) -> Iterator[tuple[int, int, dict[str, str], memoryview]]:
-    """(offset, length, headers, block) of each record of a file."""
-    data = gzip.decompress(raw) if raw[:2] == b"\x1f\x8b" else raw
-    at, view = 0, memoryview(data)
-    while at < len(data):
-        body = data.index(b"\r\n\r\n", at) + 4
-        first, *lines = data[at : body - 4].decode().split("\r\n")
-        if not first.startswith("WARC/"):
+def _line(stream: io.BufferedIOBase) -> bytes:
+    line = stream.readline()
+    if not line.endswith(b"\r\n"):
+        raise ValueError("a header line has no end")
+    return line[:-2]
+
+
+def parse(raw: bytes) -> Iterator[tuple[int, int, dict[str, str], bytes]]:
+    """(offset, length, headers, block) of each record of a file, one in memory at a time."""
+    packed = raw[:2] == b"\x1f\x8b"
+    stream = io.BufferedReader(gzip.GzipFile(fileobj=io.BytesIO(raw)), 1 << 16) if packed else io.BytesIO(raw)
+    at = 0
+    while first := stream.readline():
+        if not first.startswith(b"WARC/"):
             raise ValueError(f"no WARC record at {at}")
-        head = dict(x.split(": ", 1) for x in lines)
-        end = body + int(head["Content-Length"])
-        if data[end : end + 4] != b"\r\n\r\n":
+        head, size = {}, len(first)
+        while line := _line(stream):
+            name, value = line.decode().split(": ", 1)
+            head[name] = value
+            size += len(line) + 2
+        length = int(head["Content-Length"])
+        block = stream.read(length)
+        if len(block) != length or stream.read(4) != b"\r\n\r\n":
             raise ValueError(f"the record at {at} has no end")
-        yield at, end + 4 - at, head, view[body:end]
-        at = end + 4
+        size += 2 + length + 4
+        yield at, size, head, block
+        at += size
 
 
 def _page(uri: str | None) -> int | None:
@@ -148,66 +176,90 @@ def captures(path: str, raw: bytes) -> list[tuple]:
         digest = head["WARC-Payload-Digest"].partition(":")[2]
         kind, size = head["WARC-Type"], head.get("X-Payload-Length")
         if kind == "response":
-            data = bytes(block)
-            payload = data[data.index(b"\r\n\r\n") + 4 :]
+            payload = memoryview(block)[block.index(b"\r\n\r\n") + 4 :]
             size, found = len(payload), hashlib.sha1(payload).hexdigest()
             if found != digest:
                 raise ValueError(f"{path} at {offset}: digest {digest}, payload {found}")
         url = head.get("WARC-Target-URI", "")
         page = _page(head["WARC-Record-ID"])
-        out.append((path.rpartition("/")[2], url_key(url), head["WARC-Date"], page, path, offset, length, kind, _page(head.get("WARC-Refers-To")), int(size), digest))
-    return sorted(out, key=_order)
+        out.append((path, url_key(url), head["WARC-Date"], page, path, offset, length, kind, _page(head.get("WARC-Refers-To")), int(size), digest))
+    return sorted(out, key=lambda r: rank(*(r[NAMES.index(c)] for c in ORDER)))
+
+
+def rank(url_key: str, stamp: str, page: int | None, path: str, offset: int) -> tuple:
+    return url_key, stamp, page is None, page or 0, path, offset
 
 
-def _order(row: tuple) -> tuple:
-    page = row[3]
-    return row[1], row[2], page is None, page or 0, row[4], row[5]
+def _packed(rows: list[tuple]):
+    """Rows as an Arrow batch; whole numbers stay whole numbers beside nulls."""
+    import pyarrow as pa
+
+    kinds = [pa.string() if x.endswith(" string") else pa.int64() for x in RUNS.split(", ")]
+    cols = list(zip(*rows)) if rows else [()] * len(NAMES)
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=NAMES)
 
 
 def read_runs(spark: SparkSession, path: str) -> DataFrame:
-    """One sorted run for each archive file."""
+    """One sorted run for each archive file under path."""
     common.ship_package(spark)
-    names = [x.split()[0] for x in RUNS.split(", ")]
 
     def rows(batches):
-        import pandas as pd
-
         for b in batches:
-            for file, raw in zip(b["path"], b["content"], strict=True):
-                pdf = pd.DataFrame(captures(file, raw), columns=names)
-                yield pdf.astype({"page_id": "Int64", "refers_to": "Int64"})
+            for i in range(b.num_rows):
+                run = captures(b.column(0)[i].as_py(), b.column(1)[i].as_buffer().to_pybytes())
+                for k in range(0, len(run), 10_000):
+                    yield _packed(run[k : k + 10_000])
+
+    files = spark.read.format("binaryFile").option("recursiveFileLookup", "true").load(path)
+    return files.select("path", "content").mapInArrow(rows, RUNS)
 
-    return spark.read.format("binaryFile").load(path).select("path", "content").mapInPandas(rows, RUNS)
+
+def _slices(batches: list) -> list[tuple[int, int, int]]:
+    """(batch, first, end) of the longest stretches of one run in rising order."""
+    out: list[tuple[int, int, int]] = []
+    for k, b in enumerate(batches):
+        run, keys = b.column("run").to_pylist(), list(_keys(b, 0, b.num_rows))
+        first = 0
+        for i in range(1, b.num_rows + 1):
+            if i == b.num_rows or run[i] != run[i - 1] or keys[i] < keys[i - 1]:
+                out.append((k, first, i))
+                first = i
+    return out
+
+
+def _keys(batch, first: int, end: int) -> Iterator[tuple]:
+    return map(rank, *(batch.column(c).slice(first, end - first).to_pylist() for c in ORDER))
 
 
 def merge_runs(runs: DataFrame, rows_per_range: int) -> DataFrame:
     """All captures, in one order over the partitions: ranges of keys, each merged by a loser tree."""
     spark = common.session_of(runs)
     common.ship_package(spark)
-    names = runs.columns
     n = max(1, math.ceil(runs.count() / rows_per_range))
-    ranged = runs.repartitionByRange(n, "url_key", "stamp", "page_id", "path", "offset")
+    ranged = runs.select(*NAMES).repartitionByRange(n, *[F.col(c).asc_nulls_last() for c in ORDER])
 
     def merged(batches):
-        import pandas as pd
+        import pyarrow as pa
 
-        slices: dict[str, list[tuple]] = {}
-        for b in batches:
-            b = b.astype({"page_id": "object", "refers_to": "object"})
-            for row in zip(*(b[c] for c in names), strict=True):
-                row = tuple(None if x is None or x is pd.NA or x != x else x for x in row)
-                slices.setdefault(row[0], []).append((_order(row), row))
-        for s in slices.values():
-            s.sort(key=lambda x: x[0])  # the slice of a run arrives in order but for cuts between blocks
-        out: list[tuple] = []
-        for _, row in LoserTree(list(slices.values())):
-            out.append(row)
+        held = [b.slice(a, 1000) for b in batches for a in range(0, b.num_rows, 1000)]  # packed, and unpacked a piece at a time
+
+        def heads(k: int, first: int, end: int) -> Iterator[tuple]:
+            return ((key, k, i) for i, key in zip(range(first, end), _keys(held[k], first, end), strict=True))
+
+        whole = pa.Table.from_batches(held) if held else None
+        starts = [0]
+        for b in held:
+            starts.append(starts[-1] + b.num_rows)
+        out: list[int] = []
+        for _, k, i in LoserTree([heads(*s) for s in _slices(held)]):
+            out.append(starts[k] + i)
             if len(out) == 10_000:
-                yield pd.DataFrame(out, columns=names).astype({"page_id": "Int64", "refers_to": "Int64"})
+                yield from whole.take(pa.array(out)).to_batches()
                 out = []
-        yield pd.DataFrame(out, columns=names).astype({"page_id": "Int64", "refers_to": "Int64"})
+        if out:
+            yield from whole.take(pa.array(out)).to_batches()
 
-    return ranged.mapInPandas(merged, runs.schema)
+    return ranged.mapInArrow(merged, RUNS)
 
 
 def capture_history(pages: DataFrame, path: str | None = None, params: dict | None = None) -> DataFrame:

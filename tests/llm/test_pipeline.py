@@ -60,7 +60,7 @@ def test_empty_tables(spark, sf):
 
 
 def test_registry(spark, sf):
-    assert sorted(q for q in queries.QUERIES) == sorted({q for q in queries.QUERIES}) and len(queries.QUERIES) == 10
+    assert sorted(int(q[2:].split("_")[0]) for q in queries.QUERIES if q.startswith("op")) == list(range(1, 11))
     docs = common.table(spark, sf, "documents").count()
     for q in ("op1_quality", "op3_secrets", "op7_line_templates", "op9_near_duplicates", "op10_surrogates"):
         out = queries.QUERIES[q](spark, sf)

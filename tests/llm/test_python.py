@@ -1,6 +1,7 @@
 """URL rules, language, WARC, decontamination, templates, BPE, near duplicates."""
 
 import hashlib
+import itertools
 import random
 
 import numpy as np
@@ -23,36 +24,80 @@ def test_url_parts_and_rules(spark, sf):
         assert (r.host, r.path, r.rule) == (host, path, rule) and r.verdict == (verdict or "allow")
 
 
+def mined(rows, p):
+    """All sets of up to max_rule tokens that are frequent among bad URLs and confident among all, less those with a smaller one inside."""
+    p = url_rules.PARAMS | p
+    rows = [(frozenset(t), bad) for t, bad in rows if t]
+    n_bad = sum(bad for _, bad in rows)
+    least = max(p["min_count"], p["min_support"] * n_bad)
+    counts = {}
+    for t, bad in rows:
+        if bad:
+            for k in range(1, p["max_rule"] + 1):
+                for c in itertools.combinations(sorted(t), k):
+                    counts[c] = counts.get(c, 0) + 1
+    good = {}
+    for c, n in counts.items():
+        n_all = sum(set(c) <= t for t, _ in rows)
+        if n >= least and n / n_all >= p["min_confidence"]:
+            good[c] = (n / len(rows), n / n_all)
+    small = {c for c in good if not any(set(d) < set(c) for k in range(1, len(c)) for d in itertools.combinations(c, k) if d in good)}
+    return good, small
+
+
+def labelled_of(df):
+    host, path = url_rules.url_parts(F.col("url"))
+    return df.select(url_rules.tokens(host, path).alias("tokens"), F.xxhash64("page_id").alias("key"), "bad")
+
+
 def test_mined_rules(spark):
     rnd = random.Random(0)
-    pages, labels = [], []
+    rows = []
     for i in range(400):
         bad = i % 8 == 0
         host = "shop.ads.com" if bad else rnd.choice(["shop.good.com", "ads.fine.org", "news.site.com"])
-        pages.append((i, f"http://{host}/p{rnd.randrange(3)}/{i}"))
-        labels.append((i, int(bad)))
-    pages.append((1000, "http://shop.ads.com/other"))
-    df, lab = spark.createDataFrame(pages, "page_id long, url string"), spark.createDataFrame(labels, "doc_id long, toxic int")
-    host, path = url_rules.url_parts(F.col("url"))
-    labelled = df.join(lab, F.col("page_id") == F.col("doc_id")).select(url_rules.tokens(host, path).alias("tokens"), F.xxhash64("page_id").alias("key"), (F.col("toxic") == 1).alias("bad"))
-    rules = url_rules.mine(labelled).collect()
-    rows = [(set(r.tokens), r.bad) for r in labelled.collect()]
-    for r in rules:  # support and confidence by counting
-        holds = [bad for t, bad in rows if set(r.tokens) <= t]
-        assert abs(r.confidence - sum(holds) / len(holds)) < 1e-9 and abs(r.support - sum(holds) / len(rows)) < 1e-9
-    small = [set(r.tokens) for r in url_rules.minimal(spark.createDataFrame(rules)).collect()]
-    assert {"h:ads", "h:shop"} in small and not any(a < b for a in small for b in small)
-    verdict = {r.page_id: r.verdict for r in url_rules.judge(df, lab).collect()}
-    assert verdict[1000] == "block" and all((verdict[i] == "block") == (i % 8 == 0) for i in range(400))
-    assert url_rules.judge(df.limit(0), lab).count() == 0
-
-
-def test_rules_count_the_ends_of_long_urls(spark):
-    pages = [(i, "http://b.org/late/") for i in range(6)] + [(10 + i, "http://a.net/" + "/".join(f"s{i}x{k}" for k in range(12)) + "/late") for i in range(20)]
-    rows = spark.createDataFrame([(i, u, i < 6) for i, u in pages], "id long, url string, bad boolean")
-    labelled = rows.select(url_rules.tokens(*url_rules.url_parts(F.col("url"))).alias("tokens"), F.col("id").alias("key"), "bad")
-    found = {tuple(r.tokens): r.confidence for r in url_rules.mine(labelled).collect()}
-    assert ("p:late",) not in found and found[("h:b",)] == 1
+        rows.append((i, f"http://{host}/p{rnd.randrange(3)}/{i}", bad))
+    # long slugs: what tells them apart stands at their ends, and all tokens are frequent
+    for i in range(60):
+        bad = i % 3 == 0
+        rows.append((500 + i, "http://blog.org/" + "-".join(f"w{k}" for k in range(16)) + ("-casino-spins" if bad else rnd.choice(["-casino", "-spins"])), bad))
+    df = spark.createDataFrame([(*r, "clash") for r in rows], "page_id long, url string, bad boolean, host string")
+    labelled = labelled_of(df)
+    want, least = mined([(r.tokens, r.bad) for r in labelled.collect()], {})
+    rules = url_rules.mine(labelled)
+    got = {tuple(r.tokens): (r.support, r.confidence) for r in rules.collect()}
+    assert got.keys() == want.keys() and all(abs(x - y) < 1e-9 for k in got for x, y in zip(got[k], want[k]))
+    small = {tuple(r.tokens) for r in url_rules.minimal(rules).collect()}
+    assert small == least and {("h:ads", "h:shop"), ("p:casino", "p:spins")} <= small
+    more = [(1000, "http://shop.ads.com/other", None), (1001, "http://x.org/a/b/c/d/e/f/g/h/i/j/k/l/m/n-spins/o/casino", None), (None, "http://shop.ads.com/", None), (1003, None, None), (1000, "http://shop.ads.com/other", None)]
+    pages = df.unionByName(spark.createDataFrame([(*r, "") for r in more], df.schema)).withColumnRenamed("page_id", "key")
+    for params in ({}, {"max_broadcast": 0}):
+        out = url_rules.judge(pages, df.select(F.col("page_id").alias("key"), "bad"), id_col="key", params=params).collect()
+        assert len(out) == len(rows) + len(more)
+        verdict = {r.key: r.verdict for r in out}
+        assert {verdict[k] for k in (1000, 1001, None)} == {"block"} and verdict[1003] == "allow"
+        assert all((verdict[i] == "block") == bad for i, _, bad in rows)
+    assert url_rules.judge(pages.limit(0), df.select(F.col("page_id").alias("key"), "bad"), id_col="key").count() == 0
+    assert url_rules.mine(labelled.limit(0)).count() == 0 and url_rules.mine(labelled.where("not bad")).count() == 0
+
+
+def test_many_frequent_tokens_are_mined_in_baskets(spark):
+    items = spark.createDataFrame([([f"t{k:02}" for k in range(25)],), (["a"],), ([f"u{k}" for k in range(9)],)], "items array<string>")
+    for row in items.select("items", url_rules.baskets(F.col("items"), 9, 3).alias("b")).collect():
+        assert all(len(b) <= 9 for b in row.b) and {c for b in row.b for c in itertools.combinations(sorted(b), 3)} == set(itertools.combinations(row.items, 3)) if len(row.items) > 2 else row.b == [row.items]
+    urls = [(i, "http://a.b/" + "/".join(f"s{k}" for k in range(40)), True) for i in range(200)]  # once ran without end
+    rules = url_rules.minimal(url_rules.mine(labelled_of(spark.createDataFrame(urls, "page_id long, url string, bad boolean"))))
+    assert rules.count() == 42 and rules.where(F.size("tokens") > 1).count() == 0
+
+
+def test_labels_by_path(spark, sf):
+    pages = spark.createDataFrame([(1, "http://a.b/en/7?x"), (2, "http://a.b/en/7.html#t"), (3, "http://a.b/8/"), (4, "http://a.b/x9"), (5, None), (None, "http://a.b/8"), (6, "http://a.b/99999999999999999999")], "page_id long, url string")
+    labels = spark.createDataFrame([(7, 1, 0), (7, 0, 0), (8, 1, 0), (9, 0, 1), (None, 0, 0), (1, 0, 1)], "doc_id long, quality int, toxic int")
+    assert sorted((r.page_id or 0, r.bad) for r in url_rules.labels_by_path(pages, labels).collect()) == [(0, False), (1, True), (2, True), (3, False)]
+    own, docs = common.table(spark, sf, "pages"), common.table(spark, sf, "documents")
+    named = url_rules.labels_by_path(own, docs.select("doc_id", F.lit(1).alias("quality"), F.lit(0).alias("toxic")))
+    assert named.count() == own.count()  # every page names its document
+    assert url_rules.op2_url_rules(spark, sf).count() == own.count()
 
 
 @pytest.fixture(scope="module")
@@ -93,6 +138,78 @@ def test_language(spark, sf, model):
     assert empty.langs == [] and {r.lang_pred for r in langid.predict(odd, empty).collect()} == {"und"}
 
 
+def test_any_number_of_documents_trains(spark, sf):
+    docs = common.table(spark, sf, "documents")
+    assert langid.shares({"a": 10**12, "b": 5, "c": 10**12}, 20_005) == {"a": 10_000 / 10**12, "b": 1.0, "c": 10_000 / 10**12}
+    ids = spark.range(400_000)
+    for share in (1e-4, 0.3, 0.9999999999):
+        n = ids.where(langid.chosen(F.col("id"), F.lit(share))).count()
+        assert abs(n - share * 400_000) < 6 * (share * 400_000) ** 0.5 + 1
+    # shares that no table here can be thinned by: the bound on the hash stays above zero and in proportion
+    for n in (10**12, 10**14):
+        bound = spark.range(1).select((F.lit(20_000 / n) * F.lit(2.0**63)).cast("long").alias("b")).first().b
+        assert abs(bound - 20_000 * 2**63 // n) <= 2
+    few = langid.fit(docs, max_train=40)
+    assert few.langs == sorted({r.lang for r in docs.select("lang").distinct().collect() if r.lang})
+    rare = langid.fit(docs, counts={x: 10**12 for x in few.langs[1:]} | {few.langs[0]: 5})
+    assert rare.langs == few.langs[:1]
+
+
+def plain_label(model, text, penalty):
+    """The whole prediction in plain Python: words, scores letter by letter, a path through the languages, letters counted."""
+    low, script = langid.tables()
+    words, at = [], []
+    for i, c in enumerate(text):
+        if low[ord(c)]:
+            at.append(i)
+        elif at:
+            words, at = [*words, at], []
+    words += [at] if at else []
+    if not words:
+        return "und", 0.0
+    table = model.table
+    scores = []
+    for w in words:
+        score = np.zeros(len(model.langs), np.int64)
+        letters = np.zeros(len(model.langs), np.int64)
+        for i in w:
+            own = "".join(text[j] if 0 <= j < len(text) else " " for j in (i - 1, i, i + 1))
+            bucket, places, _ = langid.trigrams(np.array([ord(c) for c in own], np.uint32))
+            score += table[bucket[places.tolist().index(1)]]
+            letters += model.allowed[script[low[ord(text[i])]]]
+        ok = 2 * letters >= len(w) if len({script[low[ord(text[i])]] for i in w}) > 1 else letters == len(w)
+        if not ok.any():
+            score[:] = 0
+        else:
+            score = np.where(ok, score, min(0, *np.where(ok, 0, score)) - 40 * langid.SCALE) if not ok.all() else score
+        scores.append(score)
+    best, back = scores[0].copy(), []
+    for row in scores[1:]:
+        come = [k if best[k] >= best.max() - penalty else int(best.argmax()) for k in range(len(row))]
+        back.append(come)
+        best = np.array([max(best[k], best.max() - penalty) for k in range(len(row))]) + row
+    path = [int(best.argmax())]
+    for come in reversed(back):
+        path.append(come[path[-1]])
+    weight = np.zeros(len(model.langs))
+    for k, w in zip(reversed(path), words):
+        weight[k] += len(w)
+    return model.langs[int(weight.argmax())], weight.max() / weight.sum()
+
+
+def test_predictions_by_brute_force(spark, sf, model):
+    rnd = random.Random(3)
+    texts = [r.text[:400] for r in common.table(spark, sf, "documents").limit(40).collect() if r.text]
+    mixed = [" ".join(rnd.choice(texts)[rnd.randrange(50) :][: rnd.randint(5, 200)] for _ in range(rnd.randint(1, 4))) for _ in range(60)]
+    mixed += ["Привет the of and", "аndа theм οf", "α", "Ж the", "the ЖЖЖ and of", "wordж" * 3]
+    df = spark.createDataFrame([(i, t, "x", 1) for i, t in enumerate(mixed)], "doc_id long, text string, lang_pred string, word long")
+    got = langid.predict(df, model)
+    assert got.columns == ["doc_id", "text", "word", "lang_pred", "score"]
+    for r in got.collect():
+        lang, share = plain_label(model, mixed[r.doc_id], 12 * langid.SCALE)
+        assert (r.lang_pred, round(r.score, 9)) == (lang, round(share, 9))
+
+
 def test_viterbi_is_best(spark, sf, model):
     rnd = random.Random(0)
     texts = [r.text for r in common.table(spark, sf, "documents").limit(50).collect()]
@@ -129,6 +246,24 @@ def test_warc(spark, tmp_path):
     kinds = {(r.page_id, r.record_type, r.refers_to) for r in got}
     assert {(0, "revisit", 3), (3, "response", None), (None, "revisit", 2), (2, "response", None), (7, "response", None), (8, "response", None)} <= kinds
     assert warc.capture_history(df.limit(0)).count() == 0
+    same = {(r.page_id, r.payload_digest, r.record_type, r.refers_to) for r in got}
+    for k, params in enumerate(({"large_bytes": 1100, "large_per_file": 1}, {"compression": "none", "records_per_file": 3, "rows_per_range": 5})):
+        path = tmp_path / f"v{k}"
+        again = warc.capture_history(df, str(path), {"rows_per_range": 4} | params).collect()
+        assert {(r.page_id, r.payload_digest, r.record_type, r.refers_to) for r in again} == same
+        assert [(r.url_key, r.stamp) for r in again] == sorted((r.url_key, r.stamp) for r in again)
+    for r in again:  # without compression a record can be sought
+        with open(r.path.removeprefix("file:"), "rb") as f:
+            f.seek(r.offset)
+            assert f.read(r.length).startswith(b"WARC/1.1") and r.length > 0
+
+
+def test_warc_takes_any_id(spark, tmp_path):
+    ids = [0, -1, 10**13, 2**62, 2**63 - 1, 2**63 - 2, -(2**63), 2**53 + 1]
+    rows = [(i, f"http://a.b/{i}", ("x" * 1500 if i > 0 else "y")) for i in ids] + [(None, None, None)]
+    got = warc.capture_history(spark.createDataFrame(rows, "page_id long, url string, html string"), str(tmp_path / "w"), {"records_per_file": 2, "rows_per_range": 3}).collect()
+    assert sorted((r.page_id for r in got), key=lambda i: (i is None, i)) == [*sorted(ids), None]
+    assert {r.page_id for r in got if r.refers_to == 2**63 - 1} == {i for i in ids if i > 0 and i != 2**63 - 1}
 
 
 def test_block_max_wand_and_screen(spark, sf):
@@ -194,16 +329,58 @@ def test_line_templates(spark, sf):
                 assert (x in left) <= (r.doc_id == min(ids))
 
 
-def test_templates_do_not_depend_on_max_leaf(spark):
+def dropped(rows, p):
+    """The template tree in plain Python: leaves, leaders in order of frequency and text, documents counted, all but the first lose the line."""
+    p = line_templates.PARAMS | p
+    leaves, least_of = {}, {}
+    for number, (_, text) in enumerate(rows):
+        for leaf, h, line, _, least in line_templates.lines_of(text, p):
+            leaves.setdefault(leaf, {}).setdefault(line, set()).add(number)
+            least_of[leaf] = least
+    first = {}
+    for leaf, lines in leaves.items():
+        leaders = []
+        groups = {}
+        for line in sorted(lines, key=lambda x: (-len(lines[x]), x)):
+            tokens = line.split(" ")
+            fits = lambda head: len(head) == len(tokens) and sum(x == y or line_templates.WILD in (x, y) for x, y in zip(head, tokens)) / len(tokens) >= p["similarity"]
+            lead = next((h for h in leaders if fits(h.split(" "))), None)
+            if lead is None:
+                lead = line
+                leaders.append(line)
+            groups.setdefault(lead, []).append(line)
+        for own in groups.values():
+            numbers = set().union(*(lines[x] for x in own))
+            docs = {rows[k][0] for k in numbers} - {None}
+            if len(docs) + sum(rows[k][0] is None for k in numbers) >= least_of[leaf]:
+                for x in own:
+                    first[x, leaf] = min(docs, default=None)
+    keep = {}
+    for (line, _), doc in first.items():
+        keep[line] = doc if line not in keep else keep[line] if doc is None else doc if keep[line] is None else min(doc, keep[line])
+    out = []
+    for i, text in rows:
+        gone = {n for _, _, line, n, _ in line_templates.lines_of(text, p) if line in keep and (i is None or keep[line] != i)}
+        out.append(None if text is None else "\n".join(x for n, x in enumerate(text.split("\n")) if n not in gone))
+    return out
+
+
+def test_templates_by_brute_force(spark, sf):
     rnd = random.Random(4)
     rows = [(i, f"Posted in forum name{'abcdefghij'[i % 10]}{'abcdefghij'[i // 10]}x") for i in range(60)]
-    rows += [(100 + i, "one of the " + " ".join(rnd.choice("pqr") for _ in range(6))) for i in range(150)]
-    df = spark.createDataFrame(rows, "doc_id long, text string")
-    whole = {r.doc_id: r.text for r in line_templates.drop_templates(df).collect()}
-    assert whole[0] == rows[0][1] and all(whole[i] == "" for i in range(1, 60))
-    assert 1 < sum(whole[100 + i] != "" for i in range(150)) < 150
-    for most in (40,):
-        assert {r.doc_id: r.text for r in line_templates.drop_templates(df, params={"max_leaf": most}).collect()} == whole
+    rows += [(100 + i, "one of the " + " ".join(rnd.choice("pqr") for _ in range(6)) + "\n" + "two of the " + " ".join(rnd.choice("pqr") for _ in range(4))) for i in range(150)]
+    rows += [(300 + i, f"entry {i} of {rnd.choice('ab')} {rnd.choice('abcd')} at {i}:{i} {rnd.choice('xyz')}") for i in range(40)]
+    rows += [(None, rows[3][1]), (None, None), (7, rows[7][1]), (7, rows[8][1]), (400, ""), (401, "x " * 5000)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").withColumns({c: F.lit(1) for c in ("n_dropped", "h", "_row", "_gone")})
+    want = dropped(rows, {})
+    assert want[0] == rows[0][1] and all(want[i] == "" for i in range(1, 60)) and 1 < sum(x != r[1] for x, r in zip(want[60:210], rows[60:210]))
+    for params in ({}, {"max_leaf": 2}, {"max_leaf": 30}, {"max_broadcast": 0}):
+        out = line_templates.drop_templates(df, params=params)
+        assert out.columns == ["doc_id", "text", "h", "_row", "_gone", "n_dropped"]
+        assert sorted(((r.doc_id, r.text) for r in out.collect()), key=str) == sorted(((i, w) for (i, _), w in zip(rows, want)), key=str)
+    docs = [(r.doc_id, r.text) for r in common.table(spark, sf, "documents").collect()]
+    got = line_templates.op7_line_templates(spark, sf).collect()
+    assert sorted((r.doc_id, r.text) for r in got) == sorted((i, w) for (i, _), w in zip(docs, dropped(docs, {})))
 
 
 def test_long_and_unspaced_lines(spark):
@@ -275,10 +452,29 @@ def test_near_duplicates(spark):
         got = {r.doc_id: (r.n_shingles, r.component_id, r.kept) for r in minhash.near_duplicates(df, params=params).collect()}
         assert got == {i: (n, c, i == c) for i, (n, c) in near_duplicates(rows).items()}
     assert minhash.near_duplicates(df.limit(0)).count() == 0
+    # rows that repeat an id are one document
+    a, b, c, d = ("".join(f"{x}{k} " for k in range(60)) for x in "abcd")
+    several = spark.createDataFrame([(1, a), (1, b), (2, a + "end"), (3, b + "end"), (4, c), (5, c), (5, d), (6, d + "end"), (7, a + c), (1, a)], "doc_id long, text string")
+    got = sorted((r.doc_id, r.component_id, r.kept) for r in minhash.near_duplicates(several).collect())
+    assert got == [(1, 1, True)] * 3 + [(2, 1, False), (3, 1, False), (4, 4, True), (5, 4, False), (5, 4, False), (6, 4, False), (7, 7, True)]
     twice = spark.createDataFrame([(None, "a b"), (1, "a b"), (1, "a b"), (2, "c")], "doc_id long, text string")
     assert sorted((r.doc_id or 0, r.component_id, r.kept) for r in minhash.near_duplicates(twice).collect()) == [(0, 1, True), (1, 1, True), (1, 1, True), (2, 2, True)]
 
 
+def test_classes_are_confirmed(spark):
+    p = minhash.PARAMS
+    five = "one two three four five"
+    rows = [(1, five), (2, five.upper() + " "), (3, "a b c d e a b c d e a b"), (4, "b c d e a b c d e a b c"), (5, "other words"), (6, "other  words"), (None, "other words"), (7, "not the same")]
+    docs = minhash.own(spark.createDataFrame(rows, "doc_id long, text string"), "doc_id", "text")
+    base = common.cut(minhash.sketches(docs, "id", "text", p))
+    for wrong in (False, True):  # as if two sets had one sum
+        own = base.withColumns({"fp1": F.lit(1).cast("long"), "fp2": F.lit(1).cast("long"), "n": F.lit(1).cast("long")}).where("id >= 5 or id is null") if wrong else base
+        classes = own.groupBy("fp1", "fp2", "n").agg(F.min("id").alias("rep_id"), F.min_by("th", "id").alias("rep_th"), F.count("*").alias("members"))
+        classes = common.cut(classes.withColumn("key", F.monotonically_increasing_id()))
+        assert classes.where("members > 1").count() == (1 if wrong else 3)
+        assert (minhash.differing(docs, own, classes, p).count() == 1) == wrong
+
+
 def test_bayes_plan():
     plan = minhash.least_matches(0.85, 168, 24, 1e-6)
     assert plan[-1][0] == 168 and all(a[1] < b[1] for a, b in zip(plan, plan[1:]))
