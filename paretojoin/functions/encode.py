@@ -6,7 +6,7 @@ from dataclasses import dataclass
 from functools import reduce
 
 import numpy as np
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..plans.spec import Pref
@@ -124,6 +124,7 @@ class Side:
     tag: str
     bits: int
     depth: int
+    rows: int | None = None
 
     @property
     def d(self) -> int:
@@ -133,17 +134,39 @@ class Side:
         return f"_{self.tag}_{what}"
 
 
-def encode_side(df: DataFrame, prefs: list[Pref], tag: str, scaling: str, nulls: str, depth: int, bits: int | None = None) -> Side:
-    """Narrow expressions on df after one aggregate for the scale."""
+def observed_scaler(codes: list[str], values: dict) -> Scaler:
+    """The linear scaler from smallest and largest codes that a write has observed (names lo0, hi0, ...)."""
+    ends = [(values[f"lo{i}"], values[f"hi{i}"]) for i in range(len(codes))]
+    return Scaler("minmax", tuple((a, b) if a is not None and np.isfinite([a, b]).all() else (0.0, 0.0) for a, b in ends))
+
+
+def extremes(codes: list[str]) -> list[Column]:
+    """The aggregates of observed_scaler, and n, the number of rows."""
+    return [F.count(F.lit(1)).alias("n"), *[f(c).alias(f"{k}{i}") for i, c in enumerate(codes) for f, k in ((F.min, "lo"), (F.max, "hi"))]]
+
+
+def encode_side(df: DataFrame, prefs: list[Pref], tag: str, scaling: str, nulls: str, depth: int, bits: int | None = None, keep=None) -> Side:
+    """Narrow expressions on df after one aggregate for the scale.
+
+    keep: stores a frame and returns it as a table. It is called first if df is not a plain scan, so that what
+    df costs is paid once; its scale is then observed while it is written.
+    """
     out, raw = coded(df, prefs, nulls, tag)
     d = len(raw)
     bits = bits or min(10, 62 // max(d, 1))
     depth = min(depth, d * bits)
-    scaler = fit_scaler(out, raw, scaling)
+    values = None
+    if keep is not None and "Exchange" in out._jdf.queryExecution().executedPlan().toString():
+        seen = Observation()
+        out = keep(out.observe(seen, *extremes(raw)))
+        values = seen.get
+    elif scaling == "minmax":
+        values = out.agg(*extremes(raw)).first().asDict()
+    scaler = observed_scaler(raw, values) if scaling == "minmax" else fit_scaler(out, raw, scaling)
     scaled = [f"_{tag}n{i}" for i in range(d)]
     out = out.withColumns({s: F.coalesce(scaler.scaled(i, F.col(r)), F.lit(0.0)) for i, (s, r) in enumerate(zip(scaled, raw, strict=True))})
     one = d == 1
     cells = [grid_code(F.col(s), bits) for s in scaled]
     out = out.withColumns({f"_{tag}_max": F.col(scaled[0]) if one else F.greatest(*scaled), f"_{tag}_min": F.col(scaled[0]) if one else F.least(*scaled), f"_{tag}_z": zcode(cells, bits)})
     out = out.withColumn(f"_{tag}_region", region_prefix(F.col(f"_{tag}_z"), depth, d, bits))
-    return Side(out, raw, tag, bits, depth)
+    return Side(out, raw, tag, bits, depth, None if values is None else values["n"])

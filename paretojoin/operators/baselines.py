@@ -13,8 +13,7 @@ from ..functions.encode import Side, coded, encode_side
 from ..plans.shared import Metrics, cut
 from ..plans.spec import Spec, dominates
 from .bounds import Marks
-from .layers import layered
-from .paretojoins import Run, beaten_by, one_sided_preferences
+from .paretojoins import Run, Stored, _numbers, both, one_sided_preferences
 from .skyline import MAX_POINTS, by_group, seed_points, skyline, sky, vectors, without_beaten
 
 
@@ -42,11 +41,10 @@ def naive_sql(spec: Spec) -> DataFrame:
     left, lc = coded(spec.left, spec.left_prefs, spec.nulls, "l")
     right, rc = coded(spec.right, spec.right_prefs, spec.nulls, "r")
     codes = lc + rc
-    spec.joined(left, right).createOrReplaceTempView("_pareto_joined")
     at_least = " AND ".join(f"q.{c} >= p.{c}" for c in codes)
     more = " OR ".join(f"q.{c} > p.{c}" for c in codes)
     cols = ", ".join(f"p.`{c}`" for c in spec.columns)
-    return spec.spark.sql(f"SELECT {cols} FROM _pareto_joined p WHERE NOT EXISTS (SELECT 1 FROM _pareto_joined q WHERE {at_least} AND ({more}))")
+    return spec.spark.sql(f"SELECT {cols} FROM {{joined}} p WHERE NOT EXISTS (SELECT 1 FROM {{joined}} q WHERE {at_least} AND ({more}))", joined=spec.joined(left, right))
 
 
 def covered(seen: Side, marks: Marks, other_top: float) -> np.ndarray:
@@ -81,19 +79,21 @@ def sort_first_join(spec: Spec, pull: str = "round_robin", block: int | None = N
 
     A new block meets the seen rows of the other side. Pruning is row by row: a row is left out once a result
     reaches it and the result's companion lies above the other frontier. The scan ends when seen rows of both
-    sides and the two frontiers are covered.
+    sides and the two frontiers are covered. Rows found early can fall to later ones, so all meet all in the end.
     """
     if not spec.left_prefs or not spec.right_prefs:
         return one_sided_preferences(spec)
     t = time.time()
-    run = Run(spec, 1, metrics, "tight", max_marks)
+    run = Run(spec, 1, metrics, "tight", max_marks, keep=lambda df: cut(df, "pj-side"))
     m = run.metrics
     m.method = m.method or f"sort_first_{pull}"
-    sides, layers = {}, {}
-    for tag, side in (("l", run.left), ("r", run.right)):
-        n = side.df.count()
-        own, layers[tag] = layered(side, "batched", block or max(500, n // 8), growth)
-        sides[tag] = Side(cut(own.df, f"pj-{tag}"), own.raw, tag, own.bits, own.depth)
+
+    def stored(side: Side) -> Stored:
+        n = side.rows if side.rows is not None else side.df.count()
+        return Stored(side, "batched", block or max(500, n // 8), growth, "layers", [], 0)
+
+    sides = dict(zip("lr", both(stored, run.left, run.right)))
+    layers = {k: sides[k].layers for k in sides}
     m.prepare_s = time.time() - t
     began = time.time()
     at = {"l": 0, "r": 0}
@@ -106,19 +106,15 @@ def sort_first_join(spec: Spec, pull: str = "round_robin", block: int | None = N
             turn = "r" if turn == "l" else "l"
         other = "r" if turn == "l" else "l"
         layer = layers[turn][at[turn]]
-        name = {k: sides[k].col("layer") for k in sides}
-        new = sides[turn].df.where(F.col(name[turn]) == at[turn])
-        seen = sides[other].df.where(F.col(name[other]) < at[other])
+        new = sides[turn].read(sides[turn].number == at[turn])
+        seen = sides[other].read(sides[other].number < at[other])
         # seen rows settled for all that this side still holds need not be met again
-        seen = not_covered(seen, sides[other], covered(sides[other], run.marks, layer.top), run.counter)
+        seen = not_covered(seen, sides[other].side, covered(sides[other].side, run.marks, layer.top), run.counter)
         at[turn] += 1
         m.rows_scanned += layer.rows
         if at[other]:
-            cand = run.join(new, seen) if turn == "l" else run.join(seen, new)
-            found, n, joined = run.reduce(cand)
+            found, n, joined = run.reduce(run.join(new, seen) if turn == "l" else run.join(seen, new))
             m.join_rows += joined
-            if n and run.found:  # later bands can beat rows found before
-                run.found = [cut(beaten_by(x, found, run.codes, run.counter), "pj-still") for x in run.found]
             run.add(found, n)
         m.rounds.append({"side": turn, "top": layer.top, "rows": layer.rows})
         if at["l"] and at["r"] and len(run.marks):
@@ -126,50 +122,98 @@ def sort_first_join(spec: Spec, pull: str = "round_robin", block: int | None = N
             rest = []
             for k, o in (("l", "r"), ("r", "l")):
                 if at[o] < len(layers[o]):
-                    rest.append(not not_covered(sides[k].df.where(F.col(name[k]) < at[k]), sides[k], covered(sides[k], run.marks, top(o)), run.counter).isEmpty())
-            both = at["l"] < len(layers["l"]) and at["r"] < len(layers["r"])
+                    rest.append(not not_covered(sides[k].read(sides[k].number < at[k]), sides[k].side, covered(sides[k].side, run.marks, top(o)), run.counter).isEmpty())
+            both_open = at["l"] < len(layers["l"]) and at["r"] < len(layers["r"])
             _, scaled, bound = run.marks.side("l")
-            if both:
+            if both_open:
                 rest.append(not ((scaled > top("l")).all(axis=1) & (bound > top("r"))).any())
             if not any(rest):
                 break
         turn = other
+    if len(run.found) > 1:
+        whole = cut(sky(reduce(lambda a, b: a.unionByName(b), run.found), run.codes, run.counter), "pj-whole")
+        run.found = [whole]
     run.n_found = sum(x.count() for x in run.found)
     run.close(began)
     return run.result()
 
 
-def iterative_join(spec: Spec, metrics: Metrics | None = None) -> DataFrame:
-    """Several passes: skylines inside each key; pairs of rows that win in their own table are results at once; the rest is joined and verified."""
+def iterative_join(spec: Spec, max_passes: int = 4, metrics: Metrics | None = None) -> DataFrame:
+    """Several passes over shrinking sides, after each row's rivals of the same key are out.
+
+    A pass takes the rows that win in what is left of their own table and joins them with all that is left of the other;
+    what no kept row dominates is kept. Then the winners leave, and so do rows that a kept row reaches while its other
+    part reaches the best values left over there. Passes go on while the sides shrink by a tenth or more, `max_passes`
+    at most; then what is left is joined at once.
+    """
     if not spec.left_prefs or not spec.right_prefs:
         return one_sided_preferences(spec)
     m = metrics if metrics is not None else Metrics()
     m.method, began = m.method or "iterative", time.time()
     counter = spec.spark.sparkContext.accumulator(0)
-    sides, codes = [], []
+    sides, raws = [], []
     for k, (df, prefs, tag) in enumerate(((spec.left, spec.left_prefs, "l"), (spec.right, spec.right_prefs, "r"))):
         other, other_key = (spec.right, 1) if k == 0 else (spec.left, 0)
         own, raw = coded(df, prefs, spec.nulls, tag)
         keys = other.select(*[F.col(p[other_key]).alias(f"_k{i}") for i, p in enumerate(spec.on)]).distinct()
         own = own.join(keys, reduce(lambda a, b: a & b, [F.col(p[k]) == F.col(f"_k{i}") for i, p in enumerate(spec.on)]), "left_semi")
-        m.rows_scanned += own.count()
-        own = cut(by_group(own, raw, [p[k] for p in spec.on], counter=counter), f"pj-{tag}")
-        best = vectors(cut(sky(own, raw, counter), "pj-best"), raw)
-        top = own.sparkSession.createDataFrame([tuple(map(float, v)) for v in best], ", ".join(f"_b{i} double" for i in range(len(raw))))
-        wins = reduce(lambda a, b: a & b, [F.col(c) == F.col(f"_b{i}") for i, c in enumerate(raw)])
-        flagged = own.join(F.broadcast(top.withColumn(f"_{tag}wins", F.lit(True))), wins, "left").drop(*[f"_b{i}" for i in range(len(raw))]).withColumn(f"_{tag}wins", F.coalesce(f"_{tag}wins", F.lit(False)))
-        sides.append(cut(flagged, f"pj-{tag}wins"))
-        codes += raw
-    pairs = cut(spec.joined(*sides), "pj-pairs")
-    m.join_rows = pairs.count()
-    sure = pairs.where("_lwins and _rwins")
-    rest = beaten_by(pairs.where("not (_lwins and _rwins)"), cut(sure, "pj-sure"), codes, counter)
-    rest = cut(sky(rest, codes, counter), "pj-rest")
-    out = cut(sure.unionByName(rest).select(*spec.columns), "pj-iterative")
+        sides.append(cut(by_group(own, raw, [p[k] for p in spec.on], counter=counter), f"pj-{tag}"))
+        raws.append(raw)
+    codes = raws[0] + raws[1]
+    kept: DataFrame | None = None
+    sizes = [s.count() for s in sides]
+    while all(sizes):
+        last = len(m.rounds) >= max_passes
+        best = sides if last else [cut(sky(s, raw, counter), "pj-best") for s, raw in zip(sides, raws)]
+        seen = Observation()
+        if last:
+            new, rest = spec.joined(*sides), [s.limit(0) for s in sides]
+        else:
+            points = [_few(b, raw) for b, raw in zip(best, raws)]
+            rest = [_without(s, raw, p) for s, raw, p in zip(sides, raws, points)]
+            new = spec.joined(best[0], sides[1]).unionByName(spec.joined(rest[0], best[1]))
+        new = new.observe(seen, F.count(F.lit(1)).alias("n"))
+        new = cut(sky(new if kept is None else new.unionByName(kept), codes, counter), "pj-kept")
+        m.rows_scanned += sum(sizes)
+        m.join_rows += seen.get["n"]
+        m.rounds.append({"left": sizes[0], "right": sizes[1], "kept": (n := new.count())})
+        kept = new
+        if last:
+            break
+        marks = _numbers(kept.orderBy(*[F.desc(c) for c in codes]).limit(MAX_POINTS) if n > MAX_POINTS else kept, codes)
+        rest = [cut(r, "pj-rest") for r in rest]
+        tops = [rest[k].agg(*[F.max(c) for c in raw]).first() for k, raw in enumerate(raws)]
+        d, before = len(raws[0]), sum(sizes)
+        parts = [marks[:, :d], marks[:, d:]]
+        for k in (0, 1):
+            top = tops[1 - k]
+            if top[0] is not None and len(marks):
+                above = (parts[1 - k] >= np.array(top, float)).all(axis=1) & (parts[1 - k] > np.array(top, float)).any(axis=1)
+                rest[k] = cut(_reached(rest[k], raws[k], parts[k][above], counter), "pj-rest")
+        sides, sizes = rest, [r.count() for r in rest]
+        if sum(sizes) > 0.9 * before:
+            max_passes = len(m.rounds)
+    none = spec.joined(sides[0].limit(0), sides[1].limit(0))
+    out = cut((none if kept is None else kept).select(*spec.columns), "pj-iterative")
     m.point_checks, m.run_s, m.result_rows = counter.value, time.time() - began, out.count()
     return out
 
 
+def _few(df: DataFrame, codes: list[str]) -> DataFrame:
+    """The distinct vectors of df under other names."""
+    return df.select(*[F.col(c).alias(f"_b{i}") for i, c in enumerate(codes)]).distinct()
+
+
+def _without(df: DataFrame, codes: list[str], points: DataFrame) -> DataFrame:
+    """Rows of df whose vector is none of the points."""
+    return df.join(points, reduce(lambda a, b: a & b, [F.col(c) == F.col(f"_b{i}") for i, c in enumerate(codes)]), "left_anti")
+
+
+def _reached(df: DataFrame, raw: list[str], points: np.ndarray, counter) -> DataFrame:
+    """Rows that no point reaches in every attribute."""
+    return not_covered(df, Side(df, raw, "", 1, 1), points, counter)
+
+
 def preference_pruned_join(spec: Spec, metrics: Metrics | None = None) -> DataFrame:
     """Rows are pruned inside each key, keys by the boxes of their rows; what is left is joined and reduced."""
     if not spec.left_prefs or not spec.right_prefs:

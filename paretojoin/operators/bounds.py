@@ -137,15 +137,27 @@ class Marks:
         return (self.right, self.right_scaled, self.left_scaled.min(axis=1)) if tag == "r" else (self.left, self.left_scaled, self.right_scaled.min(axis=1))
 
 
+def mark_columns(left: Side, right: Side) -> list[str]:
+    """What a mark is made of: codes and scaled values of both parts."""
+    return [*left.raw, *right.raw, *[f"_ln{i}" for i in range(left.d)], *[f"_rn{i}" for i in range(right.d)]]
+
+
+def marks_of(rows: np.ndarray, left: Side, right: Side, most: int) -> Marks:
+    """At most `most` found rows (as mark_columns) with large bounds; any joined rows are sound marks, so the cut costs pruning, not rows."""
+    cuts = np.cumsum([left.d, right.d, left.d])
+    low = np.stack([part.min(axis=1) for part in np.split(rows, cuts, axis=1)[2:]], axis=1) if len(rows) else np.zeros((0, 2))
+    half = max(1, most // 2)
+    best = [np.argsort(-x, kind="stable")[:half] for x in (low.min(axis=1), low.max(axis=1))] if len(rows) else [np.zeros(0, np.int64)] * 2
+    return Marks(*np.split(np.unique(rows[np.union1d(*best)], axis=0), cuts, axis=1))
+
+
 def collect_marks(found: DataFrame, left: Side, right: Side, most: int) -> Marks:
-    """At most `most` found rows with large bounds; any joined rows are sound marks, so the cut costs pruning, not rows."""
-    cols = [*left.raw, *right.raw, *[f"_l{'n'}{i}" for i in range(left.d)], *[f"_r{'n'}{i}" for i in range(right.d)]]
+    """marks_of for a table of any size: the best rows by either order come to the driver."""
     half = max(1, most // 2)
-    own = found.select(*cols, F.col("_l_min"), F.col("_r_min"))
-    rows = own.orderBy(F.desc(F.least("_l_min", "_r_min"))).limit(half).collect() + own.orderBy(F.desc(F.greatest("_l_min", "_r_min"))).limit(half).collect()
-    m = np.array(sorted({tuple(r[: len(cols)]) for r in rows}), float).reshape(-1, len(cols))
-    cuts = np.cumsum([left.d, right.d, left.d])
-    return Marks(*np.split(m, cuts, axis=1))
+    own = found.select(*mark_columns(left, right), F.col("_l_min"), F.col("_r_min"))
+    rows = [r for order in (F.least, F.greatest) for r in own.orderBy(F.desc(order("_l_min", "_r_min"))).limit(half).collect()]
+    width = len(mark_columns(left, right))
+    return marks_of(np.array([tuple(r)[:width] for r in rows], float).reshape(-1, width), left, right, most)
 
 
 def reduce_marks(points: np.ndarray, bounds: np.ndarray, most: int) -> np.ndarray:
@@ -166,14 +178,24 @@ class Regions:
     layer: np.ndarray
 
 
-def region_stats(side: Side) -> DataFrame:
-    """One row for each occupied region; at most 2^depth."""
-    return side.df.groupBy(F.col(side.col("region")).alias("region")).agg(F.count("*").alias("n"), F.max(side.col("max")).alias("layer"), *[F.max(c).alias(f"top{i}") for i, c in enumerate(side.raw)])
+def region_stats(side: Side, *more: str) -> DataFrame:
+    """One row for each occupied region (and value of the columns named); at most 2^depth times those."""
+    return side.df.groupBy(F.col(side.col("region")).alias("region"), *more).agg(F.count("*").alias("n"), F.max(side.col("max")).alias("layer"), F.min(side.col("max")).alias("bottom"), *[F.max(c).alias(f"top{i}") for i, c in enumerate(side.raw)])
+
+
+def regions_of(rows: list, d: int) -> Regions:
+    """Rows of region_stats, of one layer or of several, as arrays by region."""
+    found: dict[int, list] = {}
+    for r in rows:
+        top = [r[f"top{i}"] for i in range(d)]
+        old = found.get(r["region"])
+        found[r["region"]] = [r["n"], top, r["layer"]] if old is None else [old[0] + r["n"], [max(a, b) for a, b in zip(old[1], top)], max(old[2], r["layer"])]
+    at = sorted(found)
+    return Regions(np.array(at, np.int64), np.array([found[k][0] for k in at], np.int64), np.array([found[k][1] for k in at], float).reshape(-1, d), np.array([found[k][2] for k in at], float))
 
 
 def collect_regions(side: Side) -> Regions:
-    rows = region_stats(side).orderBy("region").collect()
-    return Regions(*(np.array(x, t).reshape(shape) for x, t, shape in (([r[0] for r in rows], np.int64, -1), ([r[1] for r in rows], np.int64, -1), ([list(r[3:]) for r in rows], float, (-1, side.d)), ([r[2] for r in rows], float, -1))))
+    return regions_of(region_stats(side).collect(), side.d)
 
 
 def flat_bounds(regions: Regions, side: Side, marks: Marks, corner: str = "tight", lossless: bool = False) -> tuple[np.ndarray, int]:

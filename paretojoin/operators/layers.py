@@ -32,7 +32,7 @@ def thresholds(df: DataFrame, value: str, n: int, first: int, growth: int) -> li
     return sorted(set(df.agg(F.percentile_approx(value, shares, 10_000)).first()[0]), reverse=True)
 
 
-def assign_layers(df: DataFrame, value: str, mode: str = "batched", first: int | None = None, growth: int = 4, name: str = "_layer") -> DataFrame:
+def assign_layers(df: DataFrame, value: str, mode: str = "batched", first: int | None = None, growth: int = 4, name: str = "_layer", n: int | None = None) -> DataFrame:
     """df with its layer number, 0 for the best. exact: one for each distinct value; batched: growing bands; none: one for all.
 
     Numbers come from a small table of values or from a few thresholds, never from a window over all rows.
@@ -47,7 +47,7 @@ def assign_layers(df: DataFrame, value: str, mode: str = "batched", first: int |
         return df.join(F.broadcast(small), F.col(value) == F.col("_v")).drop("_v")
     if mode != "batched":
         raise ValueError(f"no layering {mode}")
-    n = df.count()
+    n = df.count() if n is None else n
     edges = thresholds(df, value, n, first or max(1_000, n // 64), growth)
     return df.withColumn(name, sum(((F.col(value) < e).cast("int") for e in edges), F.lit(0)))
 
@@ -62,7 +62,8 @@ def extreme_point(top: float, d: int) -> list[float]:
     return [top] * d
 
 
-def layered(side: Side, mode: str, first: int | None, growth: int) -> tuple[Side, list[Layer]]:
+def layered(side: Side, mode: str, first: int | None, growth: int) -> Side:
+    """The side with its layer numbers."""
     name = side.col("layer")
-    df = assign_layers(side.df, side.col("max"), mode, first, growth, name)
-    return Side(df, side.raw, side.tag, side.bits, side.depth), layer_list(df, side.col("max"), name)
+    df = assign_layers(side.df, side.col("max"), mode, first, growth, name, side.rows)
+    return Side(df, side.raw, side.tag, side.bits, side.depth, side.rows)

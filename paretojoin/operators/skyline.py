@@ -12,6 +12,8 @@ from ..plans.spec import Pref, dominates
 
 #: Vectors that may go to every executor at once; more go in several blocks.
 MAX_POINTS = 100_000
+#: Cells of a grid over all attributes.
+MAX_CELLS = 4_096
 
 
 def beaten(rows: np.ndarray, points: np.ndarray, step: int = 512) -> tuple[np.ndarray, int]:
@@ -74,9 +76,13 @@ def _matrix(batch, codes: list[str]) -> np.ndarray:
     return np.stack([batch.column(c).to_numpy(zero_copy_only=False).astype(float) for c in codes], axis=1) if batch.num_rows else np.zeros((0, len(codes)))
 
 
-def local_skyline(df: DataFrame, codes: list[str], counter=None) -> DataFrame:
-    """Skyline of each partition: the rows kept so far meet each batch, as sky(S + new) = sky(sky(S) + new)."""
+def local_skyline(df: DataFrame, codes: list[str], counter=None, points: np.ndarray | None = None) -> DataFrame:
+    """Skyline of each partition: the rows kept so far meet each batch, as sky(S + new) = sky(sky(S) + new).
+
+    points: a few known vectors that go to every task; rows that one of them dominates fall before they meet others.
+    """
     ship_package(df.sparkSession)
+    sent = df.sparkSession.sparkContext.broadcast(points) if points is not None and len(points) else None
 
     def rows(batches):
         import pyarrow as pa
@@ -85,6 +91,11 @@ def local_skyline(df: DataFrame, codes: list[str], counter=None) -> DataFrame:
         for b in batches:
             if not b.num_rows:
                 continue
+            if sent is not None:
+                bad, checks = beaten(_matrix(b, codes), sent.value)
+                if counter is not None:
+                    counter.add(checks)
+                b = b.filter(pa.array(~bad))
             both = b if held is None else pa.concat_batches([held, b])
             keep, checks = sky_mask(_matrix(both, codes))
             if counter is not None:
@@ -142,6 +153,8 @@ def sky(df: DataFrame, codes: list[str], counter=None, max_points: int = MAX_POI
     out = left
     for k in range(blocks):
         out = without_beaten(out, codes, vectors(marked.where(F.col("_block") == k), codes), counter)
+        if k % 4 == 3:  # a task holds a few blocks at a time, and later blocks meet fewer rows
+            out = cut(out, "sky-blocks")
     return out
 
 
@@ -162,15 +175,18 @@ def antijoin(df: DataFrame, codes: list[str]) -> DataFrame:
 def grid(df: DataFrame, codes: list[str], cells: int = 8, counter=None) -> DataFrame:
     """Cells over all attributes: a cell whose upper corner an occupied cell's lower corner beats is dropped whole.
 
-    The table of occupied cells has at most cells^d rows; it is judged by the kernel before the rows are.
+    The table of occupied cells has at most MAX_CELLS rows, fewer cells an attribute being taken for many attributes.
     """
     scaler = fit_scaler(df, codes)
-    bits = max(1, (cells - 1).bit_length())
+    most = max(1, int(MAX_CELLS ** (1 / len(codes)) + 1e-9).bit_length() - 1)
+    bits = min(max(1, (cells - 1).bit_length()), most)
     names = [f"_c{i}" for i in range(len(codes))]
     placed = df.withColumns({n: grid_code(F.coalesce(scaler.scaled(i, F.col(c)), F.lit(0.0)), bits) for i, (n, c) in enumerate(zip(names, codes, strict=True))})
     occupied = vectors(placed, names)
     # cell q beats cell p outright if it is higher in every attribute
-    dead, _ = beaten(occupied, np.zeros((0, len(codes)))) if not len(occupied) else (np.array([((occupied > c).all(axis=1)).any() for c in occupied]), 0)
+    dead = np.zeros(len(occupied), bool)
+    for a in range(0, len(occupied), 256):
+        dead[a : a + 256] = (occupied[None] > occupied[a : a + 256, None]).all(axis=2).any(axis=1)
     live = df.sparkSession.createDataFrame([tuple(int(v) for v in c) for c in occupied[~dead]], ", ".join(f"{n} long" for n in names))
     return sky(placed.join(F.broadcast(live), names, "left_semi").drop(*names), codes, counter)
 
@@ -322,11 +338,23 @@ def skyline(df: DataFrame, prefs: list, algo: str = "auto", partition_by: list[s
     return out.drop(*codes)
 
 
-def skyband(df: DataFrame, prefs: list, k: int, nulls: str = "drop") -> DataFrame:
+def dominators(rows: np.ndarray, points: np.ndarray, weight: np.ndarray, step: int = 256) -> np.ndarray:
+    """For each row the sum of the weights of the points that dominate it."""
+    out = np.zeros(len(rows), np.int64)
+    for a in range(0, len(rows), step):
+        x = rows[a : a + step, None]
+        for b in range(0, len(points), 4096):
+            y = points[None, b : b + 4096]
+            out[a : a + step] += ((y >= x).all(axis=2) & (y > x).any(axis=2)) @ weight[b : b + 4096]
+    return out
+
+
+def skyband(df: DataFrame, prefs: list, k: int, nulls: str = "drop", max_points: int = MAX_POINTS) -> DataFrame:
     """Rows that fewer than k rows dominate. A row beaten by k rows of its partition is out before any merge.
 
     What stays is counted against the partial bands alone: a dominator left out has itself k dominators
-    that were kept or again so replaced, all of which dominate the row.
+    that were kept or again so replaced, all of which dominate the row. The bands' vectors go to every task with
+    the number of their rows, in blocks of max_points; rows that have met k dominators meet no further block.
     """
     prefs = [p if isinstance(p, Pref) else Pref(*([p] if isinstance(p, str) else p)) for p in prefs]
     data, codes = coded(df, prefs, nulls, "s")
@@ -339,14 +367,26 @@ def skyband(df: DataFrame, prefs: list, k: int, nulls: str = "drop") -> DataFram
         for b in batches:
             both = b if held is None else pa.concat_batches([held, b])
             m = _matrix(both, codes)
-            n = np.array([((m >= x).all(axis=1) & (m > x).any(axis=1)).sum() for x in m])
-            held = both.filter(pa.array(n < k))
+            held = both.filter(pa.array(dominators(m, m, np.ones(len(m), np.int64)) < k))
         if held is not None:
             yield held
 
     band = cut(data.mapInArrow(local, data.schema), "skyband")
-    points = band.groupBy(*codes).agg(F.count("*").alias("_n")).select(*[F.col(c).alias(f"_q{i}") for i, c in enumerate(codes)], "_n")
-    rows = band.groupBy(*codes).agg(F.count("*").alias("_same")).drop("_same")
-    worse: Column = dominates([F.col(f"_q{i}") for i in range(len(codes))], [F.col(c) for c in codes])
-    out = rows.join(points, worse, "left").groupBy(*codes).agg(F.coalesce(F.sum("_n"), F.lit(0)).alias("_above")).where(F.col("_above") < k).drop("_above")
-    return band.join(out, codes, "left_semi").drop(*codes)
+    points = cut(band.groupBy(*codes).agg(F.count("*").alias("_n")), "skyband-points")
+    blocks = max(1, -(-points.count() // max_points))
+    counted = points.select(*codes, F.lit(0).cast("long").alias("_above"))
+    for i in range(blocks):
+        part = points.where(F.pmod(F.xxhash64(*codes), F.lit(blocks)) == i).toArrow()
+        sent = df.sparkSession.sparkContext.broadcast((np.stack([part.column(c).to_numpy().astype(float) for c in codes], axis=1), part.column("_n").to_numpy()))
+
+        def count(batches, sent=sent):
+            import pyarrow as pa
+
+            for b in batches:
+                above = b.column("_above").to_numpy() + dominators(_matrix(b, codes), *sent.value)
+                yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(above)], names=b.schema.names).filter(pa.array(above < k))
+
+        counted = counted.mapInArrow(count, counted.schema)
+        if i % 4 == 3:
+            counted = cut(counted, "skyband-blocks")
+    return band.join(counted.select(*codes), codes, "left_semi").drop(*codes)

@@ -47,18 +47,19 @@ def choose_method(spec: Spec, rows: int | None = None) -> str:
     return "join_then_skyline" if (joined_rows(spec) if rows is None else rows) <= TINY else "oneshot"
 
 
-def pareto_join(left: DataFrame, right: DataFrame, on, left_prefs: list, right_prefs: list, method: str = "auto", nulls: str = "drop", scaling: str = "minmax", lossless: bool = False, **opts) -> DataFrame:
+def pareto_join(left: DataFrame, right: DataFrame, on, left_prefs: list, right_prefs: list, method: str = "auto", nulls: str = "drop", scaling: str = "minmax", lossless: bool = False, expected_rows: int | None = None, **opts) -> DataFrame:
     """Joined rows that no other joined row dominates; equal vectors all stay.
 
     on: a column name, or (left, right) pairs. Preferences: Pref, (column, "MAX" or "MIN"), or a column name.
     Rows with a null key never join; with nulls="drop" rows with a null or NaN preference are left out,
     with "worst" such a value is below all others. A filter on the result is not the same as one on an input.
+    expected_rows: about how many rows join, where that is known; "auto" then counts nothing.
     """
-    return run_spec(Spec(left, right, on, left_prefs, right_prefs, nulls, scaling, lossless), method, **opts)
+    return run_spec(Spec(left, right, on, left_prefs, right_prefs, nulls, scaling, lossless), method, expected_rows, **opts)
 
 
-def run_spec(spec: Spec, method: str = "auto", **opts) -> DataFrame:
-    method = choose_method(spec) if method == "auto" else method
+def run_spec(spec: Spec, method: str = "auto", expected_rows: int | None = None, **opts) -> DataFrame:
+    method = choose_method(spec, expected_rows) if method == "auto" else method
     if method == "one_sided_preferences":
         return P.one_sided_preferences(spec)
     if method not in METHODS:

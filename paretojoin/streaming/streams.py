@@ -54,22 +54,33 @@ def window_skyline(batch: DataFrame) -> DataFrame:
 class RunningSkyline:
     """foreachBatch sink: the skyline of each group so far, as sky(S + new) = sky(sky(S) + new).
 
-    Every batch reads the last state and writes the next one under its number, so a batch that is run
-    again gives the same state.
+    Every batch reads the state of the largest number below its own and writes the next one under its number, so
+    a batch that is run again gives the same state, and a restarted stream finds its state in the folder. A state
+    counts once it is written whole.
     """
 
     def __init__(self, path: str, prefs: list, keys: list[str]):
-        self.path, self.prefs, self.keys, self.last = path, prefs, keys, None
+        self.path, self.prefs, self.keys = path, prefs, keys
+
+    def numbers(self, spark: SparkSession) -> list[int]:
+        """Numbers of the states that are whole, by Hadoop's own file system."""
+        where = spark._jvm.org.apache.hadoop.fs.Path(self.path)
+        fs = where.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf())
+        if not fs.exists(where):
+            return []
+        found = [s.getPath() for s in fs.listStatus(where)]
+        done = spark._jvm.org.apache.hadoop.fs.Path
+        return sorted(int(p.getName()) for p in found if p.getName().isdigit() and fs.exists(done(p, "_SUCCESS")))
 
     def __call__(self, batch: DataFrame, number: int) -> None:
         spark = batch.sparkSession
-        if self.last is not None:
-            batch = batch.unionByName(spark.read.parquet(f"{self.path}/{self.last}"))
+        before = [k for k in self.numbers(spark) if k < number]
+        if before:
+            batch = batch.unionByName(spark.read.schema(batch.schema).parquet(f"{self.path}/{before[-1]}"))
         skyline(batch, self.prefs, partition_by=self.keys).write.mode("overwrite").parquet(f"{self.path}/{number}")
-        self.last = number
 
     def state(self, spark: SparkSession) -> DataFrame:
-        return spark.read.parquet(f"{self.path}/{self.last}")
+        return spark.read.parquet(f"{self.path}/{self.numbers(spark)[-1]}")
 
 
 def with_static(events: DataFrame, static: DataFrame, key: str) -> DataFrame:

@@ -14,7 +14,7 @@ from functools import partial
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .functions.encode import encode_side, grid_code, region_corners, region_prefix, zcode
+from .functions.encode import Side, encode_side, grid_code, region_corners, region_prefix, with_layer_max, zcode
 from .operators import bounds as B
 from .operators.relational import asof_join, interval_join, range_join
 from .operators.skyline import skyband, skyline
@@ -150,6 +150,9 @@ ABLATIONS = {
     "tsl_no_stop": ("twosided", {"early_stop": False}),
     "tsl_independent_stop": ("twosided", {"stop": "independent"}),
     "tsl_cross_mark": ("twosided", {"cross_mark": True}),
+    "tsl_trie": ("twosided", {"bookkeeping": "trie", "depth": 6}),
+    "osl_bucketed": ("onesided", {"storage": "bucketed"}),
+    "tsl_bucketed": ("twosided", {"storage": "bucketed"}),
     "oneshot_grouped": ("oneshot", {"group": "always"}),
 }
 
@@ -162,15 +165,18 @@ def workload(spark: SparkSession, sf_dir: str, name: str, method: str = "auto",
 
 QUERIES: dict = {f"pj_{n}": partial(workload, name=n) for n in WORKLOADS}
 ORACLES: dict[str, str] = {f"pj_{n}": w.oracle() for n, w in WORKLOADS.items()}
-for _n in ("part_supply", "customer_orders", "mixed_min_max"):
+#: Every method on three workloads; those that the experiments compare on all others.
+FULL, COMPARED = ("part_supply", "customer_orders", "mixed_min_max"), ("osl", "tsl", "sfb_rr", "sfb_ap")
+for _n in WORKLOADS:
     for _v, (_m, _o) in VARIANTS.items():
-        QUERIES[f"pj_{_n}_{_v}"] = partial(workload, name=_n, method=_m, opts=_o)
-        ORACLES[f"pj_{_n}_{_v}"] = ORACLES[f"pj_{_n}"]
+        if _n in FULL or _v in COMPARED and _n not in ("part_line", "all_max"):
+            QUERIES[f"pj_{_n}_{_v}"] = partial(workload, name=_n, method=_m, opts=_o)
+            ORACLES[f"pj_{_n}_{_v}"] = ORACLES[f"pj_{_n}"]
 for _v, (_m, _o) in ABLATIONS.items():
     QUERIES[f"pj_part_line_{_v}"] = partial(workload, name="part_line", method=_m, opts=_o)
     ORACLES[f"pj_part_line_{_v}"] = ORACLES["pj_part_line"]
-QUERIES["not_exists_skyline"] = partial(workload, name="sparse_rate", method="naive_sql")
-ORACLES["not_exists_skyline"] = ORACLES["pj_sparse_rate"]
+QUERIES["not_exists_skyline"] = partial(workload, name="customer_split", method="naive_sql")
+ORACLES["not_exists_skyline"] = ORACLES["pj_customer_split"]
 
 
 def query(oracle: str | None = None):
@@ -186,12 +192,10 @@ def query(oracle: str | None = None):
 # --- parts of the methods -------------------------------------------------------------------------------
 
 
-@query("SELECT p_partkey, greatest((p_size - (SELECT min(p_size) FROM part)) / CAST((SELECT max(p_size) - min(p_size) FROM part) AS DOUBLE), (50 - p_size) / CAST(50 AS DOUBLE)) AS layer_max FROM part")
+@query("SELECT p_partkey, greatest((CAST(p_size AS DOUBLE) - (SELECT min(p_size) FROM part)) / (SELECT max(p_size) - min(p_size) FROM part), (p_retailprice - (SELECT min(p_retailprice) FROM part)) / (SELECT max(p_retailprice) - min(p_retailprice) FROM part)) AS layer_max FROM part")
 def layer_values(spark, sf_dir):
-    p = table(spark, sf_dir, "part", "p_partkey", "p_size")
-    ends = p.agg(F.min("p_size").alias("lo"), F.max("p_size").alias("hi"))
-    one = (F.col("p_size") - F.col("lo")) / (F.col("hi") - F.col("lo")).cast("double")
-    return p.join(F.broadcast(ends)).select("p_partkey", F.greatest(one, (50 - F.col("p_size")) / F.lit(50.0)).alias("layer_max"))
+    side = encode_side(table(spark, sf_dir, "part", "p_partkey", "p_size", "p_retailprice"), [Pref("p_size"), Pref("p_retailprice")], "l", "minmax", "drop", 4)
+    return with_layer_max(side.df, ["_ln0", "_ln1"]).select("p_partkey", "layer_max")
 
 
 @query("SELECT CAST(dense_rank() OVER (ORDER BY p_size DESC) - 1 AS BIGINT) AS layer, n FROM (SELECT p_size, count(*) AS n FROM part GROUP BY p_size)")
@@ -220,10 +224,16 @@ def zcodes(spark, sf_dir):
     return _grid(spark, sf_dir).select("l_orderkey", "l_partkey", "l_linenumber", zcode([F.col("q"), F.col("s")], 6).alias("z"))
 
 
-@query(f"SELECT ({_duck_z()}) >> 8 AS region, count(*) AS n, max(q) AS top_q, max(s) AS top_s FROM ({_GRID}) GROUP BY 1")
+def _side(spark, sf_dir) -> Side:
+    """The grid as an encoded side whose cells are its whole numbers."""
+    g = _grid(spark, sf_dir)
+    df = g.withColumns({"_r0": F.col("q").cast("double"), "_r1": F.col("s").cast("double"), "_r_max": F.greatest("q", "s").cast("double")})
+    return Side(df.withColumn("_r_region", region_prefix(zcode([F.col("q"), F.col("s")], 6), 4, 2, 6)), ["_r0", "_r1"], "r", 6, 4)
+
+
+@query(f"SELECT ({_duck_z()}) >> 8 AS region, count(*) AS n, CAST(max(q) AS DOUBLE) AS top_q, CAST(max(s) AS DOUBLE) AS top_s, CAST(max(greatest(q, s)) AS DOUBLE) AS layer FROM ({_GRID}) GROUP BY 1")
 def region_stats(spark, sf_dir):
-    g = _grid(spark, sf_dir).withColumn("region", region_prefix(zcode([F.col("q"), F.col("s")], 6), 4, 2, 6))
-    return g.groupBy("region").agg(F.count("*").alias("n"), F.max("q").alias("top_q"), F.max("s").alias("top_s"))
+    return B.region_stats(_side(spark, sf_dir)).select("region", "n", F.col("top0").alias("top_q"), F.col("top1").alias("top_s"), "layer")
 
 
 @query("SELECT p AS region, ((p >> 3) & 1) * 32 + ((p >> 1) & 1) * 16 AS low_q, ((p >> 2) & 1) * 32 + (p & 1) * 16 AS low_s, ((p >> 3) & 1) * 32 + ((p >> 1) & 1) * 16 + 15 AS high_q, ((p >> 2) & 1) * 32 + (p & 1) * 16 + 15 AS high_s FROM (SELECT range AS p FROM range(16))")
@@ -422,9 +432,9 @@ def join_semi(spark, sf_dir):
     return table(spark, sf_dir, "customer", "c_custkey").join(table(spark, sf_dir, "orders", "o_custkey", "o_totalprice").where("o_totalprice > 300000"), F.col("c_custkey") == F.col("o_custkey"), "left_semi")
 
 
-@query("SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders)")
+@query("SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_totalprice > 300000)")
 def join_anti(spark, sf_dir):
-    return table(spark, sf_dir, "customer", "c_custkey").join(table(spark, sf_dir, "orders", "o_custkey"), F.col("c_custkey") == F.col("o_custkey"), "left_anti")
+    return table(spark, sf_dir, "customer", "c_custkey").join(table(spark, sf_dir, "orders", "o_custkey", "o_totalprice").where("o_totalprice > 300000"), F.col("c_custkey") == F.col("o_custkey"), "left_anti")
 
 
 @query("SELECT n_nationkey, r_regionkey FROM nation CROSS JOIN region")
@@ -459,10 +469,12 @@ def interval_join_clicks(spark, sf_dir):
     return interval_join(clicks, e.select("event_id", "user_id", "ts"), "user_id", "click_ts", "ts", 3600).select("click_id", "event_id")
 
 
-@query("SELECT c_custkey, c_acctbal FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_orderkey % 1000 = 0)")
+@query("SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey FROM lineitem WHERE EXISTS (SELECT 1 FROM orders JOIN customer ON o_custkey = c_custkey WHERE o_orderkey = l_orderkey AND c_acctbal < 0)")
 def semi_reduce(spark, sf_dir):
-    keys = table(spark, sf_dir, "orders", "o_orderkey", "o_custkey").where("o_orderkey % 1000 = 0").select("o_custkey").distinct()
-    return table(spark, sf_dir, "customer", "c_custkey", "c_acctbal").join(keys, F.col("c_custkey") == F.col("o_custkey"), "left_semi")
+    """Lines thinned to those whose order has a customer with debts, before any wider join."""
+    debtors = table(spark, sf_dir, "customer", "c_custkey", "c_acctbal").where("c_acctbal < 0")
+    orders = table(spark, sf_dir, "orders", "o_orderkey", "o_custkey").join(debtors, F.col("o_custkey") == F.col("c_custkey"), "left_semi")
+    return table(spark, sf_dir, "lineitem", "l_orderkey", "l_linenumber", "l_partkey", "l_suppkey").join(orders, F.col("l_orderkey") == F.col("o_orderkey"), "left_semi")
 
 
 @query("SELECT p_brand, count(*) AS n, min(p_size) AS lo, max(p_size) AS hi FROM part GROUP BY p_brand")
@@ -547,12 +559,12 @@ def topk_per_group(spark, sf_dir):
 
 
 def _keys(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
-    return table(spark, sf_dir, "customer", "c_custkey").select(F.col("c_custkey").alias("k")), table(spark, sf_dir, "orders", "o_custkey").select(F.col("o_custkey").alias("k"))
+    return table(spark, sf_dir, "orders", "o_custkey").select(F.col("o_custkey").alias("k")), table(spark, sf_dir, "customer", "c_custkey").select(F.col("c_custkey").alias("k"))
 
 
 for _q, _f, _s in (("union_all", "unionAll", "UNION ALL"), ("intersect_all", "intersectAll", "INTERSECT ALL"), ("except_all", "exceptAll", "EXCEPT ALL")):
     QUERIES[_q] = partial(lambda spark, sf_dir, kind: getattr(_keys(spark, sf_dir)[0], kind)(_keys(spark, sf_dir)[1]), kind=_f)
-    ORACLES[_q] = f"SELECT c_custkey AS k FROM customer {_s} SELECT o_custkey AS k FROM orders"
+    ORACLES[_q] = f"SELECT o_custkey AS k FROM orders {_s} SELECT c_custkey AS k FROM customer"
 
 
 @query("SELECT c_custkey AS k FROM customer UNION SELECT o_custkey AS k FROM orders")
@@ -672,6 +684,16 @@ def stream_static_join(spark, sf_dir):
     return streams.drained(streams.with_static(e, F.broadcast(nation), "n_nationkey").groupBy("n_nationkey").agg(F.count("*").alias("n")), "pj_static")
 
 
-@query("SELECT count(DISTINCT event_id) AS n FROM events")
+@query("SELECT DISTINCT event_id FROM events")
 def stream_dedup(spark, sf_dir):
-    return streams.drained(streams.distinct_events(_events(spark, sf_dir)).select("event_id"), "pj_dedup", "append").agg(F.count("*").alias("n"))
+    """Every event comes twice; each is handed on once."""
+    twice = _events(spark, sf_dir).withColumn("copy", F.explode(F.array(F.lit(1), F.lit(2)))).drop("copy")
+    return streams.drained(streams.distinct_events(twice).select("event_id"), "pj_dedup", "append")
+
+
+@query("SELECT p_partkey, p_size >= 25 AND p_retailprice >= 905 AND (p_size > 25 OR p_retailprice > 905) AS wins FROM part")
+def udf_dominates(spark, sf_dir):
+    from .functions.udfs import register
+
+    register(spark)
+    return table(spark, sf_dir, "part", "p_partkey", "p_size", "p_retailprice").selectExpr("p_partkey", "pj_dominates(array(CAST(p_size AS DOUBLE), p_retailprice), array(25.0D, 905.0D)) AS wins")

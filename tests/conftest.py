@@ -13,7 +13,7 @@ def spark(tmp_path_factory):
 
     base = tmp_path_factory.mktemp("spark")
     s = (
-        SparkSession.builder.master("local[8]")
+        SparkSession.builder.master(os.environ.get("TEST_MASTER", "local[8]"))
         .config("spark.sql.shuffle.partitions", "8")
         .config("spark.driver.memory", "6g")
         .config("spark.ui.enabled", "false")

@@ -52,6 +52,11 @@ def test_running_skyline(spark, tmp_path):
     sink(frame([(1, 1.0, 5.0), (1, 0.0, 4.0), (2, 1.0, 1.0)]), 0)
     sink(frame([(1, 2.0, 5.0), (2, 0.0, 2.0)]), 1)
     assert sorted(tuple(r) for r in sink.state(spark).collect()) == [(1, 2.0, 5.0), (2, 0.0, 2.0), (2, 1.0, 1.0)]
+    # a restarted stream: another object over the same folder, the last batch run again
+    again = RunningSkyline(str(tmp_path / "state"), ["a", "b"], ["g"])
+    again(frame([(1, 2.0, 5.0), (2, 0.0, 2.0)]), 1)
+    again(frame([(1, 0.0, 6.0), (2, 0.0, 0.0)]), 2)
+    assert sorted(tuple(r) for r in again.state(spark).collect()) == [(1, 0.0, 6.0), (1, 2.0, 5.0), (2, 0.0, 2.0), (2, 1.0, 1.0)]
 
 
 def test_sources_and_sinks(spark, sf, tmp_path):
