@@ -33,44 +33,68 @@ from pyspark.sql import functions as F
 from . import common, wordhash
 
 WILD = "<*>"
-VARIABLE = re.compile(r"[0-9]|@|://")
+#: What makes a token variable, but for "://".
+SIGN = re.compile("[0-9@]")
 PARAMS = {"depth": 3, "min_tokens": 3, "min_chars": 8, "min_docs": 5, "long_chars": 100, "long_docs": 2, "similarity": 0.7, "max_leaf": 1_000, "max_broadcast": 1_000_000}
+#: Turns a line's hash into that of the leaf that it is on its own.
+OWN = 0x2545F4914F6CDD1D
 
 
-def masked(line: str) -> list[str]:
-    tokens = line.split()
-    if VARIABLE.search(line):
-        tokens = [WILD if VARIABLE.search(t) else t for t in tokens]
+def masked(line: str, tokens: list[str]) -> list[str]:
+    sign = SIGN.search
+    if sign(line) or "://" in line:
+        return [WILD if sign(t) or "://" in t else t for t in tokens]
     return tokens
 
 
-def number(*parts: str) -> int:
-    return xxhash.xxh64_intdigest("\0".join(parts)) - (1 << 63)
+def number(text: str) -> int:
+    return xxhash.xxh64_intdigest(text) - (1 << 63)
 
 
 def leaf_of(tokens: list[str], depth: int) -> int:
-    return number(str(len(tokens)), *tokens[:depth])
+    return number(f"{len(tokens)}\0" + "\0".join(tokens[:depth]))
 
 
-def lines_of(text: str | None, p: dict):
-    """(leaf, line hash, compared line, line number, least documents) of each line that counts.
+def shapes(text: str | None, p: dict):
+    """(line number, compared line, its tokens or None, least documents as a line of its own or None) of each line that counts.
 
-    A long or unmasked line is also a leaf of its own, in which nothing but itself can lead.
+    A line with tokens goes down the tree; a long or unmasked line is also a leaf of its own, in which nothing but itself can lead.
     """
-    for i, line in enumerate((text or "").split("\n")):
+    if not text:
+        return
+    long_chars, min_tokens, most = p["long_chars"], p["min_tokens"], 1 - p["similarity"]
+    for i, line in enumerate(text.split("\n")):
         tokens = line.split()
-        whole = " ".join(tokens)
-        long = len(whole) >= p["long_chars"]
-        if len(tokens) >= p["min_tokens"]:
-            tokens = masked(line)
+        if len(tokens) >= min_tokens:
+            chars = sum(map(len, tokens)) + len(tokens) - 1
+            tokens = masked(line, tokens)
+            long = chars >= long_chars and tokens.count(WILD) <= most * len(tokens)
+            yield i, " ".join(tokens), tokens, p["long_docs"] if long else None
+        elif tokens:
             whole = " ".join(tokens)
-            yield leaf_of(tokens, p["depth"]), number(whole), whole, i, p["min_docs"]
-            sole = long and tokens.count(WILD) <= (1 - p["similarity"]) * len(tokens)
-        else:
-            sole = len(whole) >= p["min_chars"] and any(map(str.isalpha, whole))
-        if sole:
-            own = number("line", whole)
-            yield own, own, whole, i, p["long_docs"] if long else p["min_docs"]
+            if len(whole) >= p["min_chars"] and any(map(str.isalpha, whole)):
+                yield i, whole, None, p["long_docs"] if len(whole) >= long_chars else p["min_docs"]
+
+
+def lines_of(text: str | None, p: dict):
+    """(leaf, line hash, compared line, line number, least documents) for each leaf of each line that counts."""
+    for i, whole, tokens, least in shapes(text, p):
+        h = number(whole)
+        if tokens is not None:
+            yield leaf_of(tokens, p["depth"]), h, whole, i, p["min_docs"]
+        if least is not None:
+            yield h ^ OWN, h, whole, i, least
+
+
+def leaves_of(text: str | None, p: dict) -> set[tuple[int, int]]:
+    """(leaf, least documents) of a text's lines, each leaf once."""
+    out = set()
+    for _, whole, tokens, least in shapes(text, p):
+        if tokens is not None:
+            out.add((leaf_of(tokens, p["depth"]), p["min_docs"]))
+        if least is not None:
+            out.add((number(whole) ^ OWN, least))
+    return out
 
 
 def templates(lines: list[str], similarity: float) -> list[int]:
@@ -173,7 +197,7 @@ def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame
 
         for b in batches:
             for _, part in wordhash.text_pieces(b.column(1)):
-                found = [x for t in part for x in {(leaf, least) for leaf, *_, least in lines_of(t, p)}]
+                found = [x for t in part for x in leaves_of(t, p)]
                 yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in found], pa.int64()), pa.array([x[1] for x in found], pa.int64())], names=["leaf", "least"])
         wordhash.release()
 
@@ -187,7 +211,7 @@ def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame
 
         pieces = ((b.column(0).slice(at, len(part)).to_pylist(), part) for b in batches for at, part in wordhash.text_pieces(b.column(1), 500_000))
         for ids, part in pieces:
-            rows = [(i, leaf, h, line) for i, t in zip(ids, part, strict=True) for h, (leaf, line) in {h: (leaf, line) for leaf, h, line, *_ in lines_of(t, p)}.items()]
+            rows = [(i, *x) for i, t in zip(ids, part, strict=True) for x in {(leaf, h, line) for leaf, h, line, *_ in lines_of(t, p)}]
             if not rows:
                 continue
             own_ids, leaf, h, line = zip(*rows)
@@ -219,7 +243,7 @@ def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame
     # many lines of a leaf have one document in common: count documents, not lines
     per_doc = found.select("id", "leaf", "h").join(of, ["leaf", "h"]).select("leaf", "template", "id").groupBy("leaf", "template", "id").agg(F.max(F.lit(1)).alias("one"), F.count("*").alias("rows"))
     # rows without an id are documents of their own
-    counts = per_doc.groupBy("leaf", "template").agg(F.sum(F.when(F.col("id").isNull(), F.col("rows")).otherwise(F.lit(1))).alias("docs"), F.min("id").alias("first")).join(busy, "leaf").where("docs >= least")
+    counts = per_doc.groupBy("leaf", "template").agg(F.sum(F.when(F.col("id").isNull(), F.col("rows")).otherwise(F.lit(1))).alias("docs"), F.min("id").alias("first")).join(busy, "leaf").where("docs >= least").select("leaf", "template", "first")
     # one template may have a large share of all lines: a few counts go to them, not they to one task
     return common.cut(of.join(common.lean(counts, p["max_broadcast"], "lines-counts"), ["leaf", "template"]).groupBy("h").agg(F.min("first").alias("first")), "lines-recurring")
 
@@ -247,7 +271,7 @@ def drop_templates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
             for b in batches:
                 for at, part in wordhash.text_pieces(b.column(t), 500_000):
                     ids = b.column(k).slice(at, len(part)).to_pylist()
-                    found = [(row, n, h) for row, text in enumerate(part) for _, h, _, n, _ in lines_of(text, p)]
+                    found = [(row, n, number(whole)) for row, text in enumerate(part) for n, whole, _, _ in shapes(text, p)]
                     gone: dict[int, set[int]] = {}
                     if found:
                         known_, place = places_in(h_of, np.array([x[2] for x in found], np.int64))
@@ -273,7 +297,7 @@ def drop_templates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         import pyarrow as pa
 
         for b in batches:
-            out = [(i, key, h, n) for i, key, text in zip(*(c.to_pylist() for c in b.columns), strict=True) for _, h, _, n, _ in lines_of(text, p)]
+            out = [(i, key, number(whole), n) for i, key, text in zip(*(c.to_pylist() for c in b.columns), strict=True) for n, whole, _, _ in shapes(text, p)]
             cols = list(zip(*out)) if out else [[]] * 4
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["id", "key", "h", "line_no"])
 

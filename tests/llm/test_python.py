@@ -370,6 +370,9 @@ def test_templates_by_brute_force(spark, sf):
     rows = [(i, f"Posted in forum name{'abcdefghij'[i % 10]}{'abcdefghij'[i // 10]}x") for i in range(60)]
     rows += [(100 + i, "one of the " + " ".join(rnd.choice("pqr") for _ in range(6)) + "\n" + "two of the " + " ".join(rnd.choice("pqr") for _ in range(4))) for i in range(150)]
     rows += [(300 + i, f"entry {i} of {rnd.choice('ab')} {rnd.choice('abcd')} at {i}:{i} {rnd.choice('xyz')}") for i in range(40)]
+    long = " ".join(f"word{chr(97 + k)}" for k in range(24))
+    rows += [(500 + i, f"A long line of a template that differs in one name {rnd.choice('abcdefg')}x and then goes on {long}") for i in range(9)]
+    rows += [(520 + i, f"Another long line of text that {rnd.choice('abcd')} stands {i % 2} in few documents {long}") for i in range(4)]
     rows += [(None, rows[3][1]), (None, None), (7, rows[7][1]), (7, rows[8][1]), (400, ""), (401, "x " * 5000)]
     df = spark.createDataFrame(rows, "doc_id long, text string").withColumns({c: F.lit(1) for c in ("n_dropped", "h", "_row", "_gone")})
     want = dropped(rows, {})
