@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 
 from . import common, wordhash
 
-PARAMS = {"width": 5, "percent": 85, "rows": 6, "bands": 28, "batch": 24, "miss": 1e-6, "rounds": 1, "max_broadcast": 1_000_000, "seed": 0}
+PARAMS = {"width": 5, "percent": 85, "rows": 6, "bands": 28, "batch": 24, "miss": 1e-6, "rounds": 1, "pivots": 4, "max_broadcast": 1_000_000, "seed": 0}
 
 
 def multipliers(n: int) -> np.ndarray:
@@ -230,11 +230,11 @@ def with_main(rows: DataFrame) -> DataFrame:
 
 
 def delegates(buckets: DataFrame, label: DataFrame, each: int) -> DataFrame:
-    """(main, delegate): `each` of the best connected members of every component, one for each part of its ids."""
+    """(main, part, delegate): `each` of the best connected members of every component, one for each part of its ids."""
     sizes = buckets.groupBy("key").agg(F.count("*").alias("size"))
     score = buckets.join(sizes, "key").groupBy("id").agg(F.sum("size").alias("score"))
-    best = relabelled(score, label).groupBy("label", F.pmod(F.xxhash64("id"), F.lit(each)).alias("part")).agg(F.max(F.struct("score", (-F.col("id")).alias("neg"))).alias("top"))
-    return best.select(F.col("label").alias("main"), (-F.col("top.neg")).alias("delegate"))
+    best = relabelled(score, label).groupBy("label", F.pmod(F.xxhash64("id"), F.lit(each)).cast("int").alias("part")).agg(F.max(F.struct("score", (-F.col("id")).alias("neg"))).alias("top"))
+    return best.select(F.col("label").alias("main"), "part", (-F.col("top.neg")).alias("delegate"))
 
 
 def delegate_pairs(buckets: DataFrame, label: DataFrame, done: DataFrame, each: int = 3) -> DataFrame:
@@ -249,13 +249,14 @@ def residual_pairs(buckets: DataFrame, reps: DataFrame, label: DataFrame, docs:
 
     Shingles found in one component alone are in no such pair. Of the others, a pair shares at most as many
     inside a pivot (a delegate of the bucket's main component) as the one with fewer of the pivot's has, and
-    outside it as the one with fewer there has. That bound leaves out most of a large group of loose copies,
-    as what is too far from the pivot is too far from what is like the pivot.
+    outside it as the one with fewer there has. That bound, for each of several pivots, leaves out most of a large
+    group of loose copies, as what is too far from a pivot is too far from what is like the pivot. A pair that
+    meets in several buckets is told in the first of them alone.
     """
-    width, percent = p["width"], p["percent"]
+    width, percent, pivots_each = p["width"], p["percent"], p["pivots"]
     first = common.cut(with_main(mixed(relabelled(buckets, label))), "minhash-mixed")
     members = first.select("id", "label").distinct()
-    pivots = common.cut(delegates(buckets, label, 1).join(first.select("main").distinct(), "main"), "minhash-pivots")
+    pivots = common.cut(delegates(buckets, label, pivots_each).join(first.select("main").distinct(), "main"), "minhash-pivots")
     texts = texts_of(docs, members.select("id").unionByName(pivots.select(F.col("delegate").alias("id"))), reps, p)
 
     def shingles(batches):
@@ -274,12 +275,18 @@ def residual_pairs(buckets: DataFrame, reps: DataFrame, label: DataFrame, docs:
     theirs = common.cut(theirs.join(shared, "s").select("id", "s"), "minhash-shared")
     could = theirs.groupBy("id").agg(F.count("*").alias("m")).join(reps.select("id", "n"), "id").where(100 * F.col("m") >= percent * F.col("n"))
     left = common.cut(mixed(first.join(could, "id")), "minhash-left")
-    inside = flat.withColumnRenamed("id", "delegate").join(pivots, "delegate").select("main", "s", F.lit(1).alias("one"))
-    parts = theirs.join(left.select("id", "main").distinct(), "id").join(inside, ["main", "s"], "left").groupBy("id", "main").agg(F.count("one").alias("in_pivot"), F.sum(F.when(F.col("one").isNull(), 1).otherwise(0)).alias("outside"))
-    left = common.cut(left.join(parts, ["id", "main"]), "minhash-bounded")
+    # which of the pivots hold a shingle, as bits
+    inside = flat.withColumnRenamed("id", "delegate").join(pivots, "delegate").groupBy("main", "s").agg(F.bit_or(F.expr("shiftleft(1, part)")).alias("held"))
+    bits = [F.sum(F.coalesce(F.shiftright("held", k).bitwiseAND(F.lit(1)), F.lit(0))).alias(f"in{k}") for k in range(pivots_each)]
+    parts = theirs.join(left.select("id", "main").distinct(), "id").join(inside, ["main", "s"], "left").groupBy("id", "main").agg(*bits)
+    keys = left.groupBy("id").agg(F.array_sort(F.collect_list("key")).alias("keys"))  # as many as there are bands, at most
+    left = common.cut(left.join(parts, ["id", "main"]).join(keys, "id"), "minhash-bounded")
     x, y = left.where("label <> main").alias("x"), left.alias("y")
-    most = F.least("x.in_pivot", "y.in_pivot") + F.least("x.outside", "y.outside")
-    fits = (F.col("x.key") == F.col("y.key")) & (F.col("x.label") != F.col("y.label")) & ((F.col("y.label") == F.col("y.main")) | (F.col("x.id") < F.col("y.id"))) & (100 * most >= percent * (F.col("x.n") + F.col("y.n") - most))
+    fits = (F.col("x.key") == F.col("y.key")) & (F.col("x.label") != F.col("y.label")) & ((F.col("y.label") == F.col("y.main")) | (F.col("x.id") < F.col("y.id")))
+    for k in range(pivots_each):
+        most = F.least(f"x.in{k}", f"y.in{k}") + F.least(F.col("x.m") - F.col(f"x.in{k}"), F.col("y.m") - F.col(f"y.in{k}"))
+        fits = fits & (100 * most >= percent * (F.col("x.n") + F.col("y.n") - most))
+    fits = fits & (F.array_min(F.array_intersect("x.keys", "y.keys")) == F.col("x.key"))
     pairs = x.join(y, fits).select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct()
     return pairs.join(done, ["a", "b"], "left_anti")
 
