@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from ..operators import baselines as BL
 from ..operators import paretojoins as P
 from ..operators.skyline import by_group, skyline
-from .shared import Metrics
+from .shared import Metrics, moved
 from .spec import Pref, Spec, parse_query
 
 #: Joined rows up to which joining everything is cheaper than any bookkeeping.
@@ -139,13 +139,18 @@ def timed(fn: Callable[[], DataFrame], runs: int = 5) -> tuple[float, list[float
     return sum(out) / len(out), out
 
 
-def measure(spec: Spec, method: str, **opts) -> Metrics:
-    """Counters of one run: seconds, rows scanned, comparisons, joined rows, size of the bounds, results."""
-    m = Metrics()
-    t = time.time()
-    if method == "naive_sql":
-        m.method, m.result_rows = method, METHODS[method](spec, **opts).count()
-    else:
-        METHODS[method](spec, metrics=m, **opts).write.format("noop").mode("overwrite").save()
-    m.run_s = time.time() - t - m.prepare_s
+def measure(spec: Spec, method: str, runs: int = 1, **opts) -> Metrics:
+    """Counters of the last of `runs` runs, and their mean seconds after preparation: seconds, rows scanned, comparisons, joined rows, size of the bounds, bytes moved, results."""
+    took = []
+    for _ in range(runs):
+        m = Metrics()
+        before = moved(spec.spark)[0]
+        t = time.time()
+        if method == "naive_sql":
+            m.method, m.result_rows = method, METHODS[method](spec, **opts).count()
+        else:
+            METHODS[method](spec, metrics=m, **opts).write.format("noop").mode("overwrite").save()
+        took.append(time.time() - t - m.prepare_s)
+        _, m.shuffle_bytes, m.spill_bytes = moved(spec.spark, before)
+    m.run_s = sum(took) / len(took)
     return m

@@ -76,6 +76,20 @@ def ship_package(spark: SparkSession) -> None:
         _shipped.add(app)
 
 
+def moved(spark: SparkSession, since: int = -1) -> tuple[int, int, int]:
+    """(last stage, bytes shuffled, bytes spilled to disk) of the stages after `since`, from the application's own status store."""
+    gate = spark.sparkContext._gateway
+    store = spark.sparkContext._jsc.sc().statusStore()
+    stages = store.stageList(None, False, False, gate.new_array(gate.jvm.double, 0), gate.jvm.java.util.ArrayList())
+    last, shuffled, spilled = since, 0, 0
+    for i in range(stages.size()):
+        s = stages.apply(i)
+        if s.stageId() > since:
+            last = max(last, s.stageId())
+            shuffled, spilled = shuffled + s.shuffleWriteBytes(), spilled + s.diskBytesSpilled()
+    return last, shuffled, spilled
+
+
 @dataclass
 class Metrics:
     """What a run cost. point_checks counts comparisons made in Python kernels; a rerun task counts again."""
@@ -88,6 +102,8 @@ class Metrics:
     trie_nodes: int = 0
     trie_bytes: int = 0
     result_rows: int = 0
+    shuffle_bytes: int = 0
+    spill_bytes: int = 0
     prepare_s: float = 0.0
     run_s: float = 0.0
     rounds: list[dict] = field(default_factory=list)

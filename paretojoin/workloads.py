@@ -18,10 +18,11 @@ from .functions.encode import Side, encode_side, grid_code, region_corners, regi
 from .operators import bounds as B
 from .operators.relational import asof_join, interval_join, range_join
 from .operators.skyline import skyband, skyline
+from .plans import shared
 from .plans.api import measure, run_spec
 from .plans.spec import Pref, Spec
 from .sources.datagen import antidiagonal, synthetic
-from .sources.tables import table
+from .sources.tables import index_sizes, table
 from .streaming import streams
 
 Prefs = tuple[tuple[str, str], ...]
@@ -332,70 +333,96 @@ def _measured(spark, rows: list[dict]) -> DataFrame:
     return spark.createDataFrame([tuple(r[k] for k in keys) for r in rows], keys)
 
 
+#: The published setting of the sweeps: rows a side, attributes a side, join rate, trie depth; and what is compared there.
+N, D, RATE, DEPTH = 100_000, 2, 10.0, 5
+RIVALS = ("twosided", "sort_first_round_robin", "sort_first_adaptive")
+
+
+def _sides(spark, n: int = N, d: int = D, dist: str = "independent", rate: float = RATE) -> Spec:
+    return Spec(synthetic(spark, n, d, dist, rate, side="l"), synthetic(spark, n, d, dist, rate, side="r"), [("l_key", "r_key")], [f"l{i}" for i in range(d)], [f"r{i}" for i in range(d)])
+
+
+def _sweep(spark, points: list[dict], methods: tuple[str, ...] = RIVALS, depth: int = DEPTH) -> DataFrame:
+    """Every method at every point; regions of the layered joins are 2^depth."""
+    out = []
+    for p in points:
+        for m in methods:
+            out.append({"n": N, "d": D, "dist": "independent", "rate": RATE} | p | measure(_sides(spark, **p), m, **({"depth": depth} if m in ("onesided", "twosided", "oneshot") else {})).row())
+            shared.clear(spark)
+    return _measured(spark, out)
+
+
 @query()
-def sweep_depth(spark, sf_dir):
+def sweep_depth(spark, sf_dir, n: int = 1_000_000, depths=range(1, 13)):
     """Cost by trie depth, both layered joins."""
     out = []
     for method in ("onesided", "twosided"):
-        for depth in (1, 3, 5, 8):
-            out.append({"depth": depth} | measure(WORKLOADS["part_line"].spec(spark, sf_dir), method, depth=depth).row())
+        for depth in depths:
+            out.append({"depth": depth} | measure(_sides(spark, n), method, depth=depth).row())
+            shared.clear(spark)
     return _measured(spark, out)
 
 
 @query()
-def sweep_methods(spark, sf_dir):
-    """All methods side by side on one workload."""
-    return _measured(spark, [measure(WORKLOADS["part_line"].spec(spark, sf_dir), m).row() for m in ("onesided", "twosided", "oneshot", "sort_first_round_robin", "sort_first_adaptive", "iterative", "preference_pruned", "join_then_skyline")])
-
-
-def _sides(spark, n, d, dist, rate) -> Spec:
-    return Spec(synthetic(spark, n, d, dist, rate, side="l"), synthetic(spark, n, d, dist, rate, side="r"), [("l_key", "r_key")], [f"l{i}" for i in range(d)], [f"r{i}" for i in range(d)])
+def sweep_methods(spark, sf_dir, n: int = N):
+    """All methods side by side."""
+    return _sweep(spark, [{"n": n}], ("onesided", "twosided", "oneshot", "sort_first_round_robin", "sort_first_adaptive", "iterative", "preference_pruned", "join_then_skyline"))
 
 
-def _sweep(spark, points: list[dict], method: str = "oneshot") -> DataFrame:
-    return _measured(spark, [p | measure(_sides(spark, **p), method).row() for p in points])
+@query()
+def sweep_distribution(spark, sf_dir, n: int = N):
+    return _sweep(spark, [{"n": n, "dist": x} for x in ("correlated", "independent", "anticorrelated")])
 
 
 @query()
-def sweep_distribution(spark, sf_dir):
-    return _sweep(spark, [{"n": 3_000, "d": 2, "dist": x, "rate": 3.0} for x in ("correlated", "independent", "anticorrelated")])
+def sweep_rate(spark, sf_dir, n: int = N):
+    return _sweep(spark, [{"n": n, "rate": x} for x in (0.01, 1.0, 10.0)])
 
 
 @query()
-def sweep_rate(spark, sf_dir):
-    return _sweep(spark, [{"n": 10_000, "d": 2, "dist": "independent", "rate": x} for x in (0.01, 1.0, 10.0)])
+def sweep_dimensions(spark, sf_dir, n: int = N):
+    return _sweep(spark, [{"n": n, "d": x} for x in (2, 3, 4)])
 
 
 @query()
-def sweep_dimensions(spark, sf_dir):
-    return _sweep(spark, [{"n": 5_000, "d": x, "dist": "independent", "rate": 2.0} for x in (2, 3, 4)])
+def sweep_cardinality(spark, sf_dir, sizes=(10_000, 100_000, 1_000_000)):
+    return _sweep(spark, [{"n": x} for x in sizes], ("onesided", *RIVALS))
 
 
-@query()
-def sweep_cardinality(spark, sf_dir):
-    return _sweep(spark, [{"n": x, "d": 2, "dist": "independent", "rate": 10.0} for x in (1_000, 10_000, 100_000)])
+_ANTI = "SELECT CAST(range AS BIGINT) AS {0}_id, CAST(0 AS BIGINT) AS {0}_key, CAST(range AS DOUBLE) AS {0}0, CAST(20 - range AS DOUBLE) AS {0}1 FROM range(20)"
 
 
-@query()
+@query(f"SELECT * FROM ({_ANTI.format('l')}) CROSS JOIN ({_ANTI.format('r')})")
 def worst_case(spark, sf_dir):
     """Every joined row is a result: nothing can be pruned."""
     spec = Spec(antidiagonal(spark, 20, "l"), antidiagonal(spark, 20, "r"), [("l_key", "r_key")], ["l0", "l1"], ["r0", "r1"])
     return run_spec(spec, "twosided")
 
 
+@query()
+def index_size(spark, sf_dir, n: int = 1_000_000):
+    """Bytes of a key index and of a key and Z index over the same rows."""
+    side = encode_side(synthetic(spark, n, D, rate=RATE, side="r"), [Pref("r0"), Pref("r1")], "r", "minmax", "drop", DEPTH)
+    base = shared.scratch(spark, "pj-index")
+    df = side.df.select(F.col("r_key").cast("int").alias("r_key"), F.col("_r_z").cast("int").alias("z"))
+    return _measured(spark, [{"n": n} | {f"{k}_bytes": v for k, v in index_sizes(df, "r_key", "z", base).items()}])
+
+
 @query()
 def bound_memory(spark, sf_dir):
-    """Nodes and bytes of a trie by depth and by the number of rows behind it."""
+    """Nodes and bytes of the tries of both joins, by depth and by the number of rows behind them, after the best 50 rows came in as marks."""
     out = []
-    for n in (1_000, 10_000):
-        side = encode_side(synthetic(spark, n, 2, side="r"), [Pref("r0"), Pref("r1")], "r", "minmax", "drop", 10)
-        marks = side.df.select(grid_code(F.col("_rn0"), 10).alias("a"), grid_code(F.col("_rn1"), 10).alias("b"), "_r_min").orderBy(F.desc("_r_min")).limit(50).collect()
-        for depth in (2, 4, 6, 8, 10):
-            trie = B.BoundTrie(2, 10, depth)
-            for a, b, u in marks:
-                trie.mark([a, b], u)
-            nodes, size = trie.size()
-            out.append({"n": n, "depth": depth, "nodes": nodes, "bytes": size})
+    for n in (10_000, 100_000, 1_000_000):
+        sides = [encode_side(synthetic(spark, n, 2, side=t), [Pref(f"{t}0"), Pref(f"{t}1")], t, "minmax", "drop", 10) for t in "lr"]
+        cells = [[(r.a, r.b, r.u) for r in s.df.select(*[grid_code(F.col(f"_{s.tag}n{i}"), 10).alias(c) for i, c in enumerate("ab")], F.col(s.col("min")).alias("u")).orderBy(F.desc("u"), "a", "b").limit(50).collect()] for s in sides]
+        for depth in (1, 2, 4, 6, 8, 10) if n == 10_000 else (10,):
+            tries = [B.BoundTrie(2, 10, depth) for _ in sides]
+            for trie, marks in zip(tries, cells):
+                for a, b, u in marks:
+                    trie.mark([a, b], u)
+            sizes = [t.size() for t in tries]
+            for method, own in (("onesided", sizes[1:]), ("twosided", sizes)):
+                out.append({"method": method, "n": n, "depth": depth, "nodes": sum(x for x, _ in own), "bytes": sum(x for _, x in own)})
     return _measured(spark, out)
 
 
@@ -487,14 +514,21 @@ def distinct_agg(spark, sf_dir):
     return table(spark, sf_dir, "lineitem", "l_returnflag", "l_partkey").groupBy("l_returnflag").agg(F.count_distinct("l_partkey").alias("parts"))
 
 
-@query()
+@query("SELECT l_returnflag, count(DISTINCT l_partkey) AS parts, TRUE AS near FROM lineitem GROUP BY l_returnflag")
 def approx_distinct(spark, sf_dir):
-    return table(spark, sf_dir, "lineitem", "l_returnflag", "l_partkey").groupBy("l_returnflag").agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts"))
+    """The sketch's count stands within five times its stated error of the true one."""
+    both = table(spark, sf_dir, "lineitem", "l_returnflag", "l_partkey").groupBy("l_returnflag").agg(F.approx_count_distinct("l_partkey", 0.02).alias("about"), F.count_distinct("l_partkey").alias("parts"))
+    return both.select("l_returnflag", "parts", (F.abs(F.col("about") - F.col("parts")) <= 0.1 * F.col("parts")).alias("near"))
 
 
-@query()
+@query("SELECT unnest([0.5, 0.9, 0.99])::DOUBLE AS share, TRUE AS near")
 def approx_percentiles(spark, sf_dir):
-    return table(spark, sf_dir, "lineitem", "l_extendedprice").agg(F.percentile_approx("l_extendedprice", [0.5, 0.9, 0.99], 10_000).alias("p"))
+    """The share of rows at or below each approximate percentile is what was asked for, to a thousandth."""
+    price = table(spark, sf_dir, "lineitem", "l_extendedprice")
+    asked = [0.5, 0.9, 0.99]
+    marks = price.agg(F.percentile_approx("l_extendedprice", asked, 10_000).alias("p"), F.count("*").alias("n"))
+    below = price.crossJoin(F.broadcast(marks)).groupBy("n").agg(*[F.count_if(F.col("l_extendedprice") <= F.get("p", F.lit(i))).alias(f"c{i}") for i in range(3)])
+    return below.select(F.inline(F.array(*[F.struct(F.lit(x).alias("share"), (F.abs(F.col(f"c{i}") / F.col("n") - x) <= 0.001).alias("near")) for i, x in enumerate(asked)])))
 
 
 @query("SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY GROUPING SETS ((l_returnflag, l_linestatus), (l_returnflag), ())")
