@@ -37,11 +37,25 @@ def byte_signs() -> dict[str, int]:
     return {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(rest)}
 
 
+def check(j: dict) -> None:
+    """Raises ValueError for a tokenizer that does more than byte-level BPE with special tokens found as they stand."""
+    model, before = j["model"], j.get("pre_tokenizer") or {}
+    wrong = [name for name, bad in {
+        "model": model.get("type", "BPE") != "BPE" or any(model.get(k) for k in ("dropout", "unk_token", "continuing_subword_prefix", "end_of_word_suffix", "byte_fallback", "ignore_merges")),
+        "normalizer": j.get("normalizer") is not None,
+        "pre_tokenizer": before.get("type") != "ByteLevel" or before.get("add_prefix_space", True) or not before.get("use_regex", True),
+        "added_tokens": any(not t["content"] or any(t.get(k) for k in ("lstrip", "rstrip", "single_word")) for t in j.get("added_tokens", [])),
+    }.items() if bad]
+    if wrong:
+        raise ValueError(f"this tokenizer's {', '.join(wrong)} are not handled")
+
+
 class Tokenizer:
     """form: what is kept of a word. listed: its ids as text, and its decoded bytes; packed: its ids as 32-bit numbers."""
 
     def __init__(self, spec: str, max_words: int, max_pairs: int, form: str = "listed"):
         j = json.loads(spec)
+        check(j)
         signs = byte_signs()
         self.bytes_of: dict[int, bytes] = {i: bytes(signs[c] for c in t) for t, i in j["model"]["vocab"].items()}
         self.id_of = {b: i for i, b in self.bytes_of.items()}
@@ -63,6 +77,8 @@ class Tokenizer:
                 self.longest[b[:k]] = max(self.longest.get(b[:k], 0), len(b))
         self.specials = {t["content"]: t["id"] for t in j.get("added_tokens", [])}
         self.bytes_of |= {i: t.encode() for t, i in self.specials.items()}
+        #: A text without any of these signs holds no special token.
+        self.starts = sorted({t[0] for t in self.specials})
         self.special_split = regex.compile("(" + "|".join(regex.escape(t) for t in sorted(self.specials, key=len, reverse=True)) + ")") if self.specials else None
         self.words = regex.compile(PATTERN)
         self.max_words, self.max_pairs = max_words, max_pairs
@@ -182,7 +198,7 @@ class Tokenizer:
 
     def split(self, text: str) -> list[str]:
         """Words and, apart from them, special tokens."""
-        if self.special_split is None or "<" not in text:
+        if not any([c in text for c in self.starts]):
             return self.words.findall(text)
         out: list[str] = []
         for k, part in enumerate(self.special_split.split(text)):
