@@ -30,11 +30,20 @@ def scratch(spark: SparkSession, kind: str) -> str:
     return f"{shared_dir(spark)}/{kind}-{uuid.uuid4().hex}"
 
 
+def files(spark: SparkSession) -> int:
+    """Files of an intermediate table, at most: a few for each core, or an eighth of the shuffle partitions."""
+    return max(4 * spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")) // 8)
+
+
 def cut(df: DataFrame, kind: str = "cut") -> DataFrame:
-    """df as a table in the shared folder: lineage ends there, and a lost executor costs one read."""
+    """df as a table in the shared folder: lineage ends there, and a lost executor costs one read.
+
+    Many small partitions share a file: most of these tables are small, and each file costs its own commit, and on
+    a local file system processes that set its rights.
+    """
     spark = df.sparkSession
     path = scratch(spark, kind)
-    df.write.parquet(path)
+    df.coalesce(files(spark)).write.parquet(path)
     _tables.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
