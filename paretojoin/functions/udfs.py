@@ -19,7 +19,11 @@ def register(spark: SparkSession) -> None:
 
     @F.pandas_udf("boolean")
     def pj_dominates(q: pd.Series, p: pd.Series) -> pd.Series:
-        return pd.Series([all(a >= b for a, b in zip(x, y)) and any(a > b for a, b in zip(x, y)) for x, y in zip(q, p)], dtype="bool")
+        """Whether vector q dominates p; both have as many attributes in every row."""
+        if not len(q):
+            return pd.Series([], dtype="bool")
+        a, b = np.stack(q.to_list()), np.stack(p.to_list())
+        return pd.Series((a >= b).all(axis=1) & (a > b).any(axis=1))
 
     @F.pandas_udf("long")
     def pj_dominated_count(x: pd.Series, y: pd.Series, px: pd.Series, py: pd.Series) -> int:

@@ -17,13 +17,25 @@ def range_join(points: DataFrame, ranges: DataFrame, value: str, low: str, high:
     return p.join(r, [*(on or []), "_bin"]).where(F.col(value).between(F.col(low), F.col(high))).drop("_bin")
 
 
-def asof_join(left: DataFrame, right: DataFrame, by: str, at: str, value: str, name: str) -> DataFrame:
-    """For each left row the latest right value of its key before or at its time (None without one): one sort by key and time."""
-    both = left.withColumns({"_v": F.lit(None).cast(right.schema[value].dataType), "_side": F.lit(1)}).unionByName(
-        right.select(by, at, F.col(value).alias("_v")).withColumn("_side", F.lit(0)), allowMissingColumns=True
+def asof_join(left: DataFrame, right: DataFrame, by: str, at: str, value: str, name: str, seconds: int = 86_400) -> DataFrame:
+    """For each left row the latest right value of its key before or at its time; None without one, and for a null key or time.
+
+    A key is dealt to bins of time, each sorted on its own, so a key with a large share of all rows is no single task's;
+    what the bins before hold is carried as one row for each key and bin. Of equal times the largest value counts.
+    """
+    kind = right.schema[value].dataType
+    bin_ = F.floor(F.unix_micros(F.col(at).cast("timestamp")) / F.lit(seconds * 1_000_000))
+    both = left.withColumns({"_v": F.lit(None).cast(kind), "_side": F.lit(1)}).unionByName(
+        right.where(F.col(value).isNotNull()).select(by, at, F.col(value).alias("_v")).withColumn("_side", F.lit(0)), allowMissingColumns=True
     )
-    w = Window.partitionBy(by).orderBy(at, "_side", F.col("_v")).rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    return both.withColumn(name, F.last("_v", ignorenulls=True).over(w)).where("_side = 1").drop("_v", "_side")
+    both = both.withColumn("_bin", bin_)
+    held = both.groupBy(F.col(by).alias("_by"), F.col("_bin").alias("_at")).agg(F.max(F.when(F.col("_side") == 0, F.struct(F.col(at).alias("t"), F.col("_v").alias("v")))).alias("_m"))
+    before = Window.partitionBy("_by").orderBy("_at").rowsBetween(Window.unboundedPreceding, -1)
+    carried = held.where("_by is not null and _at is not null").select("_by", "_at", F.last("_m", ignorenulls=True).over(before)["v"].alias("_carried"))
+    inside = Window.partitionBy(by, "_bin").orderBy(at, "_side", F.col("_v")).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    found = both.withColumn("_in", F.last("_v", ignorenulls=True).over(inside)).where("_side = 1").join(carried, (F.col(by) == F.col("_by")) & (F.col("_bin") == F.col("_at")), "left")
+    known = F.col(by).isNotNull() & F.col(at).isNotNull()
+    return found.withColumn(name, F.when(known, F.coalesce("_in", "_carried"))).drop("_v", "_side", "_bin", "_by", "_at", "_in", "_carried")
 
 
 def interval_join(left: DataFrame, right: DataFrame, by: str, left_at: str, right_at: str, seconds: int) -> DataFrame:

@@ -10,8 +10,10 @@ import __spark_entry__ as entry
 from paretojoin import workloads
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SLOW = ("pj_mixed_min_max_", "pj_part_supply_", "pj_part_line_", "pj_customer_orders_")
-PLAIN = [q for q in workloads.ORACLES if not q.startswith(SLOW)]
+SLOW = ("pj_mixed_min_max_", "pj_part_supply_", "pj_part_line_", "pj_customer_orders_", "pj_independent_")
+#: The compared methods run on these workloads here, on all of them in the driver's run.
+SOME = ("pj_embed_d3_", "pj_nation_accounts_", "pj_doc_labels_")
+PLAIN = [q for q in workloads.ORACLES if not q.startswith(SLOW) and (q.startswith(SOME) or not q.endswith(("_osl", "_tsl", "_sfb_rr", "_sfb_ap")))]
 
 
 def rows(columns, records):
@@ -30,7 +32,7 @@ def duck(sf):
     return c
 
 
-@pytest.mark.parametrize("name", PLAIN + ["pj_part_supply_tsl", "pj_mixed_min_max_oneshot"])
+@pytest.mark.parametrize("name", PLAIN + ["pj_part_supply_tsl", "pj_mixed_min_max_oneshot", "pj_part_line_tsl_trie", "pj_part_line_osl_bucketed"])
 def test_twin(spark, sf, duck, name):
     df = workloads.QUERIES[name](spark, sf)
     want = duck.execute(workloads.ORACLES[name])
@@ -89,6 +91,42 @@ def test_plans(spark, sf):
         assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
 
 
+def test_asof_join_splits_keys(spark):
+    import random
+
+    from paretojoin.operators.relational import asof_join
+
+    rnd = random.Random(3)
+    stamp = lambda: rnd.choice([rnd.randrange(0, 2_000_000), rnd.randrange(0, 50)])
+    left = [(i, rnd.choice([0, 0, 0, 1, None]), stamp()) for i in range(300)]
+    right = [(rnd.choice([0, 0, 1, 2, None]), stamp(), rnd.choice([None, rnd.randrange(100)])) for _ in range(200)]
+    ts = lambda c: f"CAST({c} AS TIMESTAMP)"
+    a = spark.createDataFrame(left, "i long, k long, t long").selectExpr("i", "k", f"{ts('t')} AS t")
+    b = spark.createDataFrame(right, "k long, t long, v long").selectExpr("k", f"{ts('t')} AS t", "v")
+    for seconds in (10, 86_400, 10**9):
+        got = {r.i: r.last for r in asof_join(a, b, "k", "t", "v", "last", seconds).collect()}
+        assert got == {i: max(((t, v) for kk, t, v in right if kk == k and t <= at and v is not None), default=(0, None))[1] if k is not None else None for i, k, at in left}
+
+
+def test_sweeps_show_what_is_published(spark, sf):
+    """Small sizes: equal answers of all methods, fewer checks and joined rows with depth, all of the outer side read by the one-sided join alone."""
+    rows = [r.asDict() for r in workloads.sweep_depth(spark, sf, 4_000, (1, 4, 8)).collect()]
+    one, two = ([r for r in rows if r["method"] == m] for m in ("onesided", "twosided"))
+    assert len({r["result_rows"] for r in rows}) == 1
+    assert one[0]["join_rows"] > one[-1]["join_rows"] and {r["rows_scanned"] for r in one} == {4_000}
+    assert two[-1]["join_rows"] <= two[0]["join_rows"] and all(r["rows_scanned"] <= 8_000 for r in two)
+    rows = [r.asDict() for r in workloads.sweep_distribution(spark, sf, 2_000).collect()]
+    assert len(rows) == 9 and all(len({r["result_rows"] for r in rows if r["dist"] == d}) == 1 for d in ("correlated", "independent", "anticorrelated"))
+    found = {d: next(r["result_rows"] for r in rows if r["dist"] == d) for d in ("correlated", "independent", "anticorrelated")}
+    assert found["correlated"] < found["independent"] < found["anticorrelated"]
+    assert all(r["shuffle_bytes"] >= 0 and r["run_s"] > 0 for r in rows)
+    memory = [r.asDict() for r in workloads.bound_memory(spark, sf).where("n = 10000").collect()]
+    own = {(r["method"], r["depth"]): r["nodes"] for r in memory}
+    assert own["onesided", 10] > own["onesided", 2] and all(own["twosided", k] > own["onesided", k] for k in (2, 6, 10))
+    sizes = workloads.index_size(spark, sf, 20_000).first()
+    assert 1.5 < sizes.key_z_bytes / sizes.key_bytes < 4
+
+
 def test_late_rows_are_dropped(spark, sf, tmp_path):
     import datetime as dt
 
