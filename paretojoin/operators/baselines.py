@@ -90,7 +90,7 @@ def sort_first_join(spec: Spec, pull: str = "round_robin", block: int | None = N
 
     def stored(side: Side) -> Stored:
         n = side.rows if side.rows is not None else side.df.count()
-        return Stored(side, "batched", block or max(500, n // 8), growth, "layers", [], 0)
+        return Stored(side, "batched", block or max(2_500, n // 8), growth, "layers", [], 0)
 
     sides = dict(zip("lr", both(stored, run.left, run.right)))
     layers = {k: sides[k].layers for k in sides}
@@ -118,16 +118,14 @@ def sort_first_join(spec: Spec, pull: str = "round_robin", block: int | None = N
             run.add(found, n)
         m.rounds.append({"side": turn, "top": layer.top, "rows": layer.rows})
         if at["l"] and at["r"] and len(run.marks):
-            # does any seen row still have something to win with the rest of the other side, or the rest with the rest?
-            rest = []
-            for k, o in (("l", "r"), ("r", "l")):
-                if at[o] < len(layers[o]):
-                    rest.append(not not_covered(sides[k].read(sides[k].number < at[k]), sides[k].side, covered(sides[k].side, run.marks, top(o)), run.counter).isEmpty())
-            both_open = at["l"] < len(layers["l"]) and at["r"] < len(layers["r"])
+            # the two rests first, which the driver can judge; then whether any seen row has something to win with the rest of the other side
             _, scaled, bound = run.marks.side("l")
-            if both_open:
-                rest.append(not ((scaled > top("l")).all(axis=1) & (bound > top("r"))).any())
-            if not any(rest):
+            both_open = at["l"] < len(layers["l"]) and at["r"] < len(layers["r"])
+            ended = not both_open or ((scaled > top("l")).all(axis=1) & (bound > top("r"))).any()
+            for k, o in (("l", "r"), ("r", "l")):
+                if ended and at[o] < len(layers[o]):
+                    ended = not_covered(sides[k].read(sides[k].number < at[k]), sides[k].side, covered(sides[k].side, run.marks, top(o)), run.counter).isEmpty()
+            if ended:
                 break
         turn = other
     if len(run.found) > 1:

@@ -235,7 +235,7 @@ def nothing_to_prune(new: int, joined: int, share: float) -> bool:
     return joined > 0 and new > share * joined
 
 
-def iter_onesided(spec: Spec, depth: int = 5, layering: str = "batched", corner: str = "tight", merge: str = "global", bookkeeping: str = "flat", first: int | None = None, growth: int = 4, max_marks: int = 500, bits: int | None = None, regions: bool = True, refresh: str = "always", storage: str = "layers", buckets: int = 16, skip_share: float = 0.5, metrics: Metrics | None = None) -> Iterator[DataFrame]:
+def iter_onesided(spec: Spec, depth: int = 5, layering: str = "batched", corner: str = "tight", merge: str = "global", bookkeeping: str = "flat", first: int | None = None, growth: int = 4, max_marks: int = 500, bits: int | None = None, regions: bool = True, refresh: str = "always", storage: str = "layers", buckets: int = 16, skip_share: float = 0.9, metrics: Metrics | None = None) -> Iterator[DataFrame]:
     """Results layer by layer of the left table; what a layer gives is final.
 
     refresh: always looks live regions up for each layer; on_change keeps the last list until a bound has
@@ -307,7 +307,7 @@ def trie_can_stop(trie: B.BoundTrie, top: float, other_top: float) -> bool:
     return u is not None and u > other_top
 
 
-def iter_twosided(spec: Spec, depth: int = 9, layering: str = "batched", corner: str = "tight", stop: str = "global", cross_mark: bool = False, avoid_rejoin: bool = True, bookkeeping: str = "flat", first: int | None = None, growth: int = 4, max_marks: int = 500, bits: int | None = None, early_stop: bool = True, storage: str = "layers", buckets: int = 16, skip_share: float = 0.5, metrics: Metrics | None = None) -> Iterator[DataFrame]:
+def iter_twosided(spec: Spec, depth: int = 9, layering: str = "batched", corner: str = "tight", stop: str = "global", cross_mark: bool = False, avoid_rejoin: bool = True, bookkeeping: str = "flat", first: int | None = None, growth: int = 4, max_marks: int = 500, bits: int | None = None, early_stop: bool = True, storage: str = "layers", buckets: int = 16, skip_share: float = 0.9, metrics: Metrics | None = None) -> Iterator[DataFrame]:
     """Both sides in layers by turns; each side's regions are pruned by the results of the other's steps.
 
     A pair belongs to the round of its earlier layer, so no pair is joined twice. stop: global ends all at the
@@ -417,7 +417,7 @@ def pair_fixpoint(ls: B.Regions, rs: B.Regions, lb: np.ndarray, rb: np.ndarray)
         left, right = l2, r2
 
 
-def oneshot_join(spec: Spec, depth: int = 8, probe_rows: int = 2_000, max_marks: int = 500, group: str = "auto", bits: int | None = None, skip_share: float = 0.5, metrics: Metrics | None = None) -> DataFrame:
+def oneshot_join(spec: Spec, depth: int = 8, probe_rows: int = 2_000, max_marks: int = 500, group: str = "auto", bits: int | None = None, skip_share: float = 0.9, metrics: Metrics | None = None) -> DataFrame:
     """Made for very large tables: a probe for bounds, two narrow scans with the bounds as filters, one join, one skyline.
 
     Where more than skip_share of the probe's joined rows are results, no bound can help, and the join goes without.
