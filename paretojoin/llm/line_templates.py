@@ -222,7 +222,7 @@ def recurring(docs: DataFrame, id_col: str, text_col: str, p: dict) -> DataFrame
     found = own.mapInArrow(candidates, "id long, leaf long, h long, line string")
     if few is None:
         found = found.join(busy.select("leaf"), "leaf", "left_semi")
-    found = common.cut(found, "lines-found")
+    found = common.cut(found, "lines-found", wide=False)
     distinct = common.cut(found.groupBy("leaf", "h").agg(F.count("*").alias("n"), F.min("line").alias("line")), "lines-distinct")
     sizes = common.cut(distinct.groupBy("leaf").agg(F.count("*").alias("lines")), "lines-sizes")
     large = (F.col("lines") > p["max_leaf"]) & (F.col("lines") > 1)

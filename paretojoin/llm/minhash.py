@@ -326,7 +326,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     """id, n_shingles, component_id, kept of every row of docs."""
     p = PARAMS | (params or {})
     spark, mark, texts = common.session_of(docs), common.made(), own(docs, id_col, text_col)
-    base = common.cut(sketches(docs, id_col, text_col, p), "minhash-base")
+    base = common.cut(sketches(docs, id_col, text_col, p), "minhash-base", wide=False)
     classes = base.where("n > 0").groupBy("fp1", "fp2", "n").agg(F.min("id").alias("rep_id"), F.min_by("th", "id").alias("rep_th"), F.count("*").alias("members")).where("rep_id is not null")
     # the number of a class is fixed when the table is written
     classes = common.cut(classes.withColumn("key", F.monotonically_increasing_id()), "minhash-classes")

@@ -140,7 +140,7 @@ def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
     bins = sorted({w for own in words.values() for w in own})
     df = histograms(base_features(docs, id_col, text_col, (lang_col,)), bins)
     df = df.withColumn("base_failed", (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words")))
-    df = common.cut(df, "quality")
+    df = common.cut(df, "quality", wide=False)
     refs = references(df, lang_col, list(words), len(bins) + 1, p["min_words"])
 
     def nearest(col: str, k: int) -> Column:

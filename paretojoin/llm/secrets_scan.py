@@ -118,7 +118,7 @@ def linked(found: DataFrame, id_col: str, scope: int) -> DataFrame:
 
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", scope: int = 200) -> DataFrame:
     """Every row of docs with its counts and spans (base; linked: weak ones that were shown)."""
-    found = common.cut(parts(docs, id_col, text_col), "secrets")
+    found = common.cut(parts(docs, id_col, text_col), "secrets", wide=False)
     overlaps = lambda w: F.exists("base", lambda b: (b["start"] < w["stop"]) & (w["start"] < b["stop"]))
     found = found.withColumn("weak", F.filter("weak", lambda w: ~overlaps(w)))
     more = linked(found, id_col, scope)

@@ -268,7 +268,7 @@ def capture_history(pages: DataFrame, path: str | None = None, params: dict | No
     spark = common.session_of(pages)
     path = path or common.scratch(spark, "warc")
     write(pages, path, p)
-    runs = common.cut(read_runs(spark, path), "warc-runs")
+    runs = common.cut(read_runs(spark, path), "warc-runs", wide=False)
     return merge_runs(runs, p["rows_per_range"])
 
 
