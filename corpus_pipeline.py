@@ -21,6 +21,6 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, mark = common.table(spark, sf_dir, "documents"), common.made()
     for name, stage in STAGES[:-1]:
-        docs = common.cut(stage(spark, docs, sf_dir), f"pipeline-{name}")
+        docs = common.cut(stage(spark, docs, sf_dir), f"pipeline-{name}", wide=False)
         common.drop_since(spark, mark, docs)  # what only earlier stages have read
     return STAGES[-1][1](spark, docs, sf_dir)

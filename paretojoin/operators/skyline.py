@@ -16,27 +16,39 @@ MAX_POINTS = 100_000
 MAX_CELLS = 4_096
 
 
-def beaten(rows: np.ndarray, points: np.ndarray, step: int = 512) -> tuple[np.ndarray, int]:
-    """(which rows some point dominates, comparisons made); points are read in blocks, best first."""
+#: Rows and points of a tile: its comparisons stay in a core's cache.
+TILE = 512
+
+
+def reached(rows: np.ndarray, points: np.ndarray) -> np.ndarray:
+    """For each row whether some point dominates it; both are a tile at most. Attribute by attribute, in flat tables of bits."""
+    hit = points[None, :, 0] >= rows[:, None, 0]
+    for k in range(1, rows.shape[1]):
+        hit &= points[None, :, k] >= rows[:, None, k]
+    out = np.zeros(len(rows), bool)
+    at = np.flatnonzero(hit.any(axis=1))
+    if len(at):  # few rows: is a point that reaches one better somewhere, or only its equal?
+        r, q = np.nonzero(hit[at])
+        out[at[r[(points[q] > rows[at[r]]).any(axis=1)]]] = True
+    return out
+
+
+def beaten(rows: np.ndarray, points: np.ndarray) -> tuple[np.ndarray, int]:
+    """(which rows some point dominates, comparisons made); points are read in blocks, best first, and beaten rows leave."""
     out, checks = np.zeros(len(rows), bool), 0
-    if not len(points):
+    if not len(points) or not len(rows):
         return out, 0
     points = points[np.argsort(-points.sum(axis=1), kind="stable")]
-    size = 16
-    at = 0
-    while at < len(points):
+    live, size, at = np.arange(len(rows)), 16, 0
+    while at < len(points) and len(live):
         block = points[at : at + size]
         at += size
-        live = np.flatnonzero(~out)
-        if not len(live):
-            break
-        for a in range(0, len(live), max(1, 2_000_000 // (len(block) * rows.shape[1]))):
-            part = live[a : a + max(1, 2_000_000 // (len(block) * rows.shape[1]))]
-            x = rows[part][:, None, :]
-            ge = (block[None] >= x).all(axis=2)
-            out[part] = (ge & (block[None] > x).any(axis=2)).any(axis=1)
+        for a in range(0, len(live), TILE):
+            part = live[a : a + TILE]
+            out[part] = reached(rows[part], block)
             checks += len(part) * len(block)
-        size = min(step, size * 4)
+        live = live[~out[live]]
+        size = min(TILE, size * 4)
     return out, checks
 
 

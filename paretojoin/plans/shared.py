@@ -35,15 +35,15 @@ def files(spark: SparkSession) -> int:
     return max(4 * spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")) // 8)
 
 
-def cut(df: DataFrame, kind: str = "cut") -> DataFrame:
+def cut(df: DataFrame, kind: str = "cut", wide: bool = True) -> DataFrame:
     """df as a table in the shared folder: lineage ends there, and a lost executor costs one read.
 
     Many small partitions share a file: most of these tables are small, and each file costs its own commit, and on
-    a local file system processes that set its rights.
+    a local file system processes that set its rights. wide=False is for heavy work on each row of a scan: its tasks stay as they are.
     """
     spark = df.sparkSession
     path = scratch(spark, kind)
-    df.coalesce(files(spark)).write.parquet(path)
+    (df.coalesce(files(spark)) if wide else df).write.parquet(path)
     _tables.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
