@@ -40,7 +40,7 @@ def index_sizes(df: DataFrame, key: str, z: str, base: str) -> dict[str, int]:
     """Bytes of a key index and of a key and Z index over the same rows."""
     out = {}
     for name, cols in (("key", [key]), ("key_z", [key, z])):
-        df.select(*cols).repartition(4, key).sortWithinPartitions(*cols).write.mode("overwrite").option("compression", "none").parquet(f"{base}/{name}")
+        df.select(*cols).repartition(4, key).sortWithinPartitions(*cols).write.mode("overwrite").option("compression", "none").option("parquet.enable.dictionary", "false").parquet(f"{base}/{name}")
         out[name] = storage_report(df.sparkSession, f"{base}/{name}")["bytes"]
     return out
 
