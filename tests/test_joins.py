@@ -138,3 +138,22 @@ def test_choice_and_plan(spark):
     assert "join_then_skyline" in text and "CartesianProduct" not in text
     with pytest.raises(ValueError):
         run_spec(spec, "nope")
+
+
+def test_oneshot_compares_equal_vectors_once(spark):
+    """Copies under other keys: few vectors on a side, so the skyline is that of distinct vectors, and copies cost no comparisons."""
+    rnd = random.Random(5)
+    left = [(i, i, float(x), 40.0 - x + rnd.randint(0, 3)) for i in range(40) for x in [rnd.randint(0, 40)]]
+    right = [(i, rnd.randrange(40), float(x), 3.0 - x) for i in range(1_200) for x in [rnd.randint(0, 3)]]
+    checks = []
+    for copies in (1, 8):
+        a = spark.createDataFrame([(i + 40 * c, k + 40 * c, x, y) for c in range(copies) for i, k, x, y in left], "lid long, lk long, l0 double, l1 double").repartition(4)
+        b = spark.createDataFrame([(i + 1_200 * c, k + 40 * c, x, y) for c in range(copies) for i, k, x, y in right], "rid long, rk long, r0 double, r1 double").repartition(4)
+        spec, m = Spec(a, b, [("lk", "rk")], ["l0", "l1"], ["r0", "r1"]), Metrics()
+        got = run_spec(spec, "oneshot", many=0, skip_share=0.0, metrics=m)
+        assert compare_exact(got, run_spec(spec, "join_then_skyline")) == (0, 0)
+        assert m.join_rows == 1_200 * copies and m.result_rows == got.count() > 100 * copies
+        before = Metrics()
+        run_spec(spec, "oneshot", skip_share=0.0, metrics=before)
+        checks.append((m.point_checks, before.point_checks))
+    assert checks[1][0] < checks[1][1]
