@@ -160,3 +160,17 @@ def test_tables_are_cleared(spark):
     assert shared.clear(spark) >= 1 and not shared._tables
     with pytest.raises(Exception):  # noqa: B017  the path is gone
         storage_report(spark, path)
+
+
+def test_antijoin_joins_local_skylines_in_blocks(spark):
+    """Only vectors of the partitions' skylines are broadcast, a bounded number at a time."""
+    from paretojoin.operators.skyline import skyline
+    from paretojoin.plans.api import explain_cost
+
+    rows = [(i, float(i), 7.0 - i) for i in range(8)] + [(100 + i, -1.0 - i % 9, 0.0 - i) for i in range(200)]
+    df = spark.createDataFrame(rows, "id long, a double, b double").coalesce(1)
+    out = skyline(df, ["a", "b"], "antijoin", max_points=3)
+    assert sorted(r.id for r in out.collect()) == list(range(8))
+    assert explain_cost(out)["nested_loops"] >= 3
+    for parts in (3, 5):
+        assert sorted(r.id for r in skyline(df.repartition(parts), ["a", "b"], "antijoin", max_points=3).collect()) == list(range(8))
