@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.skyline import skyline
+from ..plans.shared import kept_folder
 
 EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
@@ -17,12 +18,23 @@ def read_events(spark: SparkSession, sf_dir: str, max_files: int = 1) -> DataFra
 
 
 def drained(stream: DataFrame, name: str, mode: str = "complete", checkpoint: str | None = None) -> DataFrame:
-    """Runs a stream over what is there into a memory table, and returns it."""
+    """Runs a stream over what is there into a table of the shared folder, and returns it; rows never come to the driver.
+
+    Each batch has a folder by its number, so one that is run again replaces its own; in complete mode the last one holds all.
+    """
     spark = stream.sparkSession
-    writer = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
-    query = (writer.option("checkpointLocation", checkpoint) if checkpoint else writer).start()
-    query.awaitTermination()
-    return spark.table(name)
+    path, numbers = kept_folder(spark, name), set()
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/rows/{number}")
+        numbers.add(number)
+
+    writer = stream.writeStream.queryName(name).outputMode(mode).trigger(availableNow=True).foreachBatch(keep)
+    writer.option("checkpointLocation", checkpoint or f"{path}/state").start().awaitTermination()
+    if not numbers:
+        return spark.createDataFrame([], stream.schema)
+    last = sorted(numbers)[-1:] if mode == "complete" else sorted(numbers)
+    return spark.read.schema(stream.schema).parquet(*[f"{path}/rows/{k}" for k in last])
 
 
 def tumbling(events: DataFrame, size: str = "1 day", late: str = "1 hour") -> DataFrame:

@@ -146,3 +146,17 @@ def test_late_rows_are_dropped(spark, sf, tmp_path):
     got = {(r.start_s, r.n) for r in spark.table("late_rows").collect()}
     seconds = lambda d: int(d.replace(tzinfo=dt.timezone.utc).timestamp())
     assert {(seconds(day(1)), 1), (seconds(day(9)), 1)} <= got  # the third row came after its window had closed
+
+
+def test_drained_streams_stay_off_the_driver(spark, sf):
+    """What a drained stream gives is read from the shared folder; no rows stand in a table of the driver."""
+    from paretojoin.plans.shared import shared_dir
+    from paretojoin.streaming import streams
+
+    for q in ("stream_dedup", "stream_session"):
+        got = workloads.QUERIES[q](spark, sf)
+        files = got.inputFiles()
+        assert files and all(shared_dir(spark).removeprefix("file://") in f for f in files)
+        assert "LocalTableScan" not in got._jdf.queryExecution().executedPlan().toString()
+    none = streams.read_events(spark, sf).where("event_id < 0").withColumn("ts", workloads.F.to_timestamp("ts"))
+    assert streams.drained(streams.sessions(none), "pj_none").count() == 0 == streams.drained(streams.distinct_events(none), "pj_none", "append").count()
