@@ -120,7 +120,10 @@ def test_sweeps_show_what_is_published(spark, sf):
     found = {d: next(r["result_rows"] for r in rows if r["dist"] == d) for d in ("correlated", "independent", "anticorrelated")}
     assert found["correlated"] < found["independent"] < found["anticorrelated"]
     assert all(r["shuffle_bytes"] >= 0 and r["run_s"] > 0 for r in rows)
-    memory = [r.asDict() for r in workloads.bound_memory(spark, sf).where("n = 10000").collect()]
+    lines = spark.read.parquet(f"{sf}/lineitem.parquet").count()
+    measured = [r.asDict() for r in workloads.bound_memory(spark, sf).collect()]
+    assert max(r["right_rows"] for r in measured) == lines and len({r["right_rows"] for r in measured}) == 3
+    memory = [r for r in measured if r["right_rows"] == lines]
     own = {(r["method"], r["depth"]): r["nodes"] for r in memory}
     assert own["onesided", 10] > own["onesided", 2] and all(own["twosided", k] > own["onesided", k] for k in (2, 6, 10))
     sizes = workloads.index_size(spark, sf, 20_000).first()
