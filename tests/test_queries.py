@@ -126,7 +126,8 @@ def test_sweeps_show_what_is_published(spark, sf):
     memory = [r for r in measured if r["right_rows"] == lines]
     own = {(r["method"], r["depth"]): r["nodes"] for r in memory}
     assert own["onesided", 10] > own["onesided", 2] and all(own["twosided", k] > own["onesided", k] for k in (2, 6, 10))
-    sizes = workloads.index_size(spark, sf, 20_000).first()
+    sizes = workloads.index_size(spark, sf).first()
+    assert sizes.n == lines
     assert 1.5 < sizes.key_z_bytes / sizes.key_bytes < 4
 
 
