@@ -164,3 +164,9 @@ def test_drained_streams_stay_off_the_driver(spark, sf):
         assert "LocalTableScan" not in got._jdf.queryExecution().executedPlan().toString()
     none = streams.read_events(spark, sf).where("event_id < 0").withColumn("ts", workloads.F.to_timestamp("ts"))
     assert streams.drained(streams.sessions(none), "pj_none").count() == 0 == streams.drained(streams.distinct_events(none), "pj_none", "append").count()
+
+
+def test_regions_come_from_the_tables(spark, sf):
+    for q in ("region_corners_table",):
+        files = {f.rsplit("/", 1)[1] for f in workloads.QUERIES[q](spark, sf).inputFiles()}
+        assert files == {"lineitem.parquet", "part.parquet"}
