@@ -167,6 +167,6 @@ def test_drained_streams_stay_off_the_driver(spark, sf):
 
 
 def test_regions_come_from_the_tables(spark, sf):
-    for q in ("region_corners_table",):
+    for q in ("region_corners_table", "udtf_prefixes"):
         files = {f.rsplit("/", 1)[1] for f in workloads.QUERIES[q](spark, sf).inputFiles()}
         assert files == {"lineitem.parquet", "part.parquet"}
