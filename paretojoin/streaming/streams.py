@@ -11,10 +11,15 @@ from ..plans.shared import kept_folder
 EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
 
-def read_events(spark: SparkSession, sf_dir: str, max_files: int = 1) -> DataFrame:
-    """The events table as a stream; its own schema names the columns."""
+def read_events(spark: SparkSession, sf_dir: str, max_files: int | None = None) -> DataFrame:
+    """The events table, one file or many, as a stream; its own schema names the columns.
+
+    Its files are in no order of time, so all of them make one batch, in which no row is late; max_files makes more batches.
+    """
     schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", max_files).option("pathGlobFilter", "events.parquet").parquet(sf_dir)
+    reader = spark.readStream.schema(schema)
+    # a pattern, as a stream's plain path must be a folder
+    return (reader.option("maxFilesPerTrigger", max_files) if max_files else reader).parquet(f"{sf_dir}/[e]vents.parquet")
 
 
 def drained(stream: DataFrame, name: str, mode: str = "complete", checkpoint: str | None = None) -> DataFrame:

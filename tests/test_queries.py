@@ -170,3 +170,13 @@ def test_regions_come_from_the_tables(spark, sf):
     for q in ("region_corners_table", "udtf_prefixes"):
         files = {f.rsplit("/", 1)[1] for f in workloads.QUERIES[q](spark, sf).inputFiles()}
         assert files == {"lineitem.parquet", "part.parquet"}
+
+
+def test_sessions_of_a_table_of_many_files(spark, sf, tmp_path):
+    """Files in no order of time lose no session."""
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    for day in ("2024-01-20", "2024-01-10", "2024-01-01"):
+        end = {"2024-01-20": "2024-02-20", "2024-01-10": "2024-01-20", "2024-01-01": "2024-01-10"}[day]
+        events.where(f"ts >= '{day}' AND ts < '{end}'").coalesce(1).write.mode("append").parquet(str(tmp_path / "events.parquet"))
+    key = lambda d: sorted(tuple(r) for r in workloads.QUERIES["stream_session"](spark, d).select("start_us", "user_id", "n").collect())
+    assert key(str(tmp_path)) == key(sf)
